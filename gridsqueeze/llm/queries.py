@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from gridsqueeze.llm import ecoc, mixing, nbsvm, warc, weak_rules
+from gridsqueeze.llm import ecoc, mixing, nbsvm, tensor_minhash, warc, weak_rules
 from gridsqueeze.llm.common import read
 
 
@@ -26,6 +26,10 @@ def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(read(spark, sf_dir, "pages", "page_id", "url", "html"))
 
 
+def op9_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tensor_minhash.near_duplicates(read(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return weak_rules.score_rules(read(spark, sf_dir, "documents", "doc_id", "text"))
 
