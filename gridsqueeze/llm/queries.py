@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from gridsqueeze.llm import ecoc, html_extract, license_rules, mixing, nbsvm, tensor_minhash, warc, weak_rules
+from gridsqueeze.llm import ecoc, html_extract, license_rules, mixing, nbsvm, suffix_lm, tensor_minhash, warc, weak_rules
 from gridsqueeze.llm.common import read
 
 
@@ -18,6 +18,10 @@ def op3_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_extract.main_text(read(spark, sf_dir, "pages", "page_id", "url", "html"))
 
 
+def op4_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_lm.score(read(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op5_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_rules.scan(read(spark, sf_dir, "documents", "doc_id", "text"))
 
