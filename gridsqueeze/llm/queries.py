@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from gridsqueeze.llm import ecoc, html_extract, license_rules, mixing, nbsvm, suffix_lm, tensor_minhash, warc, weak_rules
+from gridsqueeze.llm import ecoc, html_extract, latent_decontam, license_rules, mixing, nbsvm, suffix_lm, tensor_minhash, warc, weak_rules
 from gridsqueeze.llm.common import read
 
 
@@ -14,6 +14,10 @@ def op1_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(read(spark, sf_dir, "documents", "doc_id", "source", "text")).drop("source")
 
 
+def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return latent_decontam.find_leaks(read(spark, sf_dir, "documents", "doc_id", "text"), read(spark, sf_dir, "benchmark", "item_id", "text"))
+
+
 def op3_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html_extract.main_text(read(spark, sf_dir, "pages", "page_id", "url", "html"))
 
