@@ -111,9 +111,11 @@ def _knapsack(size: np.ndarray, have: np.ndarray, budget: int, width: int) -> np
     return take
 
 
-def mix(docs: DataFrame, weights: Sequence[float] = WEIGHTS, share: float = 1.5, cap: float = 2.0, seed: int = 42) -> DataFrame:
+def mix(docs: DataFrame, weights: Sequence[float] = WEIGHTS, share: float = 1.5, cap: float = 2.0, seed: int = 42, carry: bool = False) -> DataFrame:
     """Rows (doc_id, source, size, source_size, target, taken): the words that the mix takes of each document.
 
+    With carry, a column gsq_row holds the whole row of docs as a struct.
+
     docs needs doc_id, source and text; other columns are ignored. weights repeat over the
     sources in code-point order, null last. A null text has size 0 and takes 0; a null
     source is a source of its own; rows that agree in doc_id, source and size are told
@@ -126,6 +128,7 @@ def mix(docs: DataFrame, weights: Sequence[float] = WEIGHTS, share: float = 1.5,
             F.col("doc_id"),
             F.col("source").cast("string").alias("source"),
             F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size"),
+            *([F.struct(*[F.col(c) for c in docs.columns]).alias("gsq_row")] if carry else []),
         ).withColumn("pick", F.xxhash64(F.lit(seed), "doc_id", "source")),
         "mix-sizes",
     )
@@ -176,4 +179,15 @@ def mix(docs: DataFrame, weights: Sequence[float] = WEIGHTS, share: float = 1.5,
     rank = F.row_number().over(Window.partitionBy(*key, "bucket").orderBy("pick", F.col("doc_id").asc_nulls_last()))
     settled = joined.where(~on_edge).withColumn("extra", F.when(F.col("edge").isNotNull(), F.col("bucket") < F.col("edge")).otherwise(F.col("more") >= F.col("n")).cast("long"))
     ranked = joined.where(on_edge).withColumn("extra", (rank <= F.col("of_edge")).cast("long"))
-    return settled.unionByName(ranked).select("doc_id", "source", "size", "source_size", "target", ((F.col("whole") + F.when(F.col("more") > 0, F.col("extra")).otherwise(0)) * F.col("size")).cast("long").alias("taken"))
+    return settled.unionByName(ranked).select("doc_id", "source", "size", "source_size", "target", ((F.col("whole") + F.when(F.col("more") > 0, F.col("extra")).otherwise(0)) * F.col("size")).cast("long").alias("taken"), *(["gsq_row"] if carry else []))
+
+
+def mixed(docs: DataFrame, **how) -> DataFrame:
+    """The documents of the mix: the columns of docs, then mix_copies and mix_taken (words, copies counted).
+
+    Documents that the mix doesn't take are left out; how goes to ``mix``. Columns of docs that
+    already have one of the two names are replaced.
+    """
+    out = mix(docs, carry=True, **how).where("taken > 0")
+    own = [c for c in docs.columns if c.lower() not in ("mix_copies", "mix_taken")]
+    return out.select(*[F.col("gsq_row")[c].alias(c) for c in own], (F.col("taken") / F.col("size")).cast("int").alias("mix_copies"), F.col("taken").alias("mix_taken"))
