@@ -127,6 +127,30 @@ def components(edges: DataFrame, name: str = "components", rounds: int = 60) ->
     raise RuntimeError(f"components did not settle in {rounds} rounds")
 
 
+def across(placed: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
+    """The pairs (a, b) of members (table, rep, n, comp) that share a table, are in different components and may be similar.
+
+    Only tables with members of several components matter. Their members are paired by the rarest
+    shingles of each set: sets of the wanted similarity share one of them, and at their first
+    shared one enough shingles must be left in both. Documents that only share a frequent passage
+    have rarer shingles of their own first, and never meet.
+    """
+    mixed = placed.groupBy("table").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("table")
+    inside = placed.join(mixed, "table", "left_semi").select("rep", "n", "comp").distinct()
+    rows = written(inside.join(sets, "rep").select("rep", "n", "comp", F.explode("shingles").alias("shingle")), "dup-shingles")
+    often = rows.groupBy("shingle").agg(F.count(F.lit(1)).alias("often"), F.min("comp").alias("lo"), F.max("comp").alias("hi"))
+    ranked = rows.join(often, "shingle").groupBy("rep", "n", "comp").agg(F.array_sort(F.collect_list(F.struct("often", "shingle", "lo", "hi"))).alias("s"))
+    head = F.slice("s", 1, (F.col("n") - F.ceil(F.col("n") * threshold / 100) + 1).cast("int"))
+    prefix = ranked.select("rep", "n", "comp", F.posexplode(head).alias("at", "x")).where("x.lo <> x.hi").select("rep", "n", "comp", F.col("x.shingle").alias("shingle"), (F.col("n") - F.col("at")).alias("rest"))
+    prefix = written(prefix, "dup-prefixes")
+    low = prefix.groupBy("shingle").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("shingle", "lo")
+    inner = prefix.join(low, "shingle")
+    outer = inner.where("comp <> lo").select("shingle", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"), F.col("rest").alias("ra"))
+    enough = ((100 + threshold) * F.least("rest", "ra") >= threshold * (F.col("n") + F.col("na"))) & (100 * F.least("n", "na") >= threshold * F.greatest("n", "na"))
+    once = (F.col("comp") == F.col("lo")) | (F.col("a") < F.col("rep"))
+    return outer.join(inner, (outer["shingle"] == inner["shingle"]) & (F.col("comp") != F.col("ca")) & once & enough).select(F.least("a", "rep").alias("a"), F.greatest("a", "rep").alias("b")).distinct()
+
+
 def near_duplicates(docs: DataFrame, width: int = 4, threshold: int = 80) -> DataFrame:
     """Rows (doc_id, n_shingles, component_id, kept), one for every document.
 
@@ -141,16 +165,16 @@ def near_duplicates(docs: DataFrame, width: int = 4, threshold: int = 80) -> Dat
     classes = written(some.groupBy("s1", "s2", "n_shingles").agg(F.min("doc_id").alias("rep"), F.first("keys").alias("keys")), "dup-classes").withColumnRenamed("n_shingles", "n")
 
     rows = classes.select("rep", "n", F.posexplode("keys").alias("i", "key"))
-    shared = rows.groupBy("i", "key").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("i", "key")
-    met = rows.join(shared, ["i", "key"], "left_semi")
-    lists = met.groupBy("rep", "n").agg(F.collect_list(F.struct("i", "key")).alias("k")).where(F.size("k") > 1)
+    shared = rows.groupBy("i", "key").agg(F.count(F.lit(1)).alias("c")).where("c > 1")
+    lists = rows.join(shared, ["i", "key"]).groupBy("rep", "n").agg(F.collect_list(F.struct("i", "key")).alias("k"), F.sum("c").alias("common")).where(F.size("k") > 1)
     tables = F.flatten(F.transform("k", lambda x: F.transform(F.filter("k", lambda y: y["i"] > x["i"]), lambda y: F.xxhash64(x["i"], x["key"], y["i"], y["key"]))))
-    members = written(lists.select("rep", "n", F.explode(tables).alias("table")), "dup-members")
+    members = written(lists.select("rep", "n", "common", F.explode(tables).alias("table")), "dup-members")
 
+    # each member first meets the hub of one of its tables: the member whose keys are the most common, so an original rather than one of its edited copies
     close = lambda x, y: (100 * F.least(x, y) >= threshold * F.greatest(x, y))
-    hubs = members.groupBy("table").agg(F.min(F.struct("rep", "n")).alias("hub"), F.count(F.lit(1)).alias("c")).where("c > 1").select("table", F.col("hub.rep").alias("a"), F.col("hub.n").alias("na"))
-    tries = members.join(hubs, "table").where((F.col("rep") != F.col("a")) & close(F.col("n"), F.col("na"))).groupBy("a", F.col("rep").alias("b")).agg(F.count(F.lit(1)).alias("tables"))
-    first = written(tries.groupBy("b").agg(F.max(F.struct("tables", -F.col("a"))).alias("m")).select((-F.col("m")["col2"]).alias("a"), "b"), "dup-first")
+    hubs = members.groupBy("table").agg(F.max(F.struct("common", (-F.col("rep")).alias("rep"), "n")).alias("hub"), F.count(F.lit(1)).alias("c")).where("c > 1").select("table", (-F.col("hub.rep")).alias("a"), F.col("hub.n").alias("na"), F.col("hub.common").alias("ca"))
+    tries = members.join(hubs, "table").where((F.col("rep") != F.col("a")) & close(F.col("n"), F.col("na"))).groupBy("a", F.col("rep").alias("b")).agg(F.count(F.lit(1)).alias("tables"), F.max("ca").alias("ca"))
+    first = written(tries.groupBy("b").agg(F.max(F.struct("tables", "ca", (-F.col("a")).alias("a"))).alias("m")).select((-F.col("m.a")).alias("a"), "b"), "dup-first")
 
     asked = written(members.select("rep").distinct(), "dup-asked")
     few = asked.count() <= BROADCAST_ROWS * 5
@@ -159,14 +183,8 @@ def near_duplicates(docs: DataFrame, width: int = 4, threshold: int = 80) -> Dat
     links = written(confirmed(first, sets, threshold), "dup-links-1")
     comp = components(links, "dup-components-1")
 
-    # what is left: tables whose members are still in different components; each outsider meets every other component's members
-    placed = members.join(comp.withColumnRenamed("node", "rep"), "rep", "left").withColumn("comp", F.coalesce("comp", "rep"))
-    placed = written(placed, "dup-placed")
-    mixed = placed.groupBy("table").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("table", "lo")
-    inside = written(placed.join(mixed, "table").select("table", "rep", "n", "comp", "lo"), "dup-mixed")
-    out = inside.where("comp <> lo").select("table", F.col("rep").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"))
-    pairs = out.join(inside.select("table", "rep", "n", "comp", "lo"), "table").where((F.col("comp") != F.col("ca")) & close(F.col("n"), F.col("na")) & ((F.col("comp") == F.col("lo")) | (F.col("a") < F.col("rep"))))
-    second = written(pairs.select(F.least("a", "rep").alias("a"), F.greatest("a", "rep").alias("b")).distinct(), "dup-second")
+    placed = members.join(comp.withColumnRenamed("node", "rep"), "rep", "left").select("table", "rep", "n", F.coalesce("comp", "rep").alias("comp"))
+    second = written(across(written(placed, "dup-placed"), sets, threshold), "dup-second")
     more = written(confirmed(second, sets, threshold), "dup-links-2")
     comp = components(links.unionByName(more), "dup-components-2")
 
