@@ -21,11 +21,10 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridsqueeze.llm.common import crc_mod, lower_ascii, words_of, written
+from gridsqueeze.llm.common import crc_mod, hash_strings, lower_ascii, words_of, written
 
 DEPTH = 6
 #: A context must hold this share of all spelled bytes; so at most DEPTH / MIN_SHARE contexts are kept, however large the corpus.
@@ -246,10 +245,11 @@ def score(docs: DataFrame, learn: Column | None = None) -> DataFrame:
             key = b.column("block").to_numpy()
             for k in np.unique(key):
                 vocab_k = words_of(lower_ascii(b.column("text").filter(pa.array(key == k))))[2]
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(vocab_k), k), pa.int32()), vocab_k.cast(pa.string())], ["block", "word"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(vocab_k), k), pa.int32()), pa.array(hash_strings(vocab_k).view(np.int64)), vocab_k.cast(pa.string())], ["block", "code", "word"])
 
-    asked = placed.mapInArrow(tokens, "block int, word string").distinct()
-    answers = asked.join(scored, "word").select("block", "word", "n_train", "lp")
+    # a block may ask for a word twice, once per batch; it is answered twice and looked up once
+    asked = placed.mapInArrow(tokens, "block int, code long, word string")
+    answers = asked.join(scored, "word").select("block", "code", "n_train", F.col("lp").cast("float").alias("lp"))
     denominator = np.log10(total + 0.1 * (distinct + 1)) if total + 0.1 * (distinct + 1) > 0 else 0.0
     go_on, stop = np.log10((words + 0.1) / (total + 0.2)), np.log10((ends + 0.1) / (total + 0.2))
 
@@ -257,9 +257,11 @@ def score(docs: DataFrame, learn: Column | None = None) -> DataFrame:
         text = left.column("text").combine_chunks()
         offsets, ids, vocab_k = words_of(lower_ascii(text))
         rows = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))
-        at = pc.index_in(vocab_k.cast(pa.string()), right.column("word").combine_chunks().cast(pa.string())).to_numpy(zero_copy_only=False) if len(vocab_k) else np.zeros(0, np.int64)
-        c = right.column("n_train").to_numpy()[at.astype(np.int64)] if len(at) else np.zeros(0, np.int64)
-        lp = right.column("lp").to_numpy()[at.astype(np.int64)] if len(at) else np.zeros(0)
+        code = right.column("code").to_numpy()
+        order = np.argsort(code)
+        at = order[np.searchsorted(code, hash_strings(vocab_k).view(np.int64), sorter=order)] if len(vocab_k) else np.zeros(0, np.int64)
+        c = right.column("n_train").to_numpy()[at] if len(at) else np.zeros(0, np.int64)
+        lp = right.column("lp").to_numpy()[at].astype(float) if len(at) else np.zeros(0)
         n = len(text)
         add = lambda x: np.bincount(rows, weights=x[ids] if len(ids) else None, minlength=n)
         n_words = np.diff(offsets)
