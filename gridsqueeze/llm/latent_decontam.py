@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from gridsqueeze.llm.common import words_of
+from gridsqueeze.llm.common import tidy, words_of
 
 PASSAGE, PASSAGE_STEP = 24, 12
 WINDOW_STEP = 8
@@ -27,12 +27,14 @@ RANK, EXTRA, POWER = 96, 16, 2
 #: Cosine with a passage that makes a window a candidate.
 NEAR = 0.4
 #: Share of a window's squared weight that must be words of the benchmark; no window below can be near.
-MASS = 0.25
+MASS = 0.45
+#: Share of a window's squared weight that must be words of the one item that it is compared with.
+OVERLAP = 0.4
 #: Share of an item's words that must be common in order; alone, or together with the answer.
 LCS_ALONE, LCS_WITH_ANSWER = 0.75, 0.55
 ANSWER_WORDS = 5
 #: Items that are indexed at once; a larger benchmark is searched in blocks.
-ITEMS_PER_BLOCK = 20_000
+ITEMS_PER_BLOCK = 1_000
 _PUNCT = "".join(map(chr, [*range(33, 48), *range(58, 65), *range(91, 97), *range(123, 127)])) + "«»“”„‘’…–—¿¡"
 
 
@@ -73,6 +75,16 @@ class Index:
     items: list[np.ndarray]  # word ids
     item_id: np.ndarray
 
+    def holds(self) -> np.ndarray:
+        """items x (words + 1): whether an item has a word; the last column is for words outside the index. Kept once built."""
+        got = self.__dict__.get("_holds")
+        if got is None:
+            got = np.zeros((len(self.items), len(self.words) + 1), bool)
+            for i, x in enumerate(self.items):
+                got[i, x] = True
+            self.__dict__["_holds"] = got
+        return got
+
 
 def document_frequency(docs: DataFrame, words: pa.Array) -> tuple[np.ndarray, int]:
     """How many documents hold each of the benchmark's words, and how many there are: over all documents."""
@@ -176,6 +188,7 @@ def candidates(index: Index, offsets: np.ndarray, known: np.ndarray) -> list[tup
     end = np.minimum(start + PASSAGE, offsets[text + 1])
     near = np.flatnonzero((own[end] - own[start]) >= MASS * (all_[end] - all_[start]))
     out = []
+    holds, weight2 = index.holds(), np.append(index.weight.astype(np.float32) ** 2, np.float32(0))
     scaled = np.vstack([index.basis * index.weight[:, None], np.zeros((1, index.basis.shape[1]), np.float32)])
     for i in range(0, len(near), 4096):
         at = near[i : i + 4096]
@@ -187,8 +200,12 @@ def candidates(index: Index, offsets: np.ndarray, known: np.ndarray) -> list[tup
         z /= np.linalg.norm(z, axis=1, keepdims=True).clip(1e-9)
         for block in range(0, len(index.latent), 8192):
             cos = z @ index.latent[block : block + 8192].T
-            for r, c in zip(*np.nonzero(cos >= NEAR), strict=True):
-                out.append((int(text[at[r]]), int(start[at[r]]), int(index.owner[block + c]), float(cos[r, c])))
+            r, c = np.nonzero(cos >= NEAR)
+            # of the window's weight, what the item holds: all candidates of the block at once
+            shared = holds[index.owner[block + c][:, None], word[r]] * weight2[word[r]]
+            total = all_[end[at[r]]] - all_[start[at[r]]]
+            good = shared.sum(axis=1) >= OVERLAP * total
+            out += zip(text[at[r[good]]].tolist(), start[at[r[good]]].tolist(), index.owner[block + c[good]].tolist(), cos[r[good], c[good]].tolist(), strict=True)
     return out
 
 
@@ -207,9 +224,6 @@ def matches(index: Index, text: pa.Array) -> list[dict[int, tuple[float, float,
             continue
         a, b = max(offsets[t], start - n), min(offsets[t + 1], start + PASSAGE + n)
         region = known[a:b]
-        # an upper bound first: words in common, order aside
-        if np.isin(want, region).mean() < LCS_WITH_ANSWER:
-            continue
         tried[t, item] = start + max(0, n - PASSAGE)
         listed = region.tolist()
         share = lcs_length(want.tolist(), listed) / n
@@ -251,6 +265,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
                     part = b.slice(i, step)
                     own = part.column("doc_id").to_pylist()
                     rows = [(own[t], shared.value.item_id[k], *v) for t, m in enumerate(matches(shared.value, part.column("text"))) for k, v in m.items()]
+                    tidy()
                     cols = list(zip(*rows, strict=True)) if rows else [[]] * 5
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.bool_()), strict=True)], ["doc_id", "item_id", "lcs_share", "cosine", "answer"])
 
@@ -277,6 +292,7 @@ def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
                 step = max(1, int(len(b) * (8 << 20) // max(1, b.nbytes)))
                 for i in range(0, len(b), step):
                     part = b.slice(i, step)
+                    tidy()
                     yield part.filter(pa.array([not m for m in matches(shared.value, part.column(at))], pa.bool_()))
 
         docs = docs.mapInArrow(run, T.StructType(list(docs.schema.fields)))
