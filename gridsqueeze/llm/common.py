@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import os
 import uuid
 
@@ -15,10 +16,30 @@ from pyspark.sql import functions as F
 WORD = r"[^\x20\x09-\x0D]+"
 #: Rows up to which a side is broadcast after its rows have been counted.
 BROADCAST_ROWS = 200_000
+#: Rows of an Arrow batch.
+ARROW_ROWS = 1_000
+try:
+    _TRIM = ctypes.CDLL("libc.so.6").malloc_trim
+except (OSError, AttributeError):  # another C library
+    _TRIM = None
+
+
+def lean(spark: SparkSession) -> None:
+    """Smaller Arrow batches: whole texts are long, and a Python worker holds a few copies of a batch."""
+    if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000")) > ARROW_ROWS:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(ARROW_ROWS))
+
+
+def tidy() -> None:
+    """Gives memory that is free in this process back to the system; workers live longer than their tasks."""
+    pa.default_memory_pool().release_unused()
+    if _TRIM is not None:
+        _TRIM(0)
 
 
 def read(spark: SparkSession, sf_dir: str, table: str, *cols: str) -> DataFrame:
     """The named columns of one of the given tables (all columns if none is named)."""
+    lean(spark)
     df = spark.read.parquet(f"{sf_dir.rstrip('/')}/{table}.parquet")
     return df.select(*cols) if cols else df
 

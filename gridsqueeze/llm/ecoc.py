@@ -16,7 +16,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridsqueeze.llm.common import crc_mod
+from gridsqueeze.llm.common import crc_mod, tidy
 from gridsqueeze.llm.textgrams import Grams, texts
 
 BITS = 16
@@ -128,6 +128,7 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
                 out.append(own.decode(*features(maker, t)) if ok and own.langs and len(t) > 1 else (own.langs[0] if ok and own.langs else UNKNOWN, 0.0, bool(ok and own.langs)))
             lang, score, vague = zip(*out, strict=True) if out else ((), (), ())
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(vague, pa.bool_())], ["doc_id", "lang_pred", "score", "ambiguous"])
+            tidy()
 
     found = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", letters.alias("letters")).mapInArrow(run, "doc_id long, lang_pred string, score double, ambiguous boolean")
     held = F.coalesce(crc_mod(F.col("doc_id"), 4) == 2, F.lit(False))

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from gridsqueeze.llm.common import crc_mod
+from gridsqueeze.llm.common import crc_mod, tidy
 from gridsqueeze.llm.textgrams import Grams, texts
 
 BITS = 18
@@ -137,6 +137,7 @@ def with_score(df: DataFrame, model: Model, text: str = "text", name: str = "sco
         for b in batches:
             scores = [own.score(maker.indicators(t)) for t in texts(b.column(at))]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(scores, pa.float64())], [*b.schema.names, name])
+            tidy()
 
     return df.mapInArrow(run, schema)
 

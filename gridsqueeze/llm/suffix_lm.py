@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridsqueeze.llm.common import crc_mod, hash_strings, lower_ascii, words_of, written
+from gridsqueeze.llm.common import crc_mod, hash_strings, lower_ascii, tidy, words_of, written
 
 DEPTH = 6
 #: A context must hold this share of all spelled bytes; so at most DEPTH / MIN_SHARE contexts are kept, however large the corpus.
@@ -205,6 +205,7 @@ def _token_counts(docs: DataFrame) -> DataFrame:
                 learn = np.repeat(part.column("learn").to_numpy(zero_copy_only=False), np.diff(offsets))
                 n = np.bincount(ids, weights=learn, minlength=len(vocab)).astype(np.int64) if len(ids) else np.zeros(0, np.int64)
                 yield pa.RecordBatch.from_arrays([vocab.cast(pa.string()), pa.array(n, pa.int64())], ["word", "n_train"])
+            tidy()
 
     return docs.mapInArrow(run, "word string, n_train long").groupBy("word").agg(F.sum("n_train").alias("n_train"))
 
@@ -246,6 +247,7 @@ def score(docs: DataFrame, learn: Column | None = None) -> DataFrame:
             for k in np.unique(key):
                 vocab_k = words_of(lower_ascii(b.column("text").filter(pa.array(key == k))))[2]
                 yield pa.RecordBatch.from_arrays([pa.array(np.full(len(vocab_k), k), pa.int32()), pa.array(hash_strings(vocab_k).view(np.int64)), vocab_k.cast(pa.string())], ["block", "code", "word"])
+            tidy()
 
     # a block may ask for a word twice, once per batch; it is answered twice and looked up once
     asked = placed.mapInArrow(tokens, "block int, code long, word string")
@@ -268,6 +270,7 @@ def score(docs: DataFrame, learn: Column | None = None) -> DataFrame:
         base = add(np.log10(c + 0.1)) + np.log10(ends + 0.1) - (n_words + 1) * denominator
         model = add(lp) + n_words * go_on + stop
         known = add((c > 0).astype(float)).astype(np.int64) + (ends > 0)
+        tidy()
         cols = [left.column("doc_id"), left.column("learn"), pa.array(n_words + 1, pa.int64()), pa.array(known, pa.int64()), pa.array(base, pa.float64()), pa.array(model, pa.float64())]
         return pa.table(cols, names=["doc_id", "learn", "n_tokens", "n_known", "base_score", "score"])
 

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridsqueeze.llm.common import BROADCAST_ROWS, hash_strings, lower_ascii, mix64, words_of, written
+from gridsqueeze.llm.common import BROADCAST_ROWS, hash_strings, lower_ascii, mix64, tidy, words_of, written
 
 #: 14 collections of 2 minhashes: a pair of similarity 0.8 shares two collections but for 2 in 100,000 cases.
 COLLECTIONS, PER_COLLECTION = 14, 2
@@ -81,6 +81,7 @@ def signatures(docs: DataFrame, width: int) -> DataFrame:
                         s2.append(int((mix64(s ^ _P) * np.uint64(0x2545F4914F6CDD1D)).sum().astype(np.int64)) if len(s) else 0)
                     keys.append(collection_keys(s, COLLECTIONS, PER_COLLECTION).astype(np.int64) if len(s) else None)
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(n, pa.int64()), pa.array(s1, pa.int64()), pa.array(s2, pa.int64()), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", "n_shingles", "s1", "s2", "keys"])
+            tidy()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_shingles long, s1 long, s2 long, keys array<long>")
 
@@ -95,6 +96,7 @@ def full_sets(docs: DataFrame, width: int) -> DataFrame:
                 part = batch.slice(i, step)
                 sets = [s.astype(np.int64) for s in shingle_sets(part.column("text"), width)]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(sets, pa.list_(pa.int64()))], ["doc_id", "shingles"])
+            tidy()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, shingles array<long>")
 

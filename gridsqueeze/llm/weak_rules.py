@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from gridsqueeze.llm.common import words_of, written
+from gridsqueeze.llm.common import tidy, words_of, written
 
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_upper", "n_letters")
 KEEP_AT = 0.5
@@ -84,11 +84,12 @@ def with_counts(df: DataFrame, text: str = "text", prefix: str = "") -> DataFram
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            step = max(1, int(len(batch) * (8 << 20) // max(1, batch.column(at).nbytes)))
+            step = max(1, int(len(batch) * (4 << 20) // max(1, batch.column(at).nbytes)))
             for i in range(0, len(batch), step):
                 part = batch.slice(i, step)
                 counts = count_features(part.column(at))
                 yield pa.RecordBatch.from_arrays([*part.columns, *(pa.array(counts[c], pa.int64()) for c in COUNTS)], [*part.schema.names, *(f"{prefix}{c}" for c in COUNTS)])
+            tidy()
 
     return df.mapInArrow(run, schema)
 
