@@ -56,8 +56,11 @@ def detect(spec: DataFrame, length: int, peak_ratio: float = 0.5, snr: float = 4
 
 
 def template(cells: DataFrame, pos: Sequence[str], time: str, period: int) -> DataFrame:
-    """Mean over periods of valid cells, per position and phase: a partial and a final hash aggregate."""
-    return cells.where("value is not null").groupBy("field_id", *pos, (F.col(time) % period).alias("phase")).agg(F.avg("value").alias("mean"), F.count(F.lit(1)).alias("n"))
+    """Mean over periods of valid cells, per position and phase: a partial and a final hash aggregate.
+
+    Sums are of millionths, as integers, so that the mean doesn't depend on the order of rows.
+    """
+    return cells.where("value is not null").groupBy("field_id", *pos, (F.col(time) % period).alias("phase")).agg((F.sum(F.round(F.col("value") * 1e6).cast("long")) / F.count(F.lit(1)) / F.lit(1e6)).alias("mean"), F.count(F.lit(1)).alias("n"))
 
 
 def residual(cells: DataFrame, tmpl: DataFrame, pos: Sequence[str], time: str, period: int) -> DataFrame:

@@ -20,7 +20,7 @@ def errors(pairs: DataFrame, eb: float | Column, *by: str) -> DataFrame:
     return (
         pairs.groupBy(*by)
         .agg(F.count(F.lit(1)).alias("n"), F.max("a").alias("hi"), F.min("a").alias("lo"), F.sqrt(F.avg(d * d)).alias("rmse"), F.max(F.abs(d)).alias("max_abs_err"), F.count_if(F.abs(d) > eb).alias("violations"))
-        .withColumn("psnr", 20 * F.log10((F.col("hi") - F.col("lo")) / F.col("rmse")))
+        .withColumn("psnr", 20 * F.log10(F.try_divide(F.col("hi") - F.col("lo"), F.col("rmse"))))
     )
 
 

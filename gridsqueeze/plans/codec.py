@@ -198,10 +198,10 @@ def report(blocks: DataFrame, tiles: DataFrame, spec: GridSpec) -> DataFrame:
     m = both.mapInArrow(measure, "field_id string, codec string, eb double, n_cells long, n_valid long, bytes_payload long, bytes_mask long, n_escape long, csecs double, dsecs double, sse double, worst double, violations long, mask_mismatch long, lo double, hi double")
     g = m.groupBy("field_id", "codec", "eb").agg(
         F.sum("n_cells").alias("n_cells"), F.sum("n_valid").alias("n_valid"), (4 * F.sum("n_cells")).alias("bytes_in"), F.sum("bytes_payload").alias("bytes_out"), F.sum("bytes_mask").alias("bytes_mask"),
-        F.sum("n_escape").alias("n_escape"), F.sum("csecs").alias("secs"), F.sum("dsecs").alias("decode_secs"), F.sqrt(F.sum("sse") / F.sum("n_valid")).alias("rmse"), F.max("worst").alias("max_abs_err"),
+        F.sum("n_escape").alias("n_escape"), F.sum("csecs").alias("secs"), F.sum("dsecs").alias("decode_secs"), F.sqrt(F.try_divide(F.sum("sse"), F.sum("n_valid"))).alias("rmse"), F.max("worst").alias("max_abs_err"),
         F.sum("violations").alias("violations"), F.sum("mask_mismatch").alias("mask_mismatch"), (F.max("hi") - F.min("lo")).alias("span"),
     )
-    return g.withColumns({"ratio": F.col("bytes_in") / F.col("bytes_out"), "bit_rate": 32 * F.col("bytes_out") / F.col("bytes_in"), "psnr": F.when(F.col("rmse") > 0, 20 * F.log10(F.col("span") / F.col("rmse"))), "within_bound": F.col("violations") == 0})
+    return g.withColumns({"ratio": F.try_divide(F.col("bytes_in"), F.col("bytes_out")), "bit_rate": F.try_divide(32 * F.col("bytes_out"), F.col("bytes_in")), "psnr": F.when(F.col("rmse") > 0, 20 * F.log10(F.try_divide(F.col("span"), F.col("rmse")))), "within_bound": F.col("violations") == 0})
 
 
 class Compressor:
