@@ -64,7 +64,8 @@ def fit_lengths(length: np.ndarray, count: np.ndarray, budget: float, width: int
         take = np.zeros_like(have)
     else:
         # an even share of every length, a little short so that the knapsack has room below
-        take = np.floor(have * (budget / total)).astype(np.int64)
+        # (a small source leaves everything to the knapsack: an even share would take most of its choice away)
+        take = np.floor(have * (budget / total)).astype(np.int64) if total > width else np.zeros_like(have)
         left = budget - int((take * size).sum())
         for i in range(len(size)):  # longest first, while more is left than the knapsack spans
             if left <= width // 2:
