@@ -14,8 +14,11 @@ except ImportError:  # the code still runs without it, with larger files
     zstandard = None
 
 LIMIT = 20
-#: Symbols between two stored bit offsets: chunks are decoded side by side.
-CHUNK = 4096
+
+
+def chunk_of(n: int) -> int:
+    """Symbols between two stored bit offsets of a stream of n: about the square root, as chunks are decoded side by side."""
+    return int(min(4096, max(128, 1 << int(np.log2(max(1, n)) / 2 + 0.5))))
 
 
 def squeeze(data: bytes, level: int = 3) -> bytes:
@@ -94,7 +97,7 @@ def pack(symbols: np.ndarray) -> bytes:
         has = size > b
         bits[starts[has] + b] = (code[has] >> (size[has] - 1 - b)) & 1
     table = squeeze(np.diff(names, prepend=0).astype(np.int32).tobytes() + lengths.astype(np.uint8).tobytes())
-    marks = starts[::CHUNK].astype(np.int64)
+    marks = starts[:: chunk_of(n)].astype(np.int64)
     offsets = squeeze(np.diff(marks, prepend=0).astype(np.int32).tobytes())
     body = squeeze(np.packbits(bits).tobytes())
     return struct.pack("<IIIII", n, len(names), len(table), len(offsets), len(body)) + table + offsets + body
@@ -117,10 +120,11 @@ def unpack(stream: bytes) -> np.ndarray:
         who[base : base + (1 << (top - int(lengths[i])))] = i
     data = np.frombuffer(body + b"\0" * 8, np.uint8).astype(np.int64)
     at_bit = np.cumsum(np.frombuffer(offsets, np.int32)).astype(np.int64)
-    out = np.zeros(len(at_bit) * CHUNK, np.int32)
-    lanes = np.arange(len(at_bit)) * CHUNK
-    full = n - (len(at_bit) - 1) * CHUNK
-    for i in range(min(CHUNK, n)):
+    chunk = chunk_of(n)
+    out = np.zeros(len(at_bit) * chunk, np.int32)
+    lanes = np.arange(len(at_bit)) * chunk
+    full = n - (len(at_bit) - 1) * chunk
+    for i in range(min(chunk, n)):
         live = slice(None) if i < full else slice(0, -1)
         bit = at_bit[live]
         if not len(bit):
