@@ -13,7 +13,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from gridsqueeze.llm.common import BROADCAST_ROWS, hash_strings, lower_ascii, mix64, tidy, words_of, written
@@ -117,14 +117,17 @@ def components(edges: DataFrame, name: str = "components", rounds: int = 60) ->
     """
     both = written(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a <> b").distinct(), f"{name}-edges")
     labels = written(both.groupBy(F.col("a").alias("node")).agg(F.least(F.col("node"), F.min("b")).alias("comp")), f"{name}-0")
+    few = labels.count() <= BROADCAST_ROWS
     for i in range(1, rounds + 1):
-        near = both.join(labels.withColumnRenamed("node", "b"), "b").groupBy(F.col("a").alias("node")).agg(F.min("comp").alias("near"))
-        step = labels.join(near, "node").select("node", F.least("comp", "near").alias("to"), F.col("comp").alias("old"))
-        jump = step.alias("s").join(labels.alias("l"), F.col("s.to") == F.col("l.node"), "left")
-        new = written(jump.select(F.col("s.node").alias("node"), F.least(F.col("s.to"), F.coalesce(F.col("l.comp"), F.col("s.to"))).alias("comp"), F.col("s.old").alias("old")), f"{name}-{i}")
-        moved = new.where(F.col("comp") != F.col("old")).limit(1).count()
+        side = F.broadcast(labels) if few else labels
+        told = both.join(side.withColumnRenamed("node", "b"), "b").select(F.col("a").alias("node"), "comp", F.lit(None).cast("long").alias("own"))
+        heard = labels.select("node", "comp", F.col("comp").alias("own")).unionByName(told).groupBy("node").agg(F.min("comp").alias("to"), F.max("own").alias("old"))
+        jump = heard.alias("h").join(side.alias("l"), F.col("h.to") == F.col("l.node"), "left")
+        step = jump.select(F.col("h.node").alias("node"), F.least(F.col("h.to"), F.coalesce(F.col("l.comp"), F.col("h.to"))).alias("comp"), F.col("h.old").alias("old"))
+        seen = Observation()
+        new = written(step.observe(seen, F.count_if(F.col("comp") != F.col("old")).alias("moved")), f"{name}-{i}")
         labels = new.select("node", "comp")
-        if not moved:
+        if not seen.get["moved"]:
             return labels
     raise RuntimeError(f"components did not settle in {rounds} rounds")
 
