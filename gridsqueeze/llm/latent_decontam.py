@@ -4,7 +4,9 @@ Benchmark items are cut into passages; their TF-IDF matrix is reduced by a rando
 singular value decomposition whose products with the matrix run on the executors. Windows of
 every document are projected into the same space; windows near a passage by cosine are
 candidates, and a candidate is settled by the longest common subsequence of its words with
-the item's and by whether the item's answer (its last words) is there too.
+the item's and by whether the item's answer (its last words) is there too. Only windows are
+projected around which enough of an item's words occur at all: a subsequence can't be longer
+than the number of words that it could be made of, so that this leaves out no match.
 """
 
 from __future__ import annotations
@@ -26,10 +28,6 @@ WINDOW_STEP = 8
 RANK, EXTRA, POWER = 96, 16, 2
 #: Cosine with a passage that makes a window a candidate.
 NEAR = 0.4
-#: Share of a window's squared weight that must be words of the benchmark; no window below can be near.
-MASS = 0.45
-#: Share of a window's squared weight that must be words of the one item that it is compared with.
-OVERLAP = 0.4
 #: Share of an item's words that must be common in order; alone, or together with the answer.
 LCS_ALONE, LCS_WITH_ANSWER = 0.75, 0.55
 ANSWER_WORDS = 5
@@ -75,14 +73,15 @@ class Index:
     items: list[np.ndarray]  # word ids
     item_id: np.ndarray
 
-    def holds(self) -> np.ndarray:
-        """items x (words + 1): whether an item has a word; the last column is for words outside the index. Kept once built."""
-        got = self.__dict__.get("_holds")
+    def counts(self) -> np.ndarray:
+        """(words + 1) x items: how often an item has a word; the last row is for words outside the index. Kept once built."""
+        got = self.__dict__.get("_counts")
         if got is None:
-            got = np.zeros((len(self.items), len(self.words) + 1), bool)
+            longest = max(len(x) for x in self.items)
+            got = np.zeros((len(self.words) + 1, len(self.items)), np.int16 if longest < 1 << 15 else np.int32)
             for i, x in enumerate(self.items):
-                got[i, x] = True
-            self.__dict__["_holds"] = got
+                np.add.at(got[:, i], x, 1)
+            self.__dict__["_counts"] = got
         return got
 
 
@@ -175,37 +174,84 @@ def build_index(docs: DataFrame, benchmark: DataFrame, rank: int = RANK) -> Inde
     return Index(vocab, weight, float(np.median(weight)), basis, latent.astype(np.float32), np.array([i for i, _ in cut]), items, np.array(table.column("item_id").to_pylist()))
 
 
-def candidates(index: Index, offsets: np.ndarray, known: np.ndarray) -> list[tuple[int, int, int, float]]:
-    """(text, first word, item, cosine) of the windows near a passage. known: word ids of the index, -1 for others."""
-    w = np.where(known >= 0, index.weight[known], index.other).astype(np.float64) ** 2
-    all_ = np.concatenate([[0], np.cumsum(w)])
-    own = np.concatenate([[0], np.cumsum(np.where(known >= 0, w, 0))])
+def window_of(n: int) -> tuple[int, int]:
+    """(words, step) of the windows that are compared with an item of n words: no longer than the item."""
+    width = min(PASSAGE, n)
+    return width, max(1, width * WINDOW_STEP // PASSAGE)
+
+
+def plausible(index: Index, offsets: np.ndarray, known: np.ndarray) -> Iterator[tuple[int, int, np.ndarray]]:
+    """(text, item, first words of windows) of the windows around which LCS_WITH_ANSWER of the item's words occur, in any order.
+
+    A region is a window and an item's length to both sides. Chunks of twice the longest region, one
+    starting at every such length, hold every region whole; what a chunk lacks no region in it has.
+    """
+    counts, n = index.counts(), np.array([len(x) for x in index.items])
+    need = np.where(n > 0, np.ceil(LCS_WITH_ANSWER * n - 1e-9), np.inf)
+    reach, size = 2 * int(n.max()) + PASSAGE, len(index.words)
     n_words = np.diff(offsets)
-    per = np.maximum(1, -(-(n_words - PASSAGE) // WINDOW_STEP) + 1) * (n_words > 0)
-    text = np.repeat(np.arange(len(n_words)), per)
-    order = np.arange(len(text)) - np.repeat(np.cumsum(per) - per, per)
-    start = offsets[text] + order * WINDOW_STEP
-    end = np.minimum(start + PASSAGE, offsets[text + 1])
-    near = np.flatnonzero((own[end] - own[start]) >= MASS * (all_[end] - all_[start]))
+    text = np.repeat(np.arange(len(n_words)), n_words)
+    pos = np.arange(len(known)) - offsets[text]
+    per = np.maximum(1, -(-n_words // reach))
+    first = np.cumsum(per) - per
+    of_chunk = np.repeat(np.arange(len(per)), per)
+    chunk = first[text] + pos // reach
+    some = known >= 0
+    later = some & (pos >= reach)
+    key = np.unique(np.concatenate([chunk[some] * size + known[some], (chunk[later] - 1) * size + known[later]]))
+    names, at = np.unique(key // size, return_index=True)
+    ends, word = np.append(at[1:], len(key)), key % size
+    begin = 0
+    while begin < len(names):
+        stop = max(begin + 1, int(np.searchsorted(ends, at[begin] + 4096, "right")))
+        have = np.add.reduceat(counts[word[at[begin] : ends[stop - 1]]], at[begin:stop] - at[begin], axis=0, dtype=np.int32)
+        for c, item in zip(*np.nonzero(have >= need), strict=True):
+            c, m = int(names[begin + c]), int(n[item])
+            t = int(of_chunk[c])
+            k, lo, hi = c - int(first[t]), int(offsets[t]), int(offsets[t + 1])
+            width, step = window_of(m)
+            # the windows whose region starts in this chunk's first half
+            last = max(0, -(-(hi - lo - width) // step))
+            from_, to = (0 if k == 0 else -(-(k * reach + m) // step)), min(last, ((k + 1) * reach + m - 1) // step)
+            start = lo + np.arange(from_, to + 1) * step
+            base = lo + k * reach
+            owned = np.concatenate([[0], np.cumsum(counts[known[base : base + 2 * reach], item] > 0)])
+            # known is -1 for other words: the last row
+            a, b = np.maximum(lo, start - m), np.minimum(hi, start + width + m)
+            start = start[owned[b - base] - owned[a - base] >= need[item]]
+            if len(start):
+                yield t, int(item), start
+        begin = stop
+
+
+def candidates(index: Index, offsets: np.ndarray, known: np.ndarray) -> list[tuple[int, int, int, float]]:
+    """(text, first word, item, cosine) of the plausible windows near a passage. known: word ids of the index, -1 for others."""
+    parts = list(plausible(index, offsets, known))
+    if not parts:
+        return []
+    size = [len(s) for _, _, s in parts]
+    text, item = (np.repeat([p[k] for p in parts], size) for k in (0, 1))
+    start = np.concatenate([s for _, _, s in parts])
+    width = np.array([window_of(len(x))[0] for x in index.items])
+    end = np.minimum(start + width[item], offsets[text + 1])
+    begins = np.searchsorted(index.owner, np.arange(len(index.items) + 1))
     out = []
-    holds, weight2 = index.holds(), np.append(index.weight.astype(np.float32) ** 2, np.float32(0))
     scaled = np.vstack([index.basis * index.weight[:, None], np.zeros((1, index.basis.shape[1]), np.float32)])
-    for i in range(0, len(near), 4096):
-        at = near[i : i + 4096]
+    for i in range(0, len(start), 4096):
+        at = np.arange(i, min(i + 4096, len(start)))
         place = start[at][:, None] + np.arange(PASSAGE)[None, :]
         word = np.where(place < end[at][:, None], known[np.minimum(place, len(known) - 1)], -1)
         z = np.zeros((len(at), scaled.shape[1]), np.float32)
         for k in range(PASSAGE):
             z += scaled[word[:, k]]
         z /= np.linalg.norm(z, axis=1, keepdims=True).clip(1e-9)
-        for block in range(0, len(index.latent), 8192):
-            cos = z @ index.latent[block : block + 8192].T
-            r, c = np.nonzero(cos >= NEAR)
-            # of the window's weight, what the item holds: all candidates of the block at once
-            shared = holds[index.owner[block + c][:, None], word[r]] * weight2[word[r]]
-            total = all_[end[at[r]]] - all_[start[at[r]]]
-            good = shared.sum(axis=1) >= OVERLAP * total
-            out += zip(text[at[r[good]]].tolist(), start[at[r[good]]].tolist(), index.owner[block + c[good]].tolist(), cos[r[good], c[good]].tolist(), strict=True)
+        passages = np.diff(begins)[item[at]]
+        best = np.full(len(at), -1.0, np.float32)
+        for k in range(int(passages.max())):
+            r = np.flatnonzero(passages > k)
+            best[r] = np.maximum(best[r], np.einsum("ij,ij->i", z[r], index.latent[begins[item[at[r]]] + k]))
+        good = best >= NEAR
+        out += zip(text[at[good]].tolist(), start[at[good]].tolist(), item[at[good]].tolist(), best[good].tolist(), strict=True)
     return out
 
 
@@ -216,16 +262,13 @@ def matches(index: Index, text: pa.Array) -> list[dict[int, tuple[float, float,
     if not len(ids):
         return found
     known = pc.fill_null(pc.index_in(vocab, index.words), -1).to_numpy().astype(np.int64)[ids]
-    tried: dict[tuple[int, int], int] = {}
     for t, start, item, cos in sorted(candidates(index, offsets, known)):
         want = index.items[item]
         n = len(want)
-        if found[t].get(item, (0.0,))[0] >= LCS_ALONE or tried.get((t, item), -1) > start:
+        if found[t].get(item, (0.0,))[0] >= LCS_ALONE:
             continue
-        a, b = max(offsets[t], start - n), min(offsets[t + 1], start + PASSAGE + n)
-        region = known[a:b]
-        tried[t, item] = start + max(0, n - PASSAGE)
-        listed = region.tolist()
+        a, b = max(offsets[t], start - n), min(offsets[t + 1], start + window_of(n)[0] + n)
+        listed = known[a:b].tolist()
         share = lcs_length(want.tolist(), listed) / n
         if share < LCS_WITH_ANSWER:
             continue

@@ -107,6 +107,22 @@ def test_paraphrase_and_edges(spark, odd, none):
     assert latent_decontam.lcs_length([1, 2, 3, 4], [2, 9, 4, 1]) == 2 and latent_decontam.lcs_length([], [1]) == 0
 
 
+@pytest.mark.parametrize("n", [5, 12, 40])
+def test_no_gate_hides_what_the_rule_accepts(spark, n):
+    """56 % of the words with the answer, or 76 % without, the rest new words, in a long text of other benchmark words."""
+    rng = np.random.default_rng(n)
+    items = [[f"k{rng.integers(300)}" for _ in range(n)] for _ in range(30)]
+    rows = []
+    for i, words in enumerate(items):
+        answer = min(5, n) if i % 2 else 0
+        keep = math.ceil((0.56 if answer else 0.76) * n)
+        at = {*range(n - answer, n), *rng.choice(n - answer, max(0, keep - answer), replace=False).tolist()}
+        around = [f"k{rng.integers(300)}" if x % 3 else f"o{rng.integers(5000)}" for x in range(300)]
+        rows.append((i, " ".join(around[:151] + [w if j in at else f"new{i}x{j}" for j, w in enumerate(words)] + around[151:])))
+    got = latent_decontam.find_leaks(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame([(i, " ".join(x)) for i, x in enumerate(items)], "item_id long, text string"))
+    assert {i for i, _ in rows} <= {r["doc_id"] for r in got.collect() if r["doc_id"] == r["item_id"]}
+
+
 # ---- 3 ----
 
 
