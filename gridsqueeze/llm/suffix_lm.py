@@ -8,10 +8,14 @@ context are kept. Distributions are smoothed towards the suffix's, down to the u
 and a byte is scored in the longest kept suffix of what precedes it. Whether a token or the
 end of the text comes next is one more smoothed distribution.
 
-Contexts never cross a token's start, so a token's probability depends on the token alone:
-the model is trained on, and asked for, distinct tokens with their counts, never positions.
-A token seen in training is a state by itself: its discounted count is interpolated with
-the probability of its spelling, which is all that an unseen token has.
+These contexts never cross a token's start: they give the probability of a token where nothing
+is known of what precedes it. A token seen in training is a state by itself there: its discounted
+count is interpolated with the probability of its spelling, which is all that an unseen token has.
+
+Above them are states over the sequence: contexts of up to CONTEXT preceding tokens (the text's
+start included), kept by the same two tests of count and divergence, with the suffixes of kept
+ones. A token, or the end, is scored in the longest kept context, each smoothed towards the
+next shorter one. These states are a table that is joined by key, never collected.
 """
 
 from __future__ import annotations
@@ -24,9 +28,14 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridsqueeze.llm.common import crc_mod, hash_strings, lower_ascii, tidy, words_of, written
+from gridsqueeze.llm.common import crc_mod, hash_strings, lower_ascii, mix64, tidy, words_of, written
 
 DEPTH = 6
+#: Preceding tokens that a context over the sequence may have (sequence() lists them), and how often it must have occurred.
+CONTEXT = 2
+MIN_SEEN = 4
+#: Bits (a power of 2) of the filters that keep keys home that can't be in a table. A false hit costs a row, no result.
+FILTER_BITS = 27
 #: A context must hold this share of all spelled bytes; so at most DEPTH / MIN_SHARE contexts are kept, however large the corpus.
 MIN_SHARE = 2e-6
 #: Count times divergence (in nats) from the suffix's distribution that keeps a context.
@@ -210,6 +219,146 @@ def _token_counts(docs: DataFrame) -> DataFrame:
     return docs.mapInArrow(run, "word string, n_train long").groupBy("word").agg(F.sum("n_train").alias("n_train"))
 
 
+_ODD, _START, _END = np.uint64(0x9E3779B97F4A7C15), np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
+
+
+def sequence(offsets: np.ndarray, ids: np.ndarray, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[np.ndarray], np.ndarray]:
+    """(text, token, token before, [context of one, of two tokens before], whether there is the latter) of every token and end."""
+    n = np.diff(offsets)
+    text = np.repeat(np.arange(len(n)), n + 1)
+    sym = np.full(len(text), _END)
+    if len(ids):
+        sym[np.arange(len(ids)) + np.repeat(np.arange(len(n)), n)] = codes[ids]
+    first = offsets[:-1] + np.arange(len(n))
+    before = np.roll(sym, 1)
+    before[first] = _START
+    before2 = np.roll(before, 1)
+    deep = np.ones(len(text), bool)
+    deep[first] = False
+    one = mix64(before ^ _ODD)
+    return text, sym, before, [one, pair_key(pair_key(one, before2), _ODD)], deep
+
+
+def pair_key(ctx: np.ndarray, sym: np.ndarray) -> np.ndarray:
+    """The key of a token in a context. That of a context itself is its own number."""
+    return mix64(ctx * _ODD + sym)
+
+
+class Filter:
+    """Bits of the keys of a table: what isn't set can't be in it."""
+
+    def __init__(self, keys: DataFrame):
+        place = F.shiftrightunsigned("key", 64 - FILTER_BITS)
+        rows = keys.groupBy(F.shiftrightunsigned(place, 6).alias("at")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast(shiftrightunsigned(key, {64 - FILTER_BITS}) & 63 as int))")).alias("bits")).toArrow()
+        self.bits = np.zeros(1 << (FILTER_BITS - 6), np.uint64)
+        self.bits[rows.column("at").to_numpy()] = rows.column("bits").to_numpy().view(np.uint64)
+
+    def may(self, keys: np.ndarray) -> np.ndarray:
+        place = keys >> np.uint64(64 - FILTER_BITS)
+        return (self.bits[(place >> np.uint64(6)).astype(np.int64)] >> (place & np.uint64(63))) & np.uint64(1) == 1
+
+
+def _parts(b: pa.RecordBatch, bytes_: int = 24 << 20) -> Iterator[pa.RecordBatch]:
+    step = max(1, int(len(b) * bytes_ // max(1, b.nbytes)))
+    for i in range(0, len(b), step):
+        yield b.slice(i, step)
+
+
+def gather_contexts(docs: DataFrame, depth: int, possible: Filter) -> DataFrame:
+    """Rows (ctx, up, sym, n) of contexts of `depth` tokens in training texts; up is the context without its oldest token.
+
+    possible holds what a context that occurred MIN_SEEN times must be made of: its one token, or its two in a row.
+    """
+    shared = docs.sparkSession.sparkContext.broadcast(possible)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for part in _parts(b):
+                offsets, ids, vocab = words_of(lower_ascii(part.column("text")))
+                _, sym, before, ctx, deep = sequence(offsets, ids, hash_strings(vocab))
+                if depth == 1:
+                    at = np.flatnonzero(shared.value.may(mix64(before)) | ~deep)
+                else:
+                    at = np.flatnonzero(deep)
+                    at = at[shared.value.may(pair_key(ctx[0][at - 1], before[at]))]
+                key, i, n = np.unique(pair_key(ctx[depth - 1][at], sym[at]), return_index=True, return_counts=True)
+                at = at[i]
+                up = ctx[0][at] if depth > 1 else np.zeros(len(at), np.uint64)
+                yield pa.RecordBatch.from_arrays([pa.array(x.view(np.int64)) for x in (ctx[depth - 1][at], up, sym[at])] + [pa.array(n, pa.int64())], ["ctx", "up", "sym", "n"])
+            tidy()
+
+    got = docs.where("learn").select("text").mapInArrow(run, "ctx long, up long, sym long, n long")
+    return got.groupBy("ctx", "up", "sym").agg(F.sum("n").alias("n"))
+
+
+def fit_states(docs: DataFrame, codes: DataFrame, total: int, ends: int) -> DataFrame:
+    """Rows (key, value) of the kept contexts over the sequence: own share of each token seen in one, and what is left to its suffix.
+
+    codes: rows (code, n_train) of the words of training texts.
+    """
+    known = codes.select(F.lit(0).cast("long").alias("up"), F.col("code").alias("sym"), F.col("n_train").alias("un"))
+    upper = known.unionByName(docs.sparkSession.createDataFrame([(0, int(_END.view(np.int64)), ends)], known.schema)).withColumn("us", F.lit(total))
+    frequent = codes.where(F.col("n_train") >= MIN_SEEN).mapInArrow(_mixed_codes, "key long")
+    levels = []
+    for depth in range(1, CONTEXT + 1):
+        grams = written(gather_contexts(docs, depth, Filter(frequent)), f"lm-contexts-{depth}")
+        once, twice = grams.agg(F.count_if(F.col("n") == 1), F.count_if(F.col("n") == 2)).first()
+        sizes = grams.groupBy("ctx").agg(F.sum("n").alias("size"), F.count(F.lit(1)).alias("kinds")).where(F.col("size") >= MIN_SEEN)
+        rows = grams.join(sizes, "ctx").withColumn("off", F.lit(discount(once, twice)))
+        gain = F.sum(F.col("n") * F.log((F.col("n") / F.col("size")) / (F.col("un") / F.col("us"))))
+        kept = rows.join(upper, ["up", "sym"]).groupBy("ctx", "up").agg(gain.alias("gain")).where(F.col("gain") >= MIN_GAIN)
+        levels.append((rows, kept.select("ctx", "up")))
+        upper = rows.select(F.col("ctx").alias("up"), "sym", F.col("n").alias("un"), F.col("size").alias("us"))
+        frequent = grams.where(F.col("n") >= MIN_SEEN).select("ctx", "sym").mapInArrow(_pair_keys, "key long")
+    out, wanted = None, None
+    for rows, kept in reversed(levels):
+        names = kept.select("ctx") if wanted is None else kept.select("ctx").unionByName(wanted).distinct()
+        mine = rows.join(names, "ctx", "left_semi")
+        one = mine.select("ctx", "sym", ((F.col("n") - F.col("off")) / F.col("size")).cast("float").alias("value"))
+        back = mine.select("ctx", "off", "kinds", "size").distinct().select("ctx", F.lit(None).cast("long").alias("sym"), (F.col("off") * F.col("kinds") / F.col("size")).cast("float").alias("value"))
+        both = one.unionByName(back)
+        out = both if out is None else out.unionByName(both)
+        wanted = kept.select(F.col("up").alias("ctx")).distinct()
+    return written(out.mapInArrow(_state_keys, "key long, value float"), "lm-states")
+
+
+def _mixed_codes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for b in batches:
+        yield pa.RecordBatch.from_arrays([pa.array(mix64(b.column("code").to_numpy().view(np.uint64)).view(np.int64))], ["key"])
+
+
+def _pair_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for b in batches:
+        c, s = (b.column(k).to_numpy().view(np.uint64) for k in ("ctx", "sym"))
+        yield pa.RecordBatch.from_arrays([pa.array(pair_key(c, s).view(np.int64))], ["key"])
+
+
+def _state_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for b in batches:
+        c, lone = b.column("ctx").to_numpy().view(np.uint64), b.column("sym").is_null().to_numpy(zero_copy_only=False)
+        s = b.column("sym").fill_null(0).to_numpy().view(np.uint64)
+        yield pa.RecordBatch.from_arrays([pa.array(np.where(lone, c, pair_key(c, s)).view(np.int64)), b.column("value")], ["key", "value"])
+
+
+def in_context(lp: np.ndarray, ctx: list[np.ndarray], sym: np.ndarray, deep: np.ndarray, key: np.ndarray, value: np.ndarray) -> np.ndarray:
+    """log10 probabilities of tokens in their longest kept contexts, from those without any context and the (sorted) keys of the states."""
+    if not len(key):
+        return lp
+
+    def look(want: np.ndarray) -> np.ndarray:
+        at = np.minimum(np.searchsorted(key, want), len(key) - 1)
+        return np.where(key[at] == want, value[at], 0.0)
+
+    for depth, c in enumerate(ctx):
+        back = look(c) * (deep if depth else 1)
+        at = np.flatnonzero(back > 0)
+        own = look(pair_key(c[at], sym[at]))
+        with np.errstate(divide="ignore"):
+            lp = lp.copy()
+            lp[at] = np.logaddexp(np.log(own), np.log(back[at]) + lp[at] * np.log(10)) / np.log(10)
+    return lp
+
+
 def score(docs: DataFrame, learn: Column | None = None) -> DataFrame:
     """Rows (doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score), one for every document.
 
@@ -238,6 +387,13 @@ def score(docs: DataFrame, learn: Column | None = None) -> DataFrame:
 
     scored = vocab.mapInArrow(spelled, "word string, n_train long, lp double")
 
+    def coded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array(hash_strings(b.column("word")).view(np.int64)), b.column("n_train")], ["code", "n_train"])
+
+    states = fit_states(docs, vocab.where("n_train > 0").mapInArrow(coded, "code long, n_train long"), total, ends)
+    filled = docs.sparkSession.sparkContext.broadcast(Filter(states))
+
     blocks = max(MIN_BLOCKS, int(size["bytes"]) // BLOCK_BYTES + 1)
     placed = docs.withColumn("block", F.pmod(F.xxhash64("doc_id", "text"), F.lit(blocks)).cast("int")).repartition(blocks, "block")
 
@@ -252,6 +408,25 @@ def score(docs: DataFrame, learn: Column | None = None) -> DataFrame:
     # a block may ask for a word twice, once per batch; it is answered twice and looked up once
     asked = placed.mapInArrow(tokens, "block int, code long, word string")
     answers = asked.join(scored, "word").select("block", "code", "n_train", F.col("lp").cast("float").alias("lp"))
+
+    def keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            key = b.column("block").to_numpy()
+            for k in np.unique(key):
+                offsets, ids, vocab_k = words_of(lower_ascii(b.column("text").filter(pa.array(key == k))))
+                _, sym, _, ctx, _ = sequence(offsets, ids, hash_strings(vocab_k))
+                want = []
+                for c in ctx:
+                    at = filled.value.may(c)
+                    want += [c[at], pair_key(c[at], sym[at])]
+                want = np.unique(np.concatenate(want))
+                want = want[filled.value.may(want)]
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(want), k), pa.int32()), pa.array(want.view(np.int64))], ["block", "key"])
+            tidy()
+
+    # rows of states have no count
+    held = placed.mapInArrow(keys, "block int, key long").join(states, "key").select("block", F.col("key").alias("code"), F.lit(-1).cast("long").alias("n_train"), F.col("value").alias("lp"))
+    answers = answers.unionByName(held)
     denominator = np.log10(total + 0.1 * (distinct + 1)) if total + 0.1 * (distinct + 1) > 0 else 0.0
     go_on, stop = np.log10((words + 0.1) / (total + 0.2)), np.log10((ends + 0.1) / (total + 0.2))
 
@@ -259,16 +434,25 @@ def score(docs: DataFrame, learn: Column | None = None) -> DataFrame:
         text = left.column("text").combine_chunks()
         offsets, ids, vocab_k = words_of(lower_ascii(text))
         rows = np.repeat(np.arange(len(offsets) - 1), np.diff(offsets))
+        state = right.column("n_train").to_numpy() < 0
+        key, value = right.column("code").to_numpy()[state].view(np.uint64), right.column("lp").to_numpy()[state].astype(float)
+        order = np.argsort(key)
+        key, value = key[order], value[order]
+        right = right.filter(pa.array(~state))
         code = right.column("code").to_numpy()
         order = np.argsort(code)
-        at = order[np.searchsorted(code, hash_strings(vocab_k).view(np.int64), sorter=order)] if len(vocab_k) else np.zeros(0, np.int64)
+        codes = hash_strings(vocab_k)
+        at = order[np.searchsorted(code, codes.view(np.int64), sorter=order)] if len(vocab_k) else np.zeros(0, np.int64)
         c = right.column("n_train").to_numpy()[at] if len(at) else np.zeros(0, np.int64)
         lp = right.column("lp").to_numpy()[at].astype(float) if len(at) else np.zeros(0)
         n = len(text)
         add = lambda x: np.bincount(rows, weights=x[ids] if len(ids) else None, minlength=n)
         n_words = np.diff(offsets)
         base = add(np.log10(c + 0.1)) + np.log10(ends + 0.1) - (n_words + 1) * denominator
-        model = add(lp) + n_words * go_on + stop
+        where, sym, _, ctx, deep = sequence(offsets, ids, codes)
+        alone = np.full(len(sym), stop)
+        alone[np.arange(len(ids)) + rows] = lp[ids] + go_on
+        model = np.bincount(where, weights=in_context(alone, ctx, sym, deep, key, value), minlength=n)
         known = add((c > 0).astype(float)).astype(np.int64) + (ends > 0)
         tidy()
         cols = [left.column("doc_id"), left.column("learn"), pa.array(n_words + 1, pa.int64()), pa.array(known, pa.int64()), pa.array(base, pa.float64()), pa.array(model, pa.float64())]

@@ -8,6 +8,7 @@ import zlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from gridsqueeze.llm import ecoc, html_extract, latent_decontam, license_rules, mixing, nbsvm, queries, suffix_lm, tensor_minhash, warc, weak_rules
 from gridsqueeze.llm.common import words_of
@@ -174,6 +175,27 @@ def test_lm_tree_is_a_distribution_and_edges(odd, none):
         assert p.sum() == pytest.approx(1) and (p > 0).all()
 
 
+def test_lm_score_depends_on_the_order_of_tokens(spark):
+    rng = np.random.default_rng(3)
+    follow = {f"w{i}": [f"w{(7 * i + j) % 40}" for j in (1, 2)] for i in range(40)}
+
+    def walk(n):
+        out = ["w0"]
+        while len(out) < n:
+            out.append(follow[out[-1]][rng.integers(2)])
+        return out
+
+    held = [walk(60) for _ in range(5)]
+    rows = [(i, " ".join(walk(60)), True) for i in range(200)] + [(1000 + i, " ".join(x), False) for i, x in enumerate(held)] + [(2000 + i, " ".join(rng.permutation(x).tolist()), False) for i, x in enumerate(held)]
+    got = {r["doc_id"]: r for r in suffix_lm.score(spark.createDataFrame(rows, "doc_id long, text string, learn boolean"), F.col("learn")).collect()}
+    assert len(got) == len(rows)
+    for i in range(5):
+        a, b = got[1000 + i], got[2000 + i]
+        assert a["base_score"] == pytest.approx(b["base_score"]) and a["score"] > b["score"] + 30
+    # two words may follow each
+    assert got[1000]["score"] / 60 > math.log10(0.4)
+
+
 # ---- 5 ----
 
 
