@@ -36,8 +36,8 @@ CONTEXT = 2
 MIN_SEEN = 4
 #: Bits (a power of 2) of the filters that keep keys home that can't be in a table. A false hit costs a row, no result.
 FILTER_BITS = 27
-#: A context must hold this share of all spelled bytes; so at most DEPTH / MIN_SHARE contexts are kept, however large the corpus.
-MIN_SHARE = 2e-6
+#: How often a context of bytes must have occurred, at every size of the corpus.
+MIN_COUNT = 2
 #: Count times divergence (in nats) from the suffix's distribution that keeps a context.
 MIN_GAIN = 8.0
 PSEUDO = 2.0
@@ -98,17 +98,18 @@ def gather_grams(vocab: DataFrame) -> DataFrame:
     return got.groupBy("depth", "ctx", "sym").agg(F.sum("n").alias("n"))
 
 
-def divergent(grams: DataFrame, total: int, min_share: float = MIN_SHARE, min_gain: float = MIN_GAIN) -> DataFrame:
-    """Rows (depth, ctx, sym, n, size, keep) of contexts that are common enough; keep marks those that diverge."""
-    sizes = grams.groupBy("depth", "ctx").agg(F.sum("n").alias("size")).where(F.col("size") >= max(2, int(min_share * total)))
+def divergent(grams: DataFrame, min_count: int = MIN_COUNT, min_gain: float = MIN_GAIN) -> DataFrame:
+    """Rows (depth, ctx, sym, n, size) of contexts that are common enough and diverge from their suffixes, and of the suffixes of these."""
+    sizes = grams.groupBy("depth", "ctx").agg(F.sum("n").alias("size")).where(F.col("size") >= min_count)
     rows = grams.join(sizes, ["depth", "ctx"])
     upper = rows.select((F.col("depth") + 1).alias("depth"), F.col("ctx").alias("up"), "sym", F.col("n").alias("un"), F.col("size").alias("us"))
-    mask = F.element_at(F.lit([(1 << (8 * max(0, d - 1))) - 1 for d in range(DEPTH + 1)]).cast("array<long>"), F.col("depth") + 1)
-    down = rows.withColumn("up", F.col("ctx").bitwiseAND(mask))
+    masks = F.lit([(1 << (8 * d)) - 1 for d in range(DEPTH + 1)]).cast("array<long>")
+    down = rows.withColumn("up", F.col("ctx").bitwiseAND(F.element_at(masks, F.greatest(F.lit(1), F.col("depth")))))
     both = down.join(upper, ["depth", "up", "sym"])
     gain = F.sum(F.col("n") * F.log((F.col("n") / F.col("size")) / (F.col("un") / F.col("us"))))
-    kept = both.groupBy("depth", "ctx").agg(gain.alias("gain")).where(F.col("gain") >= min_gain).select("depth", "ctx", F.lit(True).alias("keep"))
-    return rows.join(kept, ["depth", "ctx"], "left").select("depth", "ctx", "sym", "n", "size", F.coalesce("keep", F.lit(False)).alias("keep"))
+    kept = both.groupBy("depth", "ctx").agg(gain.alias("gain")).where(F.col("gain") >= min_gain)
+    ends = kept.select(F.explode(F.sequence(F.lit(1), "depth")).alias("depth"), "ctx").select("depth", F.col("ctx").bitwiseAND(F.element_at(masks, F.col("depth") + 1)).alias("ctx")).distinct()
+    return rows.where("depth = 0").unionByName(rows.join(ends, ["depth", "ctx"], "left_semi"))
 
 
 @dataclass
@@ -176,15 +177,13 @@ class Tree:
 
 
 def fit_tree(vocab: DataFrame) -> Tree:
-    """The tree of the training tokens. What comes to the driver is bounded by MIN_SHARE, not by the corpus."""
-    grams = written(gather_grams(vocab), "lm-grams")
-    total = grams.where("depth = 0").agg(F.sum("n")).first()[0] or 0
-    rows = divergent(grams, total).toArrow() if total else None
-    if rows is None or rows.num_rows == 0:
+    """The tree of the training tokens. Only what it keeps comes to the driver, which grows with the spellings that tokens have."""
+    rows = divergent(written(gather_grams(vocab), "lm-grams")).toArrow()
+    if rows.num_rows == 0:
         z = np.zeros(0, np.int64)
         return Tree.build(z, z, z, z, z, z.astype(bool))
     col = lambda c: rows.column(c).to_numpy()
-    return Tree.build(col("depth").astype(np.int64), col("ctx"), col("sym").astype(np.int64), col("n"), col("size"), col("keep"))
+    return Tree.build(col("depth").astype(np.int64), col("ctx"), col("sym").astype(np.int64), col("n"), col("size"), np.ones(rows.num_rows, bool))
 
 
 def discount(once: int, twice: int) -> float:

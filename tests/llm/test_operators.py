@@ -196,6 +196,15 @@ def test_lm_score_depends_on_the_order_of_tokens(spark):
     assert got[1000]["score"] / 60 > math.log10(0.4)
 
 
+def test_lm_tree_keeps_a_divergent_context_at_any_size(spark):
+    """A context seen eight times, which always goes on alike, beside ten million bytes that are something else."""
+    many = 10_000_000
+    a, b, c = 97, 98, 99
+    rows = [(0, 0, a, many), (0, 0, b, 8), (0, 0, c, 8), (1, a, a, many - 8), (1, a, b, 8), (1, b, c, 8), (2, (a << 8) | b, c, 8)]
+    got = suffix_lm.divergent(spark.createDataFrame(rows, "depth int, ctx long, sym int, n long")).collect()
+    assert {(r["depth"], r["ctx"]) for r in got} == {(0, 0), (1, b)}
+
+
 # ---- 5 ----
 
 
