@@ -83,7 +83,17 @@ RULES = (
 CUES = r"(?i)licen[sc]|permission|warranty|redistribut|copyright|reserved|cc0|cc[ -]by|creative commons|public\W+domain|compliance|free\W+software"
 _CUE = re.compile(CUES.removeprefix("(?i)"), re.I)
 _CUT = re.compile(r"(?<=[.!?;])\s+(?=[^a-z])|\n\s*\n|\n(?=\s*(?:[#*/-]|\w+:))|\n")
-_KNOWN = [(k, re.compile(p.replace("{}", r".{0,2000}?"), re.S)) for k, p in SENTENCES.items()]
+
+
+def _compiled(sentence: str) -> list[re.Pattern]:
+    """The fixed parts of a known sentence in order; the first and last are anchored where no words may be beside them."""
+    # any words before the rest include the named ones
+    parts = sentence.replace("(?:this program|{})", "{}").split("{}")
+    at = [r"\A" * (i == 0) + p + r"\Z" * (i == len(parts) - 1) for i, p in enumerate(parts) if p]
+    return [re.compile(p, re.S) for p in at]
+
+
+_KNOWN = [(k, _compiled(p)) for k, p in SENTENCES.items()]
 
 
 def normalise(sentence: str) -> str:
@@ -93,8 +103,15 @@ def normalise(sentence: str) -> str:
 
 def identify(sentence: str) -> str | None:
     """The identifier of a normalised sentence, or None."""
-    for name, pattern in _KNOWN:
-        if m := pattern.fullmatch(sentence):
+    for name, parts in _KNOWN:
+        m, end = None, 0
+        for part in parts:
+            # any number of words may lie between two parts, so the first place of each is as good as a later one
+            m = part.search(sentence, end)
+            if m is None:
+                break
+            end = m.end()
+        if m:
             return f"spdx:{m['spdx']}" if name == "spdx" else name
     return None
 

@@ -219,6 +219,18 @@ def test_licences(spark, sf_dir, docs, odd, none):
     assert license_rules.match("# SPDX-License-Identifier: BSD-3-Clause")[1] == ["bsd 3 clause"] and license_rules.match("no licence here") == ([], [])
 
 
+@pytest.mark.parametrize("n", [1, 100, 900, 40_000])
+def test_licence_in_a_long_sentence(n):
+    around = "more words " * n
+    assert license_rules.match(f"{around}licensed under the mit license {around}")[1] == ["MIT"]
+    assert license_rules.identify(license_rules.normalise(f"neither the name of {around}x may be used to endorse or promote products {around}here")) == "bsd-endorse"
+    assert license_rules.match(f"{around}is free software you can redistribute it and or modify it under the terms of the gnu general public license {around}x")[1] == ["GPL"]
+    assert license_rules.match(f"the above copyright notice and this permission notice {around}shall be included in all copies or substantial portions of the software")[0] == ["mit-include"]
+    # nothing may precede or follow these
+    assert license_rules.identify("so you may not use this file except in compliance with the license") is None
+    assert license_rules.identify("you may not use this file except in compliance with the license ever") is None
+
+
 # ---- 6, 7 ----
 
 
