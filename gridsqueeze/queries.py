@@ -196,6 +196,26 @@ def closed_loop_small(s, d):
     return codec.tile_cells(cut, spec).mapInPandas(run, "bin long, n long")
 
 
+@query("bin:l n:l")
+def closed_loop(s, d):
+    """Histogram of the kernel's bins on the whole field, all strides and odd edges included: SQL would need eighteen chained passes."""
+    import numpy as np
+    import pandas as pd
+
+    spec = SPECS["qdt_atm"]
+
+    def run(it):
+        for pdf in it:
+            for r in pdf.itertuples():
+                x, v = np.asarray(r.vals, np.float32).reshape(tuple(r.shape)), np.asarray(r.valid, bool).reshape(tuple(r.shape))
+                got = kernel.encode(x, v, 0.3, (0, 1, 2), (1, 1, 1), "cubic").bins
+                b, n = np.unique(got, return_counts=True)
+                yield pd.DataFrame({"bin": b.astype(np.int64), "n": n.astype(np.int64)})
+
+    tiles = codec.tile_cells(fixture(s, d, "qdt_atm"), spec)
+    return tiles.mapInPandas(run, "bin long, n long").groupBy("bin").agg(F.sum("n").alias("n"))
+
+
 # ---- layout ----
 
 _VAR = " UNION ALL ".join(f"SELECT {k} AS axis, avg(abs(value-prev)) AS mean_abs_step, count(*) AS pairs FROM (SELECT value, i{k} - lag(i{k}) OVER w AS gap, lag(value) OVER w AS prev FROM cells WHERE value IS NOT NULL WINDOW w AS (PARTITION BY {', '.join(f'i{j}' for j in range(3) if j != k)} ORDER BY i{k})) WHERE gap=1" for k in range(3))

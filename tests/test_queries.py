@@ -21,6 +21,13 @@ def test_matches_sql(spark, sf_dir, duck, name):
     assert rows(QUERIES[name](spark, sf_dir).toPandas()) == rows(duck.execute(ORACLES[name]).df())
 
 
+def test_closed_loop_runs_over_the_whole_field(spark, sf_dir):
+    from gridsqueeze.operators.cells import fixture
+
+    got = QUERIES["closed_loop"](spark, sf_dir).toPandas()
+    assert got.n.sum() == fixture(spark, sf_dir, "qdt_atm").where("value IS NOT NULL").count() > 512 and got.bin.is_unique
+
+
 def plan_of(df) -> str:
     return df._jdf.queryExecution().executedPlan().toString()
 
