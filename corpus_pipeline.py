@@ -12,8 +12,8 @@ from pyspark.sql import functions as F
 from gridsqueeze.llm import latent_decontam, mixing, nbsvm, tensor_minhash, weak_rules
 from gridsqueeze.llm.common import read, written
 
-#: Score below which the classifier's stage rejects a document: label 1 is less likely than label 0.
-REJECT_BELOW = 0.5
+#: Score below which the classifier's stage rejects a document: what the operator predicts to be bad.
+REJECT_BELOW = nbsvm.THRESHOLD
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

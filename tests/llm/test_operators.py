@@ -234,6 +234,15 @@ def test_licence_in_a_long_sentence(n):
 # ---- 6, 7 ----
 
 
+def test_pipeline_rejects_what_the_classifier_calls_bad(spark, sf_dir):
+    import corpus_pipeline
+    from gridsqueeze.llm.common import read
+
+    docs = read(spark, sf_dir, "documents")
+    kept = {r["doc_id"] for r in corpus_pipeline.quality_classifier(spark, docs, sf_dir).select("doc_id").collect()}
+    assert kept == {r["doc_id"] for r in queries.op6_quality_classifier(spark, sf_dir).where("predicted = 1").collect()}
+
+
 def test_classifier(spark, sf_dir, odd, none, duck):
     r = nbsvm.classify(spark.read.parquet("/root/testdata/sf0.01/documents.parquet"), spark.read.parquet("/root/testdata/sf0.01/labels.parquet")).toPandas()
     lab = duck.execute("SELECT * FROM '/root/testdata/sf0.01/labels.parquet'").df()
