@@ -40,11 +40,22 @@ def measured(cells: DataFrame, spec: GridSpec, plan: Plan, codecs: Sequence[str]
     return codec.report(blocks, tiles, spec)
 
 
-def rate_distortion(spark: SparkSession, sf_dir: str, fields: Sequence[str] = FIELDS, codecs: Sequence[str] = CODECS, amounts: Sequence[float] = BOUNDS) -> DataFrame:
-    """Ratio, bit rate, psnr and bound of every codec on every field at every relative bound."""
+def measured_with_ssim(cells: DataFrame, spec: GridSpec, plan: Plan, codecs: Sequence[str], amounts: Sequence[float]) -> DataFrame:
+    tiles = codec_tiles(cells, spec, plan, codecs, amounts)
+    blocks = codec.compress(tiles, spec, None)
+    key = F.concat_ws("|", "field_id", "codec", F.col("eb").cast("string"))
+    names = tiles.select("field_id", "codec", "eb", key.alias("key")).distinct()
+    back = codec.untile(codec.decompress(blocks, spec, ["codec", "eb"]).withColumn("field_id", key), spec.n)
+    source = cells.join(F.broadcast(names.select("field_id", "key")), "field_id").withColumn("field_id", F.col("key"))
+    alike = quality.ssim(quality.pair(source, back), spec.shape[:2], F.max("a") - F.min("a")).select(F.col("field_id").alias("key"), "ssim")
+    return codec.report(blocks, tiles, spec).withColumn("key", key).join(alike, "key", "left").drop("key")
+
+
+def rate_distortion(spark: SparkSession, sf_dir: str, fields: Sequence[str] = FIELDS, codecs: Sequence[str] = CODECS, amounts: Sequence[float] = BOUNDS, ssim: bool = False) -> DataFrame:
+    """Ratio, bit rate, psnr, bound and, if asked for, ssim of every codec on every field at every relative bound."""
     out = None
     for name in fields:
-        one = measured(grid.fixture(spark, sf_dir, name), grid.SPECS[name], default_plan(name), codecs, amounts)
+        one = (measured_with_ssim if ssim else measured)(grid.fixture(spark, sf_dir, name), grid.SPECS[name], default_plan(name), codecs, amounts)
         out = one if out is None else out.unionByName(one)
     return out
 

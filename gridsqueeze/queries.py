@@ -781,3 +781,32 @@ def w15_reuse(s, d):
 @query("field_id:s invalid_share:d pays:b", " UNION ALL ".join(f"SELECT '{n}' AS field_id, 1-count(value)/count(*) AS invalid_share, true AS pays FROM ({c_sql(n)})" for n in ("trade_ssh", "soil4d", "brand_tsfc")))
 def w16_mask_gain(s, d):
     return workloads.mask_gain(s, d).withColumn("pays", F.col("gain") > 0)
+
+
+# ---- the experiments with all of their fields, bounds and rates; too slow for SQL ----
+
+RATES = (1.0, 0.3, 0.1, 0.03, 0.01)
+
+
+def _each(f, names):
+    return reduce(lambda a, b: a.unionByName(b), [f(n).withColumn("field_id", F.lit(n)) for n in names])
+
+
+@query("field_id:s codec:s eb:d bit_rate:d psnr:d ssim:d ratio:d")
+def w01_rate_distortion_full(s, d):
+    return workloads.rate_distortion(s, d, ssim=True)
+
+
+@query("field_id:s rate:d plans:l secs:d cells:l")
+def w03_tuning_cost_full(s, d):
+    return _each(lambda n: workloads.rate_sweep(s, d, n, RATES), ("trade_ssh", "qdt_atm"))
+
+
+@query("field_id:s rate:d plans:l rank_corr:d")
+def w04_rank_full(s, d):
+    return _each(lambda n: workloads.rank_agreement(s, d, n, RATES), ("trade_ssh", "qdt_atm"))
+
+
+@query("rate:d label:s ratio:d loss:d")
+def w05_loss_full(s, d):
+    return workloads.rate_sweep(s, d, "trade_ssh", (*RATES, 0.003))

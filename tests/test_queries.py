@@ -28,6 +28,23 @@ def test_closed_loop_runs_over_the_whole_field(spark, sf_dir):
     assert got.n.sum() == fixture(spark, sf_dir, "qdt_atm").where("value IS NOT NULL").count() > 512 and got.bin.is_unique
 
 
+def test_rate_distortion_covers_all_fields_and_bounds(spark, sf_dir):
+    from gridsqueeze.plans import workloads
+
+    got = QUERIES["w01_rate_distortion_full"](spark, sf_dir).toPandas()
+    assert got.groupby("field_id").eb.nunique().to_dict() == {f: len(workloads.BOUNDS) for f in workloads.FIELDS}
+    assert len(got) == len(workloads.FIELDS) * len(workloads.BOUNDS) * len(workloads.CODECS)
+    assert got.ssim.between(-1, 1).all()
+
+
+def test_tuning_experiments_run_all_rates(spark, sf_dir):
+    from gridsqueeze.queries import RATES
+
+    cost, loss = (QUERIES[k](spark, sf_dir).toPandas() for k in ("w03_tuning_cost_full", "w05_loss_full"))
+    assert {(f, r): p for f, r, p in zip(cost.field_id, cost.rate, cost.plans)} == {(f, r): n for f, n in (("trade_ssh", 192), ("qdt_atm", 96)) for r in RATES}
+    assert len(loss) == 6 and (loss.loss >= 0).all()
+
+
 def plan_of(df) -> str:
     return df._jdf.queryExecution().executedPlan().toString()
 
