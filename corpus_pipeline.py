@@ -7,7 +7,6 @@ the documents of the mix with the copies and words that it takes of each.
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from gridsqueeze.llm import latent_decontam, mixing, nbsvm, tensor_minhash, weak_rules
 from gridsqueeze.llm.common import read, written
@@ -18,13 +17,13 @@ REJECT_BELOW = nbsvm.THRESHOLD
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the weakly supervised rules keep."""
-    return weak_rules.judged(docs).where(F.col("gsq_kept")).select(*docs.columns)
+    return weak_rules.kept_rows(docs)
 
 
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier doesn't reject. It learns from the labelled rows of all documents, not of those the rules left."""
     model = nbsvm.train(read(spark, sf_dir, "documents", "doc_id", "text"), read(spark, sf_dir, "labels", "doc_id", "quality"))
-    return nbsvm.with_score(docs, model, name="gsq_score").where(F.col("gsq_score") >= REJECT_BELOW).select(*docs.columns)
+    return nbsvm.accepted(docs, model, REJECT_BELOW)
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -5,6 +5,7 @@ from __future__ import annotations
 import ctypes
 import os
 import uuid
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -16,8 +17,10 @@ from pyspark.sql import functions as F
 WORD = r"[^\x20\x09-\x0D]+"
 #: Rows up to which a side is broadcast after its rows have been counted.
 BROADCAST_ROWS = 200_000
-#: Rows of an Arrow batch.
+#: Rows and bytes of an Arrow batch, and bytes of text that Python works on at once.
 ARROW_ROWS = 1_000
+ARROW_BYTES = 16 << 20
+SLICE_BYTES = 4 << 20
 try:
     _TRIM = ctypes.CDLL("libc.so.6").malloc_trim
 except (OSError, AttributeError):  # another C library
@@ -25,9 +28,12 @@ except (OSError, AttributeError):  # another C library
 
 
 def lean(spark: SparkSession) -> None:
-    """Smaller Arrow batches: whole texts are long, and a Python worker holds a few copies of a batch."""
-    if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch", "10000")) > ARROW_ROWS:
-        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(ARROW_ROWS))
+    """Smaller Arrow batches, for whole texts are long and a Python worker holds a few copies of a batch. No result depends on it."""
+    for name, most in (("maxRecordsPerBatch", ARROW_ROWS), ("maxBytesPerBatch", ARROW_BYTES)):
+        key = f"spark.sql.execution.arrow.{name}"
+        now = spark.conf.get(key).removesuffix("b")
+        if not now.isdigit() or not 0 < int(now) <= most:
+            spark.conf.set(key, str(most))
 
 
 def tidy() -> None:
@@ -37,6 +43,29 @@ def tidy() -> None:
         _TRIM(0)
 
 
+def slices(batch: pa.RecordBatch | pa.Array, most: int = SLICE_BYTES) -> Iterator:
+    """The batch in slices of about so many bytes, at least one row each."""
+    step = max(1, int(len(batch) * most // max(1, batch.nbytes)))
+    for i in range(0, len(batch), step):
+        yield batch.slice(i, step)
+
+
+def text_udf(make: Callable[[], Callable[[pa.Array], pa.Array]], returns: str):
+    """A column function of texts: only the texts cross into Python, the rest of the row stays where it is.
+
+    make runs once a task and gives what turns an array of texts into the array of results.
+    """
+
+    def run(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        work = make()
+        for b in batches:
+            parts = [work(x) for x in slices(b)]
+            yield pa.concat_arrays(parts) if parts else work(b)
+            tidy()
+
+    return F.arrow_udf(run, returns)
+
+
 def read(spark: SparkSession, sf_dir: str, table: str, *cols: str) -> DataFrame:
     """The named columns of one of the given tables (all columns if none is named)."""
     lean(spark)
@@ -45,16 +74,16 @@ def read(spark: SparkSession, sf_dir: str, table: str, *cols: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that the driver and all executors share.
+    """The folder that the driver and all executors share: ``spark.checkpoint.dir``.
 
-    A cluster names it in ``spark.checkpoint.dir``; where that is unset (tests on
-    one machine) a folder under /tmp is used and remembered in the session.
+    Only with a local master, where driver and executors are one process, it may be unset.
     """
     known = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not known:
-        known = f"file:///tmp/gridsqueeze-shared-{os.getpid()}"
-        spark.conf.set("spark.checkpoint.dir", known)
-    return known.rstrip("/")
+    if known:
+        return known.rstrip("/")
+    if not spark.sparkContext.master.startswith("local["):
+        raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+    return f"file:///tmp/gridsqueeze-shared-{os.getpid()}"
 
 
 def scratch(spark: SparkSession, name: str) -> str:
@@ -70,7 +99,16 @@ def written(df: DataFrame, name: str) -> DataFrame:
     spark = df.sparkSession
     path = scratch(spark, name)
     df.write.mode("error").option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.gsq_path = path
+    return out
+
+
+def discard(*tables: DataFrame) -> None:
+    """Deletes tables that ``written`` made, once nothing will read them again."""
+    for t in tables:
+        path = t.sparkSession._jvm.org.apache.hadoop.fs.Path(t.gsq_path)
+        path.getFileSystem(t.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
 
 
 def small(df: DataFrame, rows: int | None = None, limit: int = BROADCAST_ROWS) -> DataFrame:
@@ -135,7 +173,23 @@ def hash_strings(values: pa.Array) -> np.ndarray:
     return hash_array(np.asarray(values.to_pylist(), dtype=object), categorize=False) if len(values) else np.zeros(0, np.uint64)
 
 
-def clear_names(df: DataFrame, *want: str) -> DataFrame:
-    """Only the columns wanted, by position of their first match, so that clashing extra columns do no harm."""
+def _place(df: DataFrame, want: str) -> int:
     low = [c.lower() for c in df.columns]
-    return df.toDF(*[f"c{i}" for i in range(len(low))]).select(*[F.col(f"c{low.index(w.lower())}").alias(w) for w in want])
+    return df.columns.index(want) if want in df.columns else low.index(want.lower())
+
+
+def clear_names(df: DataFrame, *want: str) -> DataFrame:
+    """Only the columns wanted, by position: the one of that very name, else the first that differs in case.
+
+    Extra columns do no harm, whatever they are called.
+    """
+    lean(df.sparkSession)
+    return df.toDF(*[f"c{i}" for i in range(len(df.columns))]).select(*[F.col(f"c{_place(df, w)}").alias(w) for w in want])
+
+
+def shelved(df: DataFrame, *want: str) -> tuple[DataFrame, Callable[[DataFrame], DataFrame]]:
+    """(df with its columns renamed c0, c1, ... and the wanted ones added under their names, what gives df's own columns back)."""
+    lean(df.sparkSession)
+    own = [f"c{i}" for i in range(len(df.columns))]
+    inner = df.toDF(*own).select("*", *[F.col(f"c{_place(df, w)}").alias(w) for w in want])
+    return inner, lambda x: x.select(*own).toDF(*df.columns)

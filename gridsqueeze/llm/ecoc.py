@@ -16,7 +16,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridsqueeze.llm.common import crc_mod, tidy
+from gridsqueeze.llm.common import clear_names, crc_mod, text_udf
 from gridsqueeze.llm.textgrams import Grams, texts
 
 BITS = 16
@@ -111,30 +111,36 @@ def train(docs: DataFrame, limit: int = MAX_FIT, seed: int = 42) -> Model:
 
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:
-    """Rows (doc_id, held_out, lang_pred, score, ambiguous) for every document.
+    """Rows (doc_id, held_out, lang_pred, score, ambiguous) for every row of docs, which needs doc_id and text.
 
     Null texts and texts without a letter are ``und`` with score 0, as is every text if
-    there was no language to learn; they aren't ambiguous. A null doc_id is not held out.
+    there was no language to learn; they aren't ambiguous. A text too short for a gram is
+    decoded from the biases; of languages that tie the first by name wins. A null doc_id is not
+    held out; repeated rows are each predicted; an empty table gives no rows.
     """
+    docs = clear_names(docs, "doc_id", "text")
     shared = docs.sparkSession.sparkContext.broadcast((model.langs, model.code, model.weight, model.bias))
     letters = F.coalesce(F.col("text").rlike(r"\p{L}"), F.lit(False))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def make():
         own, maker = Model(*shared.value), Grams(GRAMS, BITS)
-        for batch in batches:
-            out = []
-            some = batch.column("letters").to_pylist()
-            for ok, t in zip(some, texts(pc.utf8_lower(batch.column("text"))), strict=True):
-                out.append(own.decode(*features(maker, t)) if ok and own.langs and len(t) > 1 else (own.langs[0] if ok and own.langs else UNKNOWN, 0.0, bool(ok and own.langs)))
-            lang, score, vague = zip(*out, strict=True) if out else ((), (), ())
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(vague, pa.bool_())], ["doc_id", "lang_pred", "score", "ambiguous"])
-            tidy()
-
-    found = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", letters.alias("letters")).mapInArrow(run, "doc_id long, lang_pred string, score double, ambiguous boolean")
+
+        def work(column: pa.Array) -> pa.Array:
+            got = [own.decode(*features(maker, t)) for t in texts(pc.utf8_lower(column))]
+            lang, score, vague = zip(*got, strict=True) if got else ((), (), ())
+            return pa.StructArray.from_arrays([pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(vague, pa.bool_())], ["lang", "score", "vague"])
+
+        return work
+
     held = F.coalesce(crc_mod(F.col("doc_id"), 4) == 2, F.lit(False))
-    return found.select("doc_id", held.alias("held_out"), "lang_pred", "score", "ambiguous")
+    if not model.langs:
+        return docs.select("doc_id", held.alias("held_out"), F.lit(UNKNOWN).alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(False).alias("ambiguous"))
+    found = docs.withColumn("found", text_udf(make, "lang string, score double, vague boolean")(F.col("text").cast("string")))
+    pick = lambda c, other: F.when(letters, F.col(f"found.{c}")).otherwise(other)
+    return found.select("doc_id", held.alias("held_out"), pick("lang", F.lit(UNKNOWN)).alias("lang_pred"), pick("score", F.lit(0.0)).alias("score"), pick("vague", F.lit(False)).alias("ambiguous"))
 
 
 def identify(docs: DataFrame, limit: int = MAX_FIT) -> DataFrame:
-    """Learns from docs and predicts every document's language."""
+    """Learns from docs (doc_id, text, lang; other columns are ignored) and predicts every row's language."""
+    docs = clear_names(docs, "doc_id", "text", "lang")
     return predict(docs, train(docs, limit))

@@ -12,11 +12,10 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from gridsqueeze.llm.common import crc_mod, tidy
+from gridsqueeze.llm.common import clear_names, crc_mod, shelved, text_udf
 from gridsqueeze.llm.textgrams import Grams, texts
 
 BITS = 18
@@ -123,28 +122,36 @@ def labelled(docs: DataFrame, labels: DataFrame, label: str, may_learn, limit: i
 
 def train(docs: DataFrame, labels: DataFrame, label: str = "quality", limit: int = MAX_FIT, seed: int = 42) -> Model:
     """The model fitted to labelled rows whose crc32(doc_id) mod 4 is not 2."""
+    docs, labels = clear_names(docs, "doc_id", "text"), clear_names(labels, "doc_id", label)
     return fit_model(*labelled(docs, labels, label, crc_mod(F.col("doc_id"), 4) != 2, limit, seed))
 
 
-def with_score(df: DataFrame, model: Model, text: str = "text", name: str = "score") -> DataFrame:
-    """df with the score of its whole text. Null and empty texts have no grams and get the score of the bias."""
-    at, schema = df.columns.index(text), T.StructType(list(df.schema.fields)).add(name, "double")
+def score_of(df: DataFrame, model: Model) -> Column:
+    """The score of df's column text, read whole. Null and empty texts have no grams and get the score of the bias."""
     weight, rest = model.weight.astype(np.float32), (model.bias, model.slope, model.shift)
     shared = df.sparkSession.sparkContext.broadcast(weight)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def make():
         own, maker = Model(shared.value, *rest), Grams(bits=BITS)
-        for b in batches:
-            scores = [own.score(maker.indicators(t)) for t in texts(b.column(at))]
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(scores, pa.float64())], [*b.schema.names, name])
-            tidy()
+        return lambda column: pa.array([own.score(maker.indicators(t)) for t in texts(column)], pa.float64())
+
+    return text_udf(make, "double")(F.col("text").cast("string"))
+
 
-    return df.mapInArrow(run, schema)
+def accepted(df: DataFrame, model: Model, least: float = THRESHOLD) -> DataFrame:
+    """The rows of df that score at least so much; its columns, whatever they are called, stay."""
+    inner, back = shelved(df, "text")
+    return back(inner.withColumn("gsq_score", score_of(inner, model)).where(F.col("gsq_score") >= least))
 
 
 def classify(docs: DataFrame, labels: DataFrame, limit: int = MAX_FIT) -> DataFrame:
-    """Rows (doc_id, held_out, score, predicted) for every document; a null doc_id is not held out."""
+    """Rows (doc_id, held_out, score, predicted) for every row of docs, which needs doc_id and text.
+
+    Labels need doc_id and quality. A null doc_id is not held out and never learnt from; repeated
+    rows are each scored; an empty table gives no rows; extra columns of both are ignored.
+    """
+    docs = clear_names(docs, "doc_id", "text")
     model = train(docs, labels, limit=limit)
     held = F.coalesce(crc_mod(F.col("doc_id"), 4) == 2, F.lit(False))
-    out = with_score(docs.select("doc_id", "text"), model)
+    out = docs.withColumn("score", score_of(docs, model))
     return out.select("doc_id", held.alias("held_out"), "score", F.when(F.col("score") >= THRESHOLD, 1).otherwise(0).alias("predicted"))

@@ -8,9 +8,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-from gridsqueeze.llm.common import mix64
-
-_SEEDS = {2: 0x51, 3: 0x9E3779B1, 4: 0x85EBCA77}
+_SEEDS = {2: 0x51000000, 3: 0x9E3779B1}
 
 
 def texts(column: pa.Array) -> Iterator[np.ndarray]:
@@ -24,10 +22,12 @@ def texts(column: pa.Array) -> Iterator[np.ndarray]:
         yield data[a:b]
 
 
-def table(n: int, bits: int) -> np.ndarray:
-    """Hash bucket of every two- or three-byte code, so that a gram costs one look-up."""
-    codes = np.arange(1 << (8 * n), dtype=np.uint64) + np.uint64(_SEEDS[n] << 24)
-    return (mix64(codes) >> np.uint64(64 - bits)).astype(np.int32)
+def buckets(data: np.ndarray, n: int, bits: int) -> np.ndarray:
+    """The hash bucket of every n-gram of the bytes."""
+    out = codes(data, n).view(np.uint32) + np.uint32(_SEEDS[n])
+    out *= np.uint32(0x9E3779B1)
+    out >>= np.uint32(32 - bits)
+    return out.view(np.int32)
 
 
 def codes(data: np.ndarray, n: int) -> np.ndarray:
@@ -44,11 +44,11 @@ class Grams:
     """Distinct (or counted) hashed grams of sizes ns in 2**bits buckets."""
 
     def __init__(self, ns: tuple[int, ...] = (2, 3), bits: int = 18):
-        self.ns, self.bits, self._seen, self._of = ns, bits, np.zeros(1 << bits, bool), {n: table(n, bits) for n in ns}
+        self.ns, self.bits, self._seen = ns, bits, np.zeros(1 << bits, bool)
 
     def indicators(self, data: np.ndarray) -> np.ndarray:
         """Sorted buckets of the grams that occur."""
-        found = [self._of[n][codes(data, n)] for n in self.ns]
+        found = [buckets(data, n, self.bits) for n in self.ns]
         if sum(map(len, found)) < 20_000:
             return np.unique(np.concatenate(found))
         for x in found:  # long texts: mark instead of sorting
@@ -58,4 +58,4 @@ class Grams:
         return out
 
     def counts(self, data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        return np.unique(np.concatenate([self._of[n][codes(data, n)] for n in self.ns]), return_counts=True)
+        return np.unique(np.concatenate([buckets(data, n, self.bits) for n in self.ns]), return_counts=True)

@@ -8,16 +8,13 @@ The number of patterns is at most 3 to the number of rules, whatever the size of
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from gridsqueeze.llm.common import tidy, words_of, written
+from gridsqueeze.llm.common import clear_names, shelved, text_udf, words_of, written
 
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_upper", "n_letters")
 KEEP_AT = 0.5
@@ -75,23 +72,18 @@ def count_features(text: pa.Array) -> dict[str, np.ndarray]:
     return out
 
 
-def with_counts(df: DataFrame, text: str = "text", prefix: str = "") -> DataFrame:
-    """df with the counts of its text added as long columns named prefix + name."""
-    schema = T.StructType(list(df.schema.fields))
-    for name in COUNTS:
-        schema = schema.add(f"{prefix}{name}", "long")
-    at = df.columns.index(text)
+def _counter():
+    def work(text: pa.Array) -> pa.Array:
+        got = count_features(text)
+        return pa.StructArray.from_arrays([pa.array(got[c], pa.int64()) for c in COUNTS], list(COUNTS))
+
+    return work
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            step = max(1, int(len(batch) * (4 << 20) // max(1, batch.column(at).nbytes)))
-            for i in range(0, len(batch), step):
-                part = batch.slice(i, step)
-                counts = count_features(part.column(at))
-                yield pa.RecordBatch.from_arrays([*part.columns, *(pa.array(counts[c], pa.int64()) for c in COUNTS)], [*part.schema.names, *(f"{prefix}{c}" for c in COUNTS)])
-            tidy()
 
-    return df.mapInArrow(run, schema)
+def with_counts(df: DataFrame, text: str = "text", prefix: str = "") -> DataFrame:
+    """df with the counts of its text added as long columns named prefix + name."""
+    found = df.withColumn("gsq_struct", text_udf(_counter, ", ".join(f"{c} long" for c in COUNTS))(F.col(text).cast("string")))
+    return found.select(*df.columns, *[F.col(f"gsq_struct.{c}").alias(f"{prefix}{c}") for c in COUNTS])
 
 
 def base_failed(prefix: str = "") -> Column:
@@ -152,19 +144,18 @@ def fit_em(votes: np.ndarray, count: np.ndarray, rounds: int = 100) -> tuple[flo
     return prior, good, bad, post
 
 
-def judged(df: DataFrame, text: str = "text", prefix: str = "gsq_") -> DataFrame:
-    """df with the counts, ``base_failed``, ``posterior`` and ``kept``, each named prefix + name.
+def kept_rows(df: DataFrame, text: str = "text") -> DataFrame:
+    """The rows of df that the rules keep, with df's own columns.
 
-    A null or empty text has no words and fails. Repeated rows count each time. An empty
-    table gives no rows. Extra columns pass through; only names with the prefix are taken.
+    A null or empty text has no words and fails; repeated rows count each time and are kept or
+    dropped alike; an empty table gives no rows; other columns may have any names. The rows are
+    written once with their counts, so that texts are counted once.
     """
-    p = lambda x: f"{prefix}{x}"
-    rules = rule_votes(prefix)
-    counted = with_counts(df, text, prefix)
-    narrow = with_counts(df.select(F.col(text)), text, prefix)
-    posterior = _posterior(narrow, rules)
-    judged = counted.withColumns({p("base_failed"): base_failed(prefix), p("posterior"): posterior})
-    return judged.withColumn(p("kept"), ~F.col(p("base_failed")) & (F.col(p("posterior")) >= KEEP_AT))
+    inner, back = shelved(df, text)
+    counted = with_counts(inner, text, "gsq_").drop(text)
+    counted = written(counted, "rule-rows")
+    good = F.coalesce(_posterior(counted, rule_votes("gsq_")) >= KEEP_AT, F.lit(False))
+    return back(counted.where(~base_failed("gsq_") & good))
 
 
 def _posterior(counted: DataFrame, rules: dict[str, Column]) -> Column:
@@ -179,8 +170,13 @@ def _posterior(counted: DataFrame, rules: dict[str, Column]) -> Column:
 
 
 def score_rules(docs: DataFrame) -> DataFrame:
-    """The digest of ``judged``: one row per document with its counts and verdict."""
-    small = written(with_counts(docs.select("doc_id", "text")).drop("text"), "rule-counts")
+    """Rows (doc_id, the counts, base_failed, kept, posterior), one for every row of docs, which needs doc_id and text.
+
+    A null text has no words; a null doc_id and repeated rows are reported like any other, and
+    each counts in the fit; an empty table gives no rows; extra columns are ignored.
+    """
+    docs = clear_names(docs, "doc_id", "text")
+    small = written(with_counts(docs).drop("text"), "rule-counts")
     rules = rule_votes()
     out = small.withColumn("base_failed", base_failed()).withColumn("posterior", _posterior(small, rules))
     out = out.withColumn("kept", ~F.col("base_failed") & (F.col("posterior") >= KEEP_AT))
