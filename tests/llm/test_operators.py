@@ -161,18 +161,73 @@ def test_lm_base_counts_and_held_out(spark, sf_dir, docs):
         assert -math.inf < r["score"] < 0
 
 
-def test_lm_tree_is_a_distribution_and_edges(odd, none):
-    got = suffix_lm.score(odd).collect()
+def lm_by_force(rows):
+    """log10 probability of the text of each (text, learnt from) row, from dictionaries of whole contexts."""
+    start, end, deep, off = "S", "E", suffix_lm.DEPTH, suffix_lm.DISCOUNT
+    stream = [[start] * deep + [bytes([x]) for x in b"".join(w.encode() + b" " for w in W.findall((t or "").translate(LOW)))] + [end] for t, _ in rows]
+    n = [collections.defaultdict(collections.Counter) for _ in range(deep + 1)]
+    for (_, learnt), s in zip(rows, stream):
+        for i in range(deep, len(s) if learnt else 0):
+            for d in range(deep + 1):
+                n[d][tuple(s[i - d : i])][s[i]] += 1
+    kept = set()
+
+    def p(ctx, sym):
+        longest = next((ctx[len(ctx) - d :] for d in range(len(ctx), -1, -1) if ctx[len(ctx) - d :] in kept), None)
+        if longest is None:
+            return 1 / 256
+        c = n[len(longest)][longest]
+        size = sum(c.values())
+        rest = p(longest[1:], sym) if longest else 1 / 256
+        return (max(c[sym] - off, 0) + off * len(c) * rest) / size
+
+    for d in range(deep + 1):
+        new = set()
+        for ctx, c in n[d].items():
+            size = sum(c.values())
+            gain = sum(k * math.log(k / size / (p(ctx[1:], x) if d else 1 / 256)) for x, k in c.items())
+            if not d or size >= suffix_lm.MIN_COUNT and gain >= suffix_lm.MIN_GAIN:
+                new.add(ctx)
+        kept |= new
+    assert any(len(x) == deep for x in kept)
+    return [sum(math.log10(p(tuple(s[i - deep : i]), s[i])) for i in range(deep, len(s))) for s in stream]
+
+
+def test_lm_score_is_that_of_the_tree_by_force(spark, docs):
+    rows = [(t[:400], i % 3 > 0) for i, t in enumerate(docs.text[:60])] + [(t, i % 2 == 0) for i, (_, t, *_) in enumerate(ODD[:6])] + [("naïve \x00 ZEBRA\x1c x", False), ("w " * 300, True)]
+    table = spark.createDataFrame([(i, t, x) for i, (t, x) in enumerate(rows)], "doc_id long, text string, learn boolean").repartition(3)
+    got = {r["doc_id"]: r["score"] for r in suffix_lm.score(table, F.col("learn")).collect()}
+    for i, want in enumerate(lm_by_force(rows)):
+        assert got[i] == pytest.approx(want, rel=1e-5, abs=1e-6)
+
+
+def test_lm_pieces_do_not_change_the_score(spark, docs, monkeypatch):
+    """Small segments, several blocks and partial merges give the scores of one block."""
+    import gridsqueeze.llm.suffix_lm as lm
+
+    table = spark.createDataFrame([(i, t) for i, t in enumerate(docs.text[:80])] + [(900, "x" * 5000 + " y"), (None, None)], "doc_id long, text string")
+    one = sorted((r["doc_id"] or -1, r["base_score"], round(r["score"], 3)) for r in lm.score(table.coalesce(1)).collect())
+    for name, value in (("SEGMENT", 256), ("FAN", 2), ("BLOCK_BYTES", 20_000)):
+        monkeypatch.setattr(lm, name, value)
+    b = lm.Block.of(*(lambda x: (len(x), __import__("pyarrow").compress(x.tobytes(), "zstd", asbytes=True)))(lm.normalised(__import__("pyarrow").array(["a bc", None, "x" * 900 + " y", "z"]))))
+    parts = list(b.segments())
+    assert parts[0][0] == 0 and parts[-1][1] == len(b.data) and all(x[1] == y[0] and lm._BREAK[b.data[y[0] - 1]] for x, y in zip(parts, parts[1:]))
+    many = sorted((r["doc_id"] or -1, r["base_score"], round(r["score"], 3)) for r in lm.score(table.repartition(4)).collect())
+    assert [x[0] for x in one] == [x[0] for x in many] and all(a[1] == pytest.approx(b[1]) and a[2] == pytest.approx(b[2], abs=0.01) for a, b in zip(one, many))
+
+
+def test_lm_held_out_texts_score_above_the_base(spark):
+    r = suffix_lm.score(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")).where("held_out").agg(F.sum("score"), F.sum("base_score")).first()
+    assert r[0] > r[1]
+
+
+def test_lm_edges(spark, odd, none):
+    got = suffix_lm.score(odd.selectExpr("*", "1 AS learn", "2 AS block", "3 AS size")).collect()
     assert len(got) == len(ODD) and all(r["score"] < 0 and math.isfinite(r["base_score"]) for r in got)
     assert {r["n_tokens"] for r in got if r["doc_id"] in (1, 2, 3)} == {1}
     assert suffix_lm.score(none).count() == 0
-    z = np.zeros(0, np.int64)
-    assert suffix_lm.Tree.build(z, z, z, z, z, z.astype(bool)).lookup(3, np.array([1]), np.array([5]))[0] == pytest.approx(1 / 257)
-    depth, ctx, sym, n, size = (np.array(x) for x in ([0, 0, 1, 1], [0, 0, 97, 97], [97, 98, 97, 98], [3, 1, 1, 1], [4, 4, 2, 2]))
-    tree = suffix_lm.Tree.build(depth, ctx, sym, n, size, np.array([False, False, True, True]))
-    for c in (97, 120):
-        p = tree.lookup(1, np.full(257, c), np.arange(257))
-        assert p.sum() == pytest.approx(1) and (p > 0).all()
+    unlearnt = suffix_lm.score(odd, F.lit(False)).collect()
+    assert {round(r["score"] / math.log10(1 / 256)) for r in unlearnt if r["doc_id"] == 4} == {5} and all(r["train_tokens"] == 0 for r in unlearnt)
 
 
 def test_lm_score_depends_on_the_order_of_tokens(spark):
@@ -196,13 +251,14 @@ def test_lm_score_depends_on_the_order_of_tokens(spark):
     assert got[1000]["score"] / 60 > math.log10(0.4)
 
 
-def test_lm_tree_keeps_a_divergent_context_at_any_size(spark):
-    """A context seen eight times, which always goes on alike, beside ten million bytes that are something else."""
-    many = 10_000_000
-    a, b, c = 97, 98, 99
-    rows = [(0, 0, a, many), (0, 0, b, 8), (0, 0, c, 8), (1, a, a, many - 8), (1, a, b, 8), (1, b, c, 8), (2, (a << 8) | b, c, 8)]
-    got = suffix_lm.divergent(spark.createDataFrame(rows, "depth int, ctx long, sym int, n long")).collect()
-    assert {(r["depth"], r["ctx"]) for r in got} == {(0, 0), (1, b)}
+def test_lm_tree_keeps_a_divergent_context_at_any_size():
+    """A context seen eight times, which always goes on alike, beside ten million symbols that are something else."""
+    a, b, c, many = 97, 98, 99, 10_000_000
+    rows = {(a, a, a): many, (a, a, b): 8, (a, b, c): 8}  # the symbols before last, last and next
+    keys = np.array(sorted((y << 16) | (x << 8) | z for x, y, z in rows), np.uint64)
+    n = np.array([rows[(int(k) >> 8) & 255, int(k) >> 16, int(k) & 255] for k in keys])
+    tree = suffix_lm.Tree.fit(keys, n, range(3), 2, np.full(len(keys), 1 / 256))
+    assert b in tree.ctx[1].tolist() and (b << 8) | a not in tree.ctx[2].tolist()
 
 
 # ---- 5 ----
