@@ -146,6 +146,48 @@ def test_pages_without_articles_lose_what_their_host_repeats(spark):
     assert html_extract.blocks("<article>x<section class='comments'>c</section>y</article>z") == [(2, "x"), (2, "y"), (1, "z")]
 
 
+@pytest.mark.parametrize(
+    "page, want",
+    [
+        ('<body class="has-sidebar"><article>a b</article></body>', "a b"),
+        ('<div class="content-with-sidebar"><p>a</p><p>b</p></div>', "a b"),
+        ('<div id="search-results-legal"><article>a b</article>x</div>', "a b"),
+        ("<article><header><h1>Title</h1></header><p>a</p><footer>by me</footer></article>", "Title a"),
+        ('<article><p class="ad">buy<p>a<p>b</article>', "a b"),
+        ('<article><p>a <span class="ad">BUY <span>NOW</span></span> b<em>c</em></p></article>', "a bc"),
+        ('<nav><article>teaser</article></nav><main>a<aside>x</aside><form>f</form><section class="comments"><p>c</section> b</main>', "a b"),
+        ('<ul class="menu"><li>m<li>n</ul><p>a</p><div class="cookieNotice">c</div><div hidden>h</div>', "a"),
+        ("<table><tr><td class=ad>x<td>a<tr><td>b</table>", "a b"),
+        ("<p>a&lt;b&nbsp;&#65;<br>c<script>if (a < b) x()</script><style>p{}</style><!-- no -->", "a<b A c"),
+        ("plain", "plain"),
+    ],
+)
+def test_blocks_of_odd_pages(page, want):
+    assert html_extract.join_blocks(html_extract.blocks(page), None) == want
+
+
+def test_runs_cover_what_a_whole_suffix_array_finds(spark):
+    """The words covered by repeated substrings of RUN words or more, from sorted suffixes of all pages of a host."""
+    rng, run = np.random.default_rng(4), html_extract.RUN
+    foot = [f"f{i}" for i in range(20)]
+    texts = [[f"u{rng.integers(9)}" for _ in range(30)] + foot[rng.integers(0, 6) : rng.integers(10, 21)] + [f"v{i}x{j}" for j in range(5)] for i in range(12)]
+    suffixes = sorted((t[k:], i, k) for i, t in enumerate(texts) for k in range(len(t)))
+    cover = [np.zeros(len(t), bool) for t in texts]
+    for x, (a, i, k) in enumerate(suffixes):
+        for step in (-1, 1):  # the longest prefix that a neighbour of another page shares
+            y = x + step
+            while 0 <= y < len(suffixes):
+                b, j, _ = suffixes[y]
+                n = next((m for m, (p, q) in enumerate(zip(a, b)) if p != q), min(len(a), len(b)))
+                if n < run or j != i:
+                    cover[i][k : k + (n if n >= run else 0)] = True
+                    break
+                y += step
+    pages = spark.createDataFrame([(i if i else None, "http://h/", "<div>" + " ".join(t) + "</div>", 1) for i, t in enumerate(texts)], "page_id long, url string, html string, URL_ int")
+    got = {r["page_id"] or 0: r["text"] for r in html_extract.main_text(pages).collect()}
+    assert any(c.any() for c in cover) and got == {i: " ".join(w for w, c in zip(t, cover[i]) if not c) for i, t in enumerate(texts)}
+
+
 # ---- 4 ----
 
 
