@@ -314,7 +314,28 @@ def test_licences(spark, sf_dir, docs, odd, none):
     assert license_rules.scan(odd).count() == len(ODD) and license_rules.scan(none).count() == 0
     mit = 'Permission is hereby granted, free of charge, to any person obtaining a copy of this\nsoftware and associated documentation files (the "Software"), to deal in it.\nThe above copyright notice and this permission notice shall be included in all copies\nor substantial portions of the Software.'
     assert license_rules.match(mit) == (["mit-grant", "mit-include"], ["MIT"])
-    assert license_rules.match("# SPDX-License-Identifier: BSD-3-Clause")[1] == ["bsd 3 clause"] and license_rules.match("no licence here") == ([], [])
+    assert license_rules.match("# SPDX-License-Identifier: BSD-3-Clause")[1] == ["BSD-3-Clause"] and license_rules.match("no licence here") == ([], [])
+
+
+@pytest.mark.parametrize(
+    "text, want",
+    [
+        ("We saw acc by the river. Then acc 0 was free.", []),
+        ("cc by mail please", []),
+        ("x " * 1500 + "all rights reserved", ["All rights reserved"]),
+        ("Text under CC_BY 4.0 here", ["CC-BY"]),
+        ("/* SPDX-License-Identifier: (MIT OR Apache-2.0) */\nint x;", ["MIT", "Apache-2.0"]),
+        ("# spdx-license-identifier: gpl-2.0-only", ["GPL-2.0-only"]),
+        ("// SPDX-License-Identifier: LicenseRef-Own-1", ["LicenseRef-Own-1"]),
+        ("This program is free software: you can redistribute it and/or modify\nit under the terms of the GNU General Public License as published by\nthe Free Software Foundation, either version 3 of the License, or\n(at your option) any later version.\n\nThis program is distributed in the hope that it will be useful,\nbut WITHOUT ANY WARRANTY; without even the implied warranty.", ["GPL-3.0"]),
+        ("Redistribution and use in source and binary forms, with or without\nmodification, are permitted provided that the following conditions are met:\n\n1. Redistributions of source code must retain the above copyright notice, this list.\n\n2. Redistributions in binary form must reproduce the above copyright notice, too.\n\n3. Neither the name of the holder nor\nthe names of\nits\ncontributors\nmay be used to endorse or promote products derived from it.", ["BSD-3-Clause"]),
+        ("Copyright 2020 X\nPermission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the 'Software').", ["MIT"]),
+        ("released under the MIT Licence\nand more prose", ["MIT"]),
+        ("", []),
+    ],
+)
+def test_licence_notices(text, want):
+    assert license_rules.match(text)[1] == want
 
 
 @pytest.mark.parametrize("n", [1, 100, 900, 40_000])
