@@ -17,35 +17,41 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from gridsqueeze.llm.common import BROADCAST_ROWS, WORD, written
+from gridsqueeze.llm.common import WORD, shelved, small, written
 
 WEIGHTS = (5.0, 2.0, 1.0)
-#: Sources that a mix may name: the table of sources, and only that, comes to the driver.
-MAX_SOURCES = 100_000
-#: Widest remainder that the knapsack works on; wider ones are first filled greedily.
+#: Widest remainder that the knapsack works on; wider ones are first filled with the longest documents.
 DP_WIDTH = 1 << 16
 
 
-def water_fill(sizes: Sequence[int], weights: Sequence[float], total: float, cap: float = 2.0) -> list[float]:
-    """Shares of total by weight, none above cap times its size; the excess goes to the others by weight.
+def source_targets(sizes: DataFrame, weights: Sequence[float], share: float, cap: float) -> DataFrame:
+    """Rows (source, source_size, target) of sizes (source, words): shares of `share` of all words by weight.
 
-    Ends when no target is above its cap. If every source is at its cap the rest of
-    total is not given out.
+    Weights repeat over the sources in code-point order, null last. No target is above cap times its
+    size; the excess goes to the others by weight until none is above. If every source is at its
+    cap the rest isn't given out. The driver holds a few sums, never the sources.
     """
-    target = [0.0] * len(sizes)
-    free, left = list(range(len(sizes))), float(total)
-    while free:
-        per = left / sum(weights[i] for i in free)
-        over = [i for i in free if per * weights[i] > cap * sizes[i]]
-        if not over:
-            for i in free:
-                target[i] = per * weights[i]
+    # the place of a source: its place in its partition of the order, and how many there are in those before
+    ordered = written(sizes.orderBy(F.col("source").asc_nulls_last()).withColumn("at", F.monotonically_increasing_id()), "mix-sources")
+    part = F.shiftright("at", 33)
+    counts = {r["p"]: r["n"] for r in ordered.groupBy(part.alias("p")).agg(F.count(F.lit(1)).alias("n")).collect()}
+    before = {p: sum(n for q, n in counts.items() if q < p) for p in counts}
+    place = F.col("at").bitwiseAND(F.lit((1 << 33) - 1))
+    if before:
+        place = place + F.element_at(F.map_from_arrays(F.lit(list(before)).cast("array<long>"), F.lit(list(before.values())).cast("array<long>")), part)
+    weight = F.element_at(F.lit([float(w) for w in weights]), (F.pmod(place, F.lit(len(weights))) + 1).cast("int"))
+    rows = ordered.select("source", F.col("words").alias("source_size"), weight.alias("weight"))
+    most = F.col("source_size") * F.lit(float(cap))
+    total = float(share) * float(rows.agg(F.coalesce(F.sum("source_size"), F.lit(0))).first()[0])
+    per = 0.0
+    while True:  # the share of a weight grows until no further source reaches its cap
+        full = F.lit(per) * F.col("weight") > most
+        r = rows.agg(F.sum(F.when(~full, F.col("weight"))).alias("free"), F.coalesce(F.sum(F.when(full, most)), F.lit(0.0)).alias("given")).first()
+        new = (total - r["given"]) / r["free"] if r["free"] else per
+        if new <= per:
             break
-        for i in over:
-            target[i] = cap * sizes[i]
-            left -= target[i]
-        free = [i for i in free if i not in set(over)]
-    return target
+        per = new
+    return rows.select("source", "source_size", F.least(most, F.lit(per) * F.col("weight")).alias("target"))
 
 
 def fit_lengths(length: np.ndarray, count: np.ndarray, budget: float, width: int = DP_WIDTH) -> np.ndarray:
@@ -63,23 +69,32 @@ def fit_lengths(length: np.ndarray, count: np.ndarray, budget: float, width: int
     elif budget <= 0:
         take = np.zeros_like(have)
     else:
-        # an even share of every length, a little short so that the knapsack has room below
-        # (a small source leaves everything to the knapsack: an even share would take most of its choice away)
-        take = np.floor(have * (budget / total)).astype(np.int64) if total > width else np.zeros_like(have)
-        left = budget - int((take * size).sum())
-        for i in range(len(size)):  # longest first, while more is left than the knapsack spans
-            if left <= width // 2:
-                break
-            more = min(int(have[i] - take[i]), (left - width // 4) // int(size[i]))
-            if more > 0:
-                take[i] += more
-                left -= more * int(size[i])
-        take += _knapsack(size, have - take, left, width)
+        even = np.floor(have * (budget / total)).astype(np.int64)
+        take = _fill(size, have, even, budget, width)
+        if int((take * size).sum()) != budget:
+            # more choice: the knapsack may also leave out a document of each length that the even share took
+            other = _fill(size, have, np.maximum(even - 1, 0), budget, width)
+            if abs(int((other * size).sum()) - budget) < abs(int((take * size).sum()) - budget):
+                take = other
     out = np.empty_like(take)
     out[order] = take
     return out
 
 
+def _fill(size: np.ndarray, have: np.ndarray, take: np.ndarray, budget: int, width: int) -> np.ndarray:
+    """take and what the knapsack adds to it to come near budget."""
+    take = take.copy()
+    left = budget - int((take * size).sum())
+    for i in range(len(size)):  # longest first, while more is left than the knapsack spans
+        if left <= width // 2:
+            break
+        more = min(int(have[i] - take[i]), (left - width // 4) // int(size[i]))
+        if more > 0:
+            take[i] += more
+            left -= more * int(size[i])
+    return take + _knapsack(size, have - take, left, width)
+
+
 def _knapsack(size: np.ndarray, have: np.ndarray, budget: int, width: int) -> np.ndarray:
     """Counts (at most have) whose sum of sizes is nearest to budget; sums up to budget + the largest size count."""
     take = np.zeros_like(have)
@@ -115,7 +130,7 @@ def _knapsack(size: np.ndarray, have: np.ndarray, budget: int, width: int) -> np
 def mix(docs: DataFrame, weights: Sequence[float] = WEIGHTS, share: float = 1.5, cap: float = 2.0, seed: int = 42, carry: bool = False) -> DataFrame:
     """Rows (doc_id, source, size, source_size, target, taken): the words that the mix takes of each document.
 
-    With carry, a column gsq_row holds the whole row of docs as a struct.
+    With carry, a column gsq_row holds the whole row of docs as a struct of c0, c1, ...
 
     docs needs doc_id, source and text; other columns are ignored. weights repeat over the
     sources in code-point order, null last. A null text has size 0 and takes 0; a null
@@ -123,42 +138,36 @@ def mix(docs: DataFrame, weights: Sequence[float] = WEIGHTS, share: float = 1.5,
     apart at random but counted right; an empty table gives no rows. The same rows give
     the same mix again.
     """
-    spark = docs.sparkSession
+    inner, _ = shelved(docs, "doc_id", "source", "text")
+    own = [c for c in inner.columns if c not in ("doc_id", "source", "text")]
     sized = written(
-        docs.select(
+        inner.select(
             F.col("doc_id"),
             F.col("source").cast("string").alias("source"),
             F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size"),
-            *([F.struct(*[F.col(c) for c in docs.columns]).alias("gsq_row")] if carry else []),
+            *([F.struct(*own).alias("gsq_row")] if carry else []),
         ).withColumn("pick", F.xxhash64(F.lit(seed), "doc_id", "source")),
         "mix-sizes",
     )
     hist = written(sized.groupBy("source", "size").agg(F.count(F.lit(1)).alias("n")), "mix-lengths")
-    per_source = hist.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).alias("words")).limit(MAX_SOURCES + 1).collect()
-    if len(per_source) > MAX_SOURCES:
-        raise ValueError(f"more than {MAX_SOURCES} sources: a mix names each of its sources")
-    rows = sorted(per_source, key=lambda r: (r["source"] is None, r["source"] or ""))
-    sizes = [int(r["words"]) for r in rows]
-    goals = water_fill(sizes, [float(weights[i % len(weights)]) for i in range(len(rows))], share * sum(sizes), cap)
-    goal = {r["source"]: (s, t) for r, s, t in zip(rows, sizes, goals, strict=True)}
+    goals = written(source_targets(hist.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).alias("words")), weights, share, cap), "mix-targets")
+    goals = small(goals).withColumnsRenamed({"source": "g_source"})
+    hist = hist.join(goals, F.col("source").eqNullSafe(F.col("g_source"))).drop("g_source")
 
     def plan(pdf: pd.DataFrame) -> pd.DataFrame:
-        source = pdf["source"].iloc[0]
-        total, target = goal[None if pd.isna(source) else source]
+        total, target = int(pdf["source_size"].iloc[0]), float(pdf["target"].iloc[0])
         whole = int(target // total) if total else 0
         size, n = pdf["size"].to_numpy(), pdf["n"].to_numpy()
         use = size > 0
         more = np.zeros(len(size), np.int64)
         if total and whole * total < target:
             more[use] = fit_lengths(size[use], n[use], target - whole * total)
-        return pd.DataFrame({"source": pdf["source"], "size": size, "n": n, "more": more, "whole": whole, "source_size": total, "target": float(target)})
+        return pd.DataFrame({"source": pdf["source"], "size": size, "n": n, "more": more, "whole": whole, "source_size": total, "target": target})
 
     # one group per source: its distinct lengths, at most the square root of twice its words
     schema = "source string, size long, n long, more long, whole long, source_size long, target double"
     plans = written(hist.groupBy("source").applyInPandas(plan, schema), "mix-plan")
-    plans = plans.withColumnsRenamed({"source": "p_source", "size": "p_size"})
-    if plans.count() <= BROADCAST_ROWS:
-        plans = F.broadcast(plans)
+    plans = small(plans).withColumnsRenamed({"source": "p_source", "size": "p_size"})
     same = F.col("source").eqNullSafe(F.col("p_source")) & (F.col("size") == F.col("p_size"))
     # which of a length's documents: by hash order, found in sqrt(n) buckets of sqrt(n) so that no group is ranked whole
     bucket = F.floor((F.shiftrightunsigned("pick", 33) / F.lit(float(1 << 31))) * F.ceil(F.sqrt("n"))).cast("long")
@@ -172,9 +181,7 @@ def mix(docs: DataFrame, weights: Sequence[float] = WEIGHTS, share: float = 1.5,
         .where((F.col("before") < F.col("more")) & (F.col("before") + F.col("in_bucket") >= F.col("more")))
         .select(F.col("source").alias("e_source"), F.col("size").alias("e_size"), F.col("bucket").alias("edge"), (F.col("more") - F.col("before")).alias("of_edge"))
     )
-    edge = written(edge, "mix-edges")
-    if edge.count() <= BROADCAST_ROWS:
-        edge = F.broadcast(edge)
+    edge = small(written(edge, "mix-edges"))
     joined = planned.join(edge, F.col("source").eqNullSafe(F.col("e_source")) & (F.col("size") == F.col("e_size")), "left")
     on_edge = F.coalesce(F.col("bucket") == F.col("edge"), F.lit(False))
     rank = F.row_number().over(Window.partitionBy(*key, "bucket").orderBy("pick", F.col("doc_id").asc_nulls_last()))
@@ -190,5 +197,5 @@ def mixed(docs: DataFrame, **how) -> DataFrame:
     already have one of the two names are replaced.
     """
     out = mix(docs, carry=True, **how).where("taken > 0")
-    own = [c for c in docs.columns if c.lower() not in ("mix_copies", "mix_taken")]
-    return out.select(*[F.col("gsq_row")[c].alias(c) for c in own], (F.col("taken") / F.col("size")).cast("int").alias("mix_copies"), F.col("taken").alias("mix_taken"))
+    own = [(i, c) for i, c in enumerate(docs.columns) if c.lower() not in ("mix_copies", "mix_taken")]
+    return out.select(*[F.col("gsq_row")[f"c{i}"].alias(c) for i, c in own], (F.col("taken") / F.col("size")).cast("int").alias("mix_copies"), F.col("taken").alias("mix_taken"))
