@@ -19,20 +19,21 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from gridsqueeze.llm.common import tidy, words_of
+from gridsqueeze.llm.common import clear_names, shelved, slices, text_udf, tidy, words_of
 
 PASSAGE, PASSAGE_STEP = 24, 12
 WINDOW_STEP = 8
 RANK, EXTRA, POWER = 96, 16, 2
+#: Bytes of text that are searched at once.
+WORK_BYTES = 8 << 20
 #: Cosine with a passage that makes a window a candidate.
 NEAR = 0.4
 #: Share of an item's words that must be common in order; alone, or together with the answer.
 LCS_ALONE, LCS_WITH_ANSWER = 0.75, 0.55
 ANSWER_WORDS = 5
-#: Items that are indexed at once; a larger benchmark is searched in blocks.
-ITEMS_PER_BLOCK = 1_000
+#: Items that one scan of the documents looks for. All items share one index, so the scans together find what one would.
+ITEMS_PER_SCAN = 1_000
 _PUNCT = "".join(map(chr, [*range(33, 48), *range(58, 65), *range(91, 97), *range(123, 127)])) + "«»“”„‘’…–—¿¡"
 
 
@@ -73,17 +74,27 @@ class Index:
     items: list[np.ndarray]  # word ids
     item_id: np.ndarray
 
-    def counts(self) -> np.ndarray:
-        """(words + 1) x items: how often an item has a word; the last row is for words outside the index. Kept once built."""
+    def counts(self) -> tuple[np.ndarray, np.ndarray]:
+        """(row of each word, -1 if no item has it; (rows + 1) x items: how often an item has a word, the last row for all other words)."""
         got = self.__dict__.get("_counts")
         if got is None:
+            own = np.unique(np.concatenate([np.zeros(0, np.int64), *self.items]))
+            row = np.full(len(self.words) + 1, -1, np.int64)
+            row[own] = np.arange(len(own))
             longest = max(len(x) for x in self.items)
-            got = np.zeros((len(self.words) + 1, len(self.items)), np.int16 if longest < 1 << 15 else np.int32)
+            many = np.zeros((len(own) + 1, len(self.items)), np.int16 if longest < 1 << 15 else np.int32)
             for i, x in enumerate(self.items):
-                np.add.at(got[:, i], x, 1)
-            self.__dict__["_counts"] = got
+                np.add.at(many[:, i], row[x], 1)
+            got = self.__dict__["_counts"] = (row, many)
         return got
 
+    def scans(self, most: int = ITEMS_PER_SCAN) -> Iterator[Index]:
+        """The index with at most so many of its items at a time."""
+        for i in range(0, len(self.items), most):
+            at = np.flatnonzero((self.owner >= i) & (self.owner < i + most))
+            if len(at):
+                yield Index(self.words, self.weight, self.other, self.basis, self.latent[at], self.owner[at] - i, self.items[i : i + most], self.item_id[i : i + most])
+
 
 def document_frequency(docs: DataFrame, words: pa.Array) -> tuple[np.ndarray, int]:
     """How many documents hold each of the benchmark's words, and how many there are: over all documents."""
@@ -92,9 +103,8 @@ def document_frequency(docs: DataFrame, words: pa.Array) -> tuple[np.ndarray, in
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         df, n = np.zeros(len(shared.value), np.int64), 0
         for b in batches:
-            step = max(1, int(len(b) * (16 << 20) // max(1, b.nbytes)))
-            for i in range(0, len(b), step):
-                offsets, ids, vocab = plain_words(b.column("text").slice(i, step))
+            for part in slices(b, WORK_BYTES):
+                offsets, ids, vocab = plain_words(part.column("text"))
                 n += len(offsets) - 1
                 if not len(ids):
                     continue
@@ -149,7 +159,7 @@ def randomised_basis(rows: DataFrame, size: int, rank: int, seed: int = 42) -> n
 
 
 def build_index(docs: DataFrame, benchmark: DataFrame, rank: int = RANK) -> Index | None:
-    """The index of (item_id, text) rows, at most ITEMS_PER_BLOCK of them; None if no item has a word."""
+    """The index of all (item_id, text) rows; None if no item has a word."""
     table = benchmark.select("item_id", "text").where(F.col("text").isNotNull()).orderBy("item_id", "text").toArrow()
     if not table.num_rows:
         return None
@@ -171,7 +181,7 @@ def build_index(docs: DataFrame, benchmark: DataFrame, rank: int = RANK) -> Inde
     basis = randomised_basis(matrix, len(vocab), min(rank, len(rows)))
     latent = np.array([np.asarray(v, np.float32) @ basis[i] for i, v in rows])
     latent /= np.linalg.norm(latent, axis=1, keepdims=True).clip(1e-9)
-    return Index(vocab, weight, float(np.median(weight)), basis, latent.astype(np.float32), np.array([i for i, _ in cut]), items, np.array(table.column("item_id").to_pylist()))
+    return Index(vocab, weight, float(np.median(weight)), basis, latent.astype(np.float32), np.array([i for i, _ in cut]), items, np.array(table.column("item_id").to_pylist(), object))
 
 
 def window_of(n: int) -> tuple[int, int]:
@@ -186,9 +196,10 @@ def plausible(index: Index, offsets: np.ndarray, known: np.ndarray) -> Iterator[
     A region is a window and an item's length to both sides. Chunks of twice the longest region, one
     starting at every such length, hold every region whole; what a chunk lacks no region in it has.
     """
-    counts, n = index.counts(), np.array([len(x) for x in index.items])
+    (row, counts), n = index.counts(), np.array([len(x) for x in index.items])
+    known = row[known]
     need = np.where(n > 0, np.ceil(LCS_WITH_ANSWER * n - 1e-9), np.inf)
-    reach, size = 2 * int(n.max()) + PASSAGE, len(index.words)
+    reach, size = 2 * int(n.max()) + PASSAGE, len(counts)
     n_words = np.diff(offsets)
     text = np.repeat(np.arange(len(n_words)), n_words)
     pos = np.arange(len(known)) - offsets[text]
@@ -279,33 +290,26 @@ def matches(index: Index, text: pa.Array) -> list[dict[int, tuple[float, float,
     return found
 
 
-def _blocks(benchmark: DataFrame, size: int) -> list[DataFrame]:
-    n = benchmark.count()
-    k = -(-n // size)
-    return [benchmark.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(k)) == i) for i in range(k)] if k > 1 else [benchmark]
+def _items(benchmark: DataFrame) -> DataFrame:
+    return clear_names(benchmark, "item_id", "text").select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text"))
 
 
 def find_leaks(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """Rows (doc_id, item_id, lcs_share, cosine, answer): the items that each contaminated document holds.
 
-    docs needs doc_id and text, benchmark item_id and text. Documents with null or empty texts and
-    items without words match nothing; a document that repeats an item is one row for it; repeated
-    rows of documents are each reported. Clean documents have no row.
+    docs needs doc_id and text, benchmark item_id and text; extra columns are ignored. Documents with
+    null or empty texts and items without words match nothing; a document that repeats an item is one
+    row for it; repeated rows of documents or items are each reported, null ids as well. Clean documents have no row.
     """
-    parts = []
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    docs = clear_names(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     schema = "doc_id long, item_id long, lcs_share double, cosine double, answer boolean"
-    for block in _blocks(benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")), ITEMS_PER_BLOCK):
-        index = build_index(docs, block)
-        if index is None:
-            continue
-        shared = docs.sparkSession.sparkContext.broadcast(index)
+    index, parts = build_index(docs, _items(benchmark)), []
+    for part in index.scans() if index else ():
+        shared = docs.sparkSession.sparkContext.broadcast(part)
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
             for b in batches:
-                step = max(1, int(len(b) * (8 << 20) // max(1, b.nbytes)))
-                for i in range(0, len(b), step):
-                    part = b.slice(i, step)
+                for part in slices(b, WORK_BYTES):
                     own = part.column("doc_id").to_pylist()
                     rows = [(own[t], shared.value.item_id[k], *v) for t, m in enumerate(matches(shared.value, part.column("text"))) for k, v in m.items()]
                     tidy()
@@ -322,21 +326,17 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 
 
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """docs without the rows whose text holds a benchmark item; its columns, whatever they are, stay."""
-    at = docs.columns.index("text")
-    for block in _blocks(benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")), ITEMS_PER_BLOCK):
-        index = build_index(docs, block)
-        if index is None:
-            continue
-        shared = docs.sparkSession.sparkContext.broadcast(index)
+    """docs without the rows whose text holds a benchmark item; its columns, whatever they are, stay.
 
-        def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            for b in batches:
-                step = max(1, int(len(b) * (8 << 20) // max(1, b.nbytes)))
-                for i in range(0, len(b), step):
-                    part = b.slice(i, step)
-                    tidy()
-                    yield part.filter(pa.array([not m for m in matches(shared.value, part.column(at))], pa.bool_()))
+    Rows with null or empty texts stay, repeated rows stay or go alike; an empty table or benchmark changes nothing.
+    """
+    inner, back = shelved(docs, "text")
+    index = build_index(inner.select(F.col("text").cast("string").alias("text")), _items(benchmark))
+    for part in index.scans() if index else ():
+        shared = docs.sparkSession.sparkContext.broadcast(part)
+
+        def make(shared=shared):
+            return lambda text: pa.array([not m for m in matches(shared.value, text)], pa.bool_())
 
-        docs = docs.mapInArrow(run, T.StructType(list(docs.schema.fields)))
-    return docs
+        inner = inner.where(text_udf(make, "boolean")(F.col("text").cast("string")))
+    return back(inner)
