@@ -19,14 +19,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceArrowWriter, DataSourceReader, EqualTo, In, InputPartition, WriterCommitMessage
 
-from gridsqueeze.llm.common import scratch, small, written
+from gridsqueeze.llm.common import clear_names, scratch, small, written
 
 FORMAT = "warc_archive"
 SCHEMA = "record_type string, page_id long, url string, payload_digest string, payload_bytes long, refers_to long, payload binary"
 #: Payloads shorter than this are never replaced by a revisit.
 MIN_REVISIT = 100
 _PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
-_ID = "urn:page:"
 _HTTP = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\n\r\n"
 _BATCH = 4 << 20
 
@@ -43,17 +42,22 @@ def clean_header(value: str) -> str:
     return value.replace("\r", "%0D").replace("\n", "%0A")
 
 
+def record_id(page_id: int | None, digest: str) -> str:
+    """The name of a page's record. A revisit has the digest of what it refers to, so it can name that record."""
+    return f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, f'{page_id}|{digest}')}>"
+
+
 def encode_record(kind: str, page_id: int | None, url: str | None, digest: str, length: int, refers_to: int | None, payload: bytes) -> bytes:
     """One WARC/1.1 record. A revisit has the HTTP head but no payload."""
     block = _HTTP + (b"" if kind == "revisit" else payload)
-    head = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: <urn:uuid:{uuid.uuid5(uuid.NAMESPACE_URL, f'{page_id}|{url}|{digest}')}>", "WARC-Date: 1970-01-01T00:00:00Z"]
+    head = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: {record_id(page_id, digest)}", "WARC-Date: 1970-01-01T00:00:00Z"]
     if url is not None:
         head.append(f"WARC-Target-URI: {clean_header(url)}")
     if page_id is not None:
         head.append(f"X-Page-ID: {page_id}")
     head += [f"WARC-Payload-Digest: sha256:{digest}", f"X-Payload-Length: {length}"]
     if kind == "revisit":
-        head += [f"WARC-Profile: {_PROFILE}", f"WARC-Refers-To: <{_ID}{refers_to}>"]
+        head += [f"WARC-Profile: {_PROFILE}", f"WARC-Refers-To: {record_id(refers_to, digest)}", f"X-Refers-To-Page: {refers_to}"]
     head += ["Content-Type: application/http; msgtype=response", f"Content-Length: {len(block)}"]
     return "\r\n".join(head).encode() + b"\r\n\r\n" + block + b"\r\n\r\n"
 
@@ -195,9 +199,8 @@ class WarcReader(DataSourceReader):
         with system.open_input_file(path) as f:
             for head, block in _records(f, part.packed, self.want):
                 number = lambda k, h=head: int(h[k]) if h.get(k) else None
-                refers = head.get("warc-refers-to", "")
                 payload = None if block is None else block.partition(b"\r\n\r\n")[2]
-                rows.append((head.get("warc-type"), number("x-page-id"), head.get("warc-target-uri"), head.get("warc-payload-digest", "").partition(":")[2] or None, number("x-payload-length"), int(refers[len(_ID) + 1 : -1]) if refers.startswith(f"<{_ID}") else None, payload))
+                rows.append((head.get("warc-type"), number("x-page-id"), head.get("warc-target-uri"), head.get("warc-payload-digest", "").partition(":")[2] or None, number("x-payload-length"), number("x-refers-to-page"), payload))
                 held += len(payload or b"") + 200
                 if held > _BATCH:
                     yield pack()
@@ -276,8 +279,10 @@ def to_records(pages: DataFrame, min_revisit: int = MIN_REVISIT) -> DataFrame:
     The row with the smallest page_id is the response and the others revisit it. A null
     html is an empty payload; a null page_id never is the smallest, and if a payload has no
     other all its rows are responses; rows that repeat the smallest page_id are responses
-    too. An empty table gives no records.
+    too, and have the same record id if they repeat its payload. An empty table gives no records;
+    extra columns are ignored.
     """
+    pages = clear_names(pages, "page_id", "url", "html")
     payload = F.coalesce(F.col("html").cast("string"), F.lit("")).cast("binary")
     rows = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), payload.alias("payload"))
     rows = rows.withColumns({"payload_bytes": F.octet_length("payload").cast("long"), "payload_digest": F.sha2("payload", 256)})
