@@ -13,10 +13,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Observation
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridsqueeze.llm.common import BROADCAST_ROWS, hash_strings, lower_ascii, mix64, tidy, words_of, written
+from gridsqueeze.llm.common import BROADCAST_ROWS, clear_names, discard, hash_strings, lower_ascii, mix64, shelved, tidy, words_of, written
 
 #: 14 collections of 2 minhashes: a pair of similarity 0.8 shares two collections but for 2 in 100,000 cases.
 COLLECTIONS, PER_COLLECTION = 14, 2
@@ -109,27 +109,29 @@ def confirmed(pairs: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").where(100 * both >= threshold * (F.size("sa") + F.size("sb") - both)).select("a", "b")
 
 
-def components(edges: DataFrame, name: str = "components", rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, name: str = "components") -> DataFrame:
     """Rows (node, comp): the smallest node reachable over the edges (a, b), for every node of an edge.
 
-    Labels spread over edges and jump to their own label's label, so that long chains
-    take a logarithmic number of rounds. Every round is a table in the shared folder.
+    Labels spread over edges and jump to their own label's label, so that long chains take a
+    logarithmic number of rounds; they only ever get smaller, so the rounds end. Every round is
+    a table in the shared folder, deleted once the next one is there.
     """
     both = written(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).where("a <> b").distinct(), f"{name}-edges")
-    labels = written(both.groupBy(F.col("a").alias("node")).agg(F.least(F.col("node"), F.min("b")).alias("comp")), f"{name}-0")
-    few = labels.count() <= BROADCAST_ROWS
-    for i in range(1, rounds + 1):
+    table = written(both.groupBy(F.col("a").alias("node")).agg(F.least(F.col("node"), F.min("b")).alias("comp"), F.lit(True).alias("moved")), f"{name}-labels")
+    few = table.count() <= BROADCAST_ROWS
+    while True:
+        labels = table.select("node", "comp")
         side = F.broadcast(labels) if few else labels
         told = both.join(side.withColumnRenamed("node", "b"), "b").select(F.col("a").alias("node"), "comp", F.lit(None).cast("long").alias("own"))
         heard = labels.select("node", "comp", F.col("comp").alias("own")).unionByName(told).groupBy("node").agg(F.min("comp").alias("to"), F.max("own").alias("old"))
         jump = heard.alias("h").join(side.alias("l"), F.col("h.to") == F.col("l.node"), "left")
-        step = jump.select(F.col("h.node").alias("node"), F.least(F.col("h.to"), F.coalesce(F.col("l.comp"), F.col("h.to"))).alias("comp"), F.col("h.old").alias("old"))
-        seen = Observation()
-        new = written(step.observe(seen, F.count_if(F.col("comp") != F.col("old")).alias("moved")), f"{name}-{i}")
-        labels = new.select("node", "comp")
-        if not seen.get["moved"]:
-            return labels
-    raise RuntimeError(f"components did not settle in {rounds} rounds")
+        to = F.least(F.col("h.to"), F.coalesce(F.col("l.comp"), F.col("h.to")))
+        new = written(jump.select(F.col("h.node").alias("node"), to.alias("comp"), (to != F.col("h.old")).alias("moved")), f"{name}-labels")
+        discard(table)
+        table = new
+        if table.where("moved").isEmpty():
+            discard(both)
+            return table.select("node", "comp")
 
 
 def across(placed: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
@@ -161,9 +163,10 @@ def near_duplicates(docs: DataFrame, width: int = 4, threshold: int = 80) -> Dat
 
     docs needs doc_id and text. A null or empty text has no shingles and is a component of
     its own; equal texts are linked; of rows that repeat a doc_id each is reported, with the
-    same component. A null doc_id keeps a null component_id, is kept, and links nothing.
+    same component. A null doc_id keeps a null component_id, is kept, and links nothing. An empty
+    table gives no rows; extra columns are ignored.
     """
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    docs = clear_names(docs, "doc_id", "text").select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     sigs = written(signatures(docs, width), "dup-signatures")
     some = sigs.where((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull())
     # equal sets are one class; only its smallest document goes on
@@ -204,5 +207,6 @@ def deduplicated(docs: DataFrame, width: int = 5, threshold: int = 80) -> DataFr
     """docs with one document of each group: the one with the smallest doc_id (a repeated row stays once per repetition)."""
     gone = near_duplicates(docs, width, threshold).where(~F.col("kept")).select(F.col("doc_id").alias("gsq_gone")).distinct()
     gone = written(gone, "dup-gone")
+    inner, back = shelved(docs, "doc_id")
     n = gone.count()
-    return docs.join(F.broadcast(gone) if n <= BROADCAST_ROWS * 5 else gone, F.col("doc_id") == F.col("gsq_gone"), "left_anti")
+    return back(inner.join(F.broadcast(gone) if n <= BROADCAST_ROWS * 5 else gone, F.col("doc_id").cast("long") == F.col("gsq_gone"), "left_anti"))
