@@ -66,10 +66,34 @@ def test_mix_edges(odd, none):
     assert mixing.mixed(clash).columns == ["doc_id", "text", "lang", "source", "n_chars", "size", "target", "taken", "mix_copies", "mix_taken"]
 
 
-def test_water_fill_and_knapsack():
-    assert mixing.water_fill([10, 10, 100], [5, 2, 1], 180) == [20, 20, 140]
-    t = mixing.water_fill([100, 100, 100], [5, 2, 1], 240)
-    assert t[0] == 150 and sum(t) == pytest.approx(240)
+def test_targets_are_those_of_water_filling(spark):
+    def force(sizes, weights, total, cap=2.0):
+        target, free, left = [0.0] * len(sizes), list(range(len(sizes))), float(total)
+        while free:
+            per = left / sum(weights[i] for i in free)
+            over = [i for i in free if per * weights[i] > cap * sizes[i]]
+            if not over:
+                for i in free:
+                    target[i] = per * weights[i]
+                break
+            for i in over:
+                target[i] = cap * sizes[i]
+                left -= target[i]
+            free = [i for i in free if i not in over]
+        return target
+
+    assert force([10, 10, 100], [5, 2, 1], 180) == [20, 20, 140]
+    rng = np.random.default_rng(5)
+    for names, n in ((["b", "a", None], 3), ([f"s{i}" for i in range(60)], 60), (["only"], 1)):
+        words = [int(x) for x in rng.integers(0, 1000, n) ** 2]
+        got = {r["source"]: r for r in mixing.source_targets(spark.createDataFrame(list(zip(names, words)), "source string, words long").repartition(3), (5, 2, 1), 1.5, 2.0).collect()}
+        order = sorted(range(n), key=lambda i: (names[i] is None, names[i] or ""))
+        want = force([words[i] for i in order], [(5, 2, 1)[k % 3] for k in range(n)], 1.5 * sum(words))
+        assert [got[names[i]]["target"] for i in order] == pytest.approx(want) and [got[names[i]]["source_size"] for i in order] == [words[i] for i in order]
+    assert mixing.source_targets(spark.createDataFrame([], "source string, words long"), (5, 2, 1), 1.5, 2.0).count() == 0
+
+
+def test_knapsack():
     rng = np.random.default_rng(2)
     for _ in range(40):
         length = np.unique(rng.integers(1, 60, 5))
@@ -124,6 +148,24 @@ def test_no_gate_hides_what_the_rule_accepts(spark, n):
     assert {i for i, _ in rows} <= {r["doc_id"] for r in got.collect() if r["doc_id"] == r["item_id"]}
 
 
+def test_scans_together_find_what_one_finds(spark, docs, duck, monkeypatch):
+    items = spark.createDataFrame(duck.execute("SELECT item_id, text FROM benchmark").df())
+    table = spark.createDataFrame([(i, t) for i, t in zip(docs.doc_id, docs.text)], "doc_id long, text string")
+    rows = lambda: sorted((r["doc_id"], r["item_id"], r["lcs_share"], round(r["cosine"], 4)) for r in latent_decontam.find_leaks(table, items).collect())
+    one = rows()
+    plain = latent_decontam.Index.scans
+    monkeypatch.setattr(latent_decontam.Index, "scans", lambda self: plain(self, 7))
+    assert one and rows() == one
+
+
+def test_short_items_inside_text_are_found(spark):
+    filler = "plain talk about gardens and weather that nobody would ever test " * 30
+    items = ["blue heron morning", "seven amber foxes crossed old bridges quietly", "which copper lantern hung beside the northern gate"]
+    rows = [(i, filler + x + " " + filler) for i, x in enumerate(items)] + [(9, filler)]
+    got = latent_decontam.find_leaks(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(list(enumerate(items)), "item_id long, text string")).collect()
+    assert {(r["doc_id"], r["item_id"]) for r in got} == {(0, 0), (1, 1), (2, 2)}
+
+
 # ---- 3 ----
 
 
@@ -427,6 +469,31 @@ def test_archive_edges_and_pushdown(spark, tmp_path, compression):
     assert warc.round_trip(pages.limit(0)).count() == 0
 
 
+def test_revisits_name_the_record_that_they_refer_to(spark, tmp_path):
+    page = "p" * 200
+    warc.write_archive(warc.to_records(spark.createDataFrame([(4, "a", page), (2, "b", page)], "page_id long, url string, html string").coalesce(1)), f"file://{tmp_path}/r", "none")
+    heads = [warc.parse_headers(x.split(b"\r\n\r\n")[0]) for f in tmp_path.glob("r/*.warc") for x in f.read_bytes().split(b"WARC/1.1")[1:]]
+    ids = {h["x-page-id"]: h["warc-record-id"] for h in heads}
+    assert len(set(ids.values())) == 2 and [h["warc-refers-to"] for h in heads if h["warc-type"] == "revisit"] == [ids["2"]]
+
+
+def test_columns_that_clash_do_no_harm(spark, odd):
+    """Every operator takes the columns of exactly its names, whatever else is there."""
+    more = odd.selectExpr("*", "'x' AS TEXT", "7 AS DOC_ID", "'q' AS Source", "1 AS score", "2 AS size", "true AS kept", "3 AS comp", "4 AS label", "5 AS c0", "6 AS gsq_struct", "8 AS found")
+    n = len(ODD)
+    labels = spark.createDataFrame([(4, 1, 9), (8, 0, 9)], "doc_id long, quality int, DOC_ID int")
+    bench = spark.createDataFrame([(1, "the dog ran off with it", "z")], "item_id long, text string, Text string")
+    ids = sorted(str(r[0]) for r in ODD)
+    same = lambda df: sorted(str(r["doc_id"]) for r in df.select("doc_id").collect()) == ids
+    assert same(mixing.mix(more).select("doc_id")) and same(suffix_lm.score(more)) and same(license_rules.scan(more)) and same(nbsvm.classify(more, labels))
+    assert same(ecoc.identify(more)) and same(tensor_minhash.near_duplicates(more)) and same(weak_rules.score_rules(more))
+    assert [r["doc_id"] for r in latent_decontam.find_leaks(more, bench).collect()] == [None]
+    for left in (latent_decontam.clean(more, bench), weak_rules.kept_rows(more), tensor_minhash.deduplicated(more), nbsvm.accepted(more, nbsvm.fit_model([], np.zeros(0, bool)))):
+        assert left.columns == more.columns and left.count() <= n
+    pages = spark.createDataFrame([(1, "u", "<article>a</article>", "y", 2)], "page_id long, url string, html string, HTML string, key int")
+    assert html_extract.main_text(pages).collect()[0]["text"] == "a" and warc.round_trip(pages).collect()[0]["payload_bytes"] == 20
+
+
 def test_foreign_gzip_members_are_read(tmp_path):
     import gzip
 
