@@ -322,8 +322,9 @@ def encode_baseline(name: str, x: np.ndarray, eb: float) -> tuple[bytes, np.ndar
     plan = Plan.natural(n, fitting="cubic")
     step = 2 * eb if eb > 0 else 1.0
     if name == "interp_base":
-        best = min((encode_part(x, None, eb, plan.with_(fitting=f), tuple(range(max(1, n - 1)))) for f in ("linear", "cubic")), key=lambda e: len(e.payload))
-        return best.payload + (b"L" if best.payload == encode_part(x, None, eb, plan.with_(fitting="linear"), tuple(range(max(1, n - 1)))).payload else b"C"), best.recon
+        tries = {f: encode_part(x, None, eb, plan.with_(fitting=f), tuple(range(max(1, n - 1)))) for f in ("linear", "cubic")}
+        best = min(tries, key=lambda f: len(tries[f].payload))
+        return tries[best].payload + best[0].upper().encode(), tries[best].recon
     if name == "interp_tuned":
         tries = [(encode_part(x, None, eb, plan.with_(fitting="dynamic"), (0,), alpha=a, beta=b)) for a, b in ((1.0, 1.0), (1.25, 2.0), (1.5, 3.0), (2.0, 4.0))]
         best = min(tries, key=lambda e: len(e.payload))

@@ -141,6 +141,33 @@ def hour_type(spark: SparkSession, sf_dir: str) -> DataFrame:
     return e.groupBy(F.col("event_type").alias("series"), hour.alias("t")).agg(r6(F.avg("value")).alias("value"))
 
 
+def user_hour(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, GridSpec]:
+    """(cells, spec) of mean event value by user, in order of user_id, and hour since 2024-01-01: about 91 % of the cells are missing."""
+    e = table(spark, sf_dir, "events", "ts", "user_id", "value")
+    hour = F.floor((F.unix_micros(F.col("ts").cast("timestamp")) - 1704067200000000) / 3600000000).cast("int")
+    users = e.select("user_id").distinct()
+    rank = users.withColumn("i0", (F.row_number().over(Window.orderBy("user_id")) - 1).cast("int"))  # a small dimension
+    size = e.agg(F.count_distinct("user_id").alias("u"), F.max(hour).alias("h")).first()
+    spec = GridSpec(("user", "hour"), (int(size["u"] or 1), max(720, int(size["h"] or 0) + 1)), ("lat", "time"))
+    rows = e.groupBy("user_id", hour.alias("i1")).agg(F.avg("value").alias("value")).join(rank, "user_id").select("i0", "i1", "value")
+    df = densify(rows, spec.shape, ["value"])
+    return df.select(F.lit("user_hour").alias("field_id"), *AXES, r6(F.col("value")).alias("value"), F.when(F.col("value").isNull(), 0).otherwise(1).alias("mask")), spec
+
+
+def vec_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Cells (field_id, i0..i3, value, mask): elements of the embeddings by vector and position, incompressible numbers."""
+    e = table(spark, sf_dir, "embeddings", "vec_id", "embedding")
+    flat = e.select(F.col("vec_id").cast("int").alias("i0"), F.posexplode("embedding").alias("i1", "value"))
+    return flat.select(F.lit("vec_grid").alias("field_id"), "i0", "i1", F.lit(0).alias("i2"), F.lit(0).alias("i3"), F.col("value").cast("double").alias("value"), F.lit(1).alias("mask"))
+
+
+def day_nation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sparse cells of order totals (in 1e5) by day since 1995-01-01 and nation of the customer."""
+    o = table(spark, sf_dir, "orders", "o_custkey", "o_totalprice", "o_orderdate").join(table(spark, sf_dir, "customer", "c_custkey", "c_nationkey"), F.col("o_custkey") == F.col("c_custkey"))
+    g = o.groupBy(F.date_diff(F.col("o_orderdate").cast("date"), F.lit("1995-01-01").cast("date")).alias("i0"), F.col("c_nationkey").cast("int").alias("i1")).agg(F.sum(F.round(F.col("o_totalprice") * 100).cast("long")).alias("cents"))
+    return g.select(F.lit("day_nation").alias("field_id"), "i0", "i1", F.lit(0).alias("i2"), F.lit(0).alias("i3"), r6(F.col("cents") / 1e7).alias("value"), F.lit(1).alias("mask"))
+
+
 # ---- masks ----
 
 

@@ -84,6 +84,29 @@ def resolve(mode: str, amount: float, x: np.ndarray, valid: np.ndarray | None) -
     return float(amount * (ok.max() - ok.min())) if ok.size else 0.0
 
 
+def encode_block(row: dict, bound: float, how: Plan | None, name: str, horizontal: tuple[int, ...], time_axis: int | None, size_only: bool = False) -> dict:
+    """The block of one tile (a row of tile_cells as a dict)."""
+    began = time.perf_counter()
+    shape = tuple(row["shape"])
+    x = np.asarray(row["vals"], np.float32).reshape(shape)
+    valid = np.asarray(row["valid"], bool).reshape(shape) & np.isfinite(x)
+    ok = x[valid]
+    mask = b"" if valid.all() else entropy.squeeze(np.packbits(valid.ravel()).tobytes())
+    if name == "gridsqueeze":
+        e = tilecodec.encode_tile(np.where(valid, x, 0), valid, bound, how, horizontal, time_axis, size_only)
+        payload, bits, escapes = e.payload, e.bits, e.n_escape
+    else:
+        base, _, filled = name.partition("+")
+        fill = np.float32(ok.mean() if filled and ok.size else SENTINEL)
+        payload = tilecodec.encode_baseline(base, np.where(valid, x, fill).astype(np.float32), bound)[0]
+        bits, escapes = 8 * len(payload), 0
+    return {
+        "field_id": row["field_id"], "tile": row["tile"], "codec": name, "plan": how.to_json() if how else None, "origin": row["origin"], "shape": list(shape), "eb": bound, "n_cells": x.size,
+        "n_valid": int(valid.sum()), "vmin": float(ok.min()) if ok.size else None, "vmax": float(ok.max()) if ok.size else None, "n_escape": escapes, "bytes_payload": len(payload),
+        "bytes_mask": len(mask), "payload": payload, "mask": mask, "crc": tilecodec.checksum(payload), "secs": time.perf_counter() - began, "bits": bits,
+    }
+
+
 def compress(tiles: DataFrame, spec: GridSpec, plan: Plan | None, eb: float | None = None, codec: str = "gridsqueeze", size_only: bool = False) -> DataFrame:
     """Blocks of tiles. The bound is `eb`, or the tiles' own column eb; the plan is `plan`, or their own column plan (JSON).
 
@@ -95,35 +118,16 @@ def compress(tiles: DataFrame, spec: GridSpec, plan: Plan | None, eb: float | No
     has_eb, has_plan, has_codec = (c in tiles.columns for c in ("eb", "plan", "codec"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = [f.split()[0] for f in BLOCK_SCHEMA.split(", ")]
         for row in _each(batches):
-            began = time.perf_counter()
-            shape = tuple(row["shape"])
-            x = np.asarray(row["vals"], np.float32).reshape(shape)
-            valid = np.asarray(row["valid"], bool).reshape(shape) & np.isfinite(x)
             bound = float(row["eb"]) if has_eb else float(eb)
             how = Plan.from_json(row["plan"]) if has_plan else plan
-            name = row["codec"] if has_codec else codec
-            ok = x[valid]
-            mask = b"" if valid.all() else entropy.squeeze(np.packbits(valid.ravel()).tobytes())
-            if name == "gridsqueeze":
-                e = tilecodec.encode_tile(np.where(valid, x, 0), valid, bound, how, horizontal, time_axis, size_only)
-                payload, bits, escapes = e.payload, e.bits, e.n_escape
-            else:
-                base, _, filled = name.partition("+")
-                fill = np.float32(ok.mean() if filled and ok.size else SENTINEL)
-                payload = tilecodec.encode_baseline(base, np.where(valid, x, fill).astype(np.float32), bound)[0]
-                bits, escapes = 8 * len(payload), 0
-            values = [
-                row["field_id"], row["tile"], name, how.to_json() if how else None, row["origin"], list(shape), bound, x.size, int(valid.sum()),
-                float(ok.min()) if ok.size else None, float(ok.max()) if ok.size else None, escapes, len(payload), len(mask), payload, mask,
-                tilecodec.checksum(payload), time.perf_counter() - began, bits,
-            ]
-            yield pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in zip(values, _BLOCK_TYPES, strict=True)], names)
+            block = encode_block(row, bound, how, row["codec"] if has_codec else codec, horizontal, time_axis, size_only)
+            yield pa.RecordBatch.from_arrays([pa.array([block[n]], t) for n, t in zip(_BLOCK_NAMES, _BLOCK_TYPES, strict=True)], _BLOCK_NAMES)
 
     return tiles.mapInArrow(run, BLOCK_SCHEMA)
 
 
+_BLOCK_NAMES = [f.split()[0] for f in BLOCK_SCHEMA.split(", ")]
 _BLOCK_TYPES = [
     pa.string(), pa.int32(), pa.string(), pa.string(), pa.list_(pa.int32()), pa.list_(pa.int32()), pa.float64(), pa.int64(), pa.int64(),
     pa.float64(), pa.float64(), pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.int64(), pa.float64(), pa.int64(),
@@ -172,36 +176,75 @@ def bounds(cells: DataFrame, tiles: DataFrame, mode: str, amount: float) -> Data
     return tiles.join(F.broadcast(resolve_bound(cells, mode, amount).select("field_id", "eb")), "field_id")
 
 
-def report(blocks: DataFrame, tiles: DataFrame, spec: GridSpec) -> DataFrame:
-    """Per field, codec and bound: sizes, ratio, bit rate, rmse, psnr, greatest error, violations, seconds.
+MEASURES = "field_id string, tile int, way string, codec string, eb double, n_cells long, n_valid long, bytes_payload long, bytes_mask long, n_escape long, bits long, csecs double, dsecs double, sse double, worst double, violations long, mask_mismatch long, lo double, hi double"
+_MEASURE_NAMES = [f.split()[0] for f in MEASURES.split(", ")]
+_KINDS = {"string": pa.string(), "int": pa.int32(), "double": pa.float64(), "long": pa.int64()}
+_MEASURE_TYPES = [_KINDS[f.split()[1]] for f in MEASURES.split(", ")]
+
+
+def measure(row: dict, block: dict, horizontal: tuple[int, ...], time_axis: int | None) -> dict:
+    """The figures of one block against its tile, from the decoded block."""
+    began = time.perf_counter()
+    y, kept = decode_block(block, horizontal, time_axis)
+    took = time.perf_counter() - began
+    x = np.asarray(row["vals"], np.float32).reshape(y.shape).astype(np.float64)
+    ok = np.asarray(row["valid"], bool).reshape(y.shape) & np.isfinite(x)
+    d = np.abs(x - y.astype(np.float64))[ok]
+    return {
+        "csecs": block["secs"], "dsecs": took, "sse": float((d**2).sum()), "worst": float(d.max()) if d.size else 0.0, "violations": int((d > block["eb"]).sum()),
+        "mask_mismatch": int((kept != ok).sum() + (y[~ok] != SENTINEL).sum()), "lo": float(x[ok].min()) if d.size else None, "hi": float(x[ok].max()) if d.size else None,
+    }
 
-    Errors are computed tile by tile from decoded blocks; only a few numbers per tile are aggregated.
+
+def assess(tiles: DataFrame, spec: GridSpec, ways: Sequence[tuple[str, str, Plan, float | None]], decode: bool = True) -> DataFrame:
+    """Rows (MEASURES) of each tile under each way (label, codec, plan, amount): encoded, decoded and measured in one narrow pass.
+
+    The bound is the amount times the tile's column span, or without an amount its column eb. A tile is
+    read once whatever the number of ways, and only numbers leave the task. Without decode the errors are null.
     """
-    back = decompress(blocks, spec, ["codec", "eb", "n_valid", "n_cells", "bytes_payload", "bytes_mask", "n_escape"]).withColumnsRenamed({"vals": "got", "secs": "dsecs"}).drop("shape", "origin", "valid")
-    enc = blocks.select("field_id", "tile", "codec", "eb", F.col("secs").alias("csecs"))
-    both = back.join(enc, ["field_id", "tile", "codec", "eb"]).join(tiles.select("field_id", "tile", "vals", "valid").dropDuplicates(["field_id", "tile"]), ["field_id", "tile"])
+    horizontal, time_axis = spec.horizontal, spec.time_axis
 
-    def measure(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for row in _each(batches):
             out = []
-            for i in range(len(b)):
-                x = b.column("vals")[i].values.to_numpy(zero_copy_only=False).astype(np.float64)
-                y = b.column("got")[i].values.to_numpy(zero_copy_only=False).astype(np.float64)
-                ok = b.column("valid")[i].values.to_numpy(zero_copy_only=False).astype(bool) & np.isfinite(x)
-                d = np.abs(x - y)[ok]
-                eb = b.column("eb")[i].as_py()
-                out.append((float((d**2).sum()), float(d.max()) if d.size else 0.0, int((d > eb).sum()), int((y[~ok] != SENTINEL).sum()), float(x[ok].min()) if d.size else None, float(x[ok].max()) if d.size else None))
-            cols = [pa.array(c, t) for c, t in zip(zip(*out, strict=True), (pa.float64(), pa.float64(), pa.int64(), pa.int64(), pa.float64(), pa.float64()), strict=True)]
-            names = ["field_id", "codec", "eb", "n_cells", "n_valid", "bytes_payload", "bytes_mask", "n_escape", "csecs", "dsecs"]
-            yield pa.RecordBatch.from_arrays([*(b.column(n) for n in names), *cols], [*names, "sse", "worst", "violations", "mask_mismatch", "lo", "hi"])
-
-    m = both.mapInArrow(measure, "field_id string, codec string, eb double, n_cells long, n_valid long, bytes_payload long, bytes_mask long, n_escape long, csecs double, dsecs double, sse double, worst double, violations long, mask_mismatch long, lo double, hi double")
+            for way, codec, plan, amount in ways:
+                bound = float(row["eb"]) if amount is None else float(amount) * float(row["span"] or 0.0)
+                block = encode_block(row, bound, plan, codec, horizontal, time_axis, size_only=not decode and codec == "gridsqueeze")
+                figures = measure(row, block, horizontal, time_axis) if decode else {"csecs": block["secs"]}
+                out.append({**block, **figures, "way": way})
+            yield pa.RecordBatch.from_arrays([pa.array([r.get(n) for r in out], t) for n, t in zip(_MEASURE_NAMES, _MEASURE_TYPES, strict=True)], _MEASURE_NAMES)
+
+    return tiles.mapInArrow(run, MEASURES)
+
+
+def totals(m: DataFrame) -> DataFrame:
+    """Per field, codec and bound: sizes, ratio (without and with the mask), bit rate, rmse, psnr, greatest error, violations, seconds."""
     g = m.groupBy("field_id", "codec", "eb").agg(
         F.sum("n_cells").alias("n_cells"), F.sum("n_valid").alias("n_valid"), (4 * F.sum("n_cells")).alias("bytes_in"), F.sum("bytes_payload").alias("bytes_out"), F.sum("bytes_mask").alias("bytes_mask"),
         F.sum("n_escape").alias("n_escape"), F.sum("csecs").alias("secs"), F.sum("dsecs").alias("decode_secs"), F.sqrt(F.try_divide(F.sum("sse"), F.sum("n_valid"))).alias("rmse"), F.max("worst").alias("max_abs_err"),
         F.sum("violations").alias("violations"), F.sum("mask_mismatch").alias("mask_mismatch"), (F.max("hi") - F.min("lo")).alias("span"),
     )
-    return g.withColumns({"ratio": F.try_divide(F.col("bytes_in"), F.col("bytes_out")), "bit_rate": F.try_divide(32 * F.col("bytes_out"), F.col("bytes_in")), "psnr": F.when(F.col("rmse") > 0, 20 * F.log10(F.try_divide(F.col("span"), F.col("rmse")))), "within_bound": F.col("violations") == 0})
+    return g.withColumns({
+        "ratio": F.try_divide(F.col("bytes_in"), F.col("bytes_out")), "ratio_with_mask": F.try_divide(F.col("bytes_in"), F.col("bytes_out") + F.col("bytes_mask")), "bit_rate": F.try_divide(32 * F.col("bytes_out"), F.col("bytes_in")),
+        "psnr": F.when(F.col("rmse") > 0, 20 * F.log10(F.try_divide(F.col("span"), F.col("rmse")))), "within_bound": F.col("violations") == 0,
+    })
+
+
+def report(blocks: DataFrame, tiles: DataFrame, spec: GridSpec) -> DataFrame:
+    """totals() of stored blocks against the tiles they were made from: one join that brings a tile and its blocks together.
+
+    A tile that occurs more than once in `tiles` has to be the same each time.
+    """
+    horizontal, time_axis = spec.horizontal, spec.time_axis
+    once = tiles.select("field_id", "tile", "vals", "valid").groupBy("field_id", "tile").agg(F.first("vals").alias("vals"), F.first("valid").alias("valid"))
+    both = blocks.withColumn("way", F.lit(None).cast("string")).join(once, ["field_id", "tile"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for row in _each(batches):
+            got = {**row, **measure(row, row, horizontal, time_axis)}
+            yield pa.RecordBatch.from_arrays([pa.array([got[n]], t) for n, t in zip(_MEASURE_NAMES, _MEASURE_TYPES, strict=True)], _MEASURE_NAMES)
+
+    return totals(both.mapInArrow(run, MEASURES))
 
 
 class Compressor:
@@ -226,5 +269,4 @@ class Compressor:
         return untile(decompress(blocks, self.spec), self.spec.n)
 
     def report(self, cells: DataFrame) -> DataFrame:
-        tiles = self.tiles(cells)
-        return report(compress(tiles, self.spec, self.plan), tiles, self.spec)
+        return totals(assess(self.tiles(cells), self.spec, [("", "gridsqueeze", self.plan, None)]))

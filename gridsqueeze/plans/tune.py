@@ -113,6 +113,20 @@ def search(cells: DataFrame, spec: GridSpec, mode: str = "rel", amount: float =
     return Plan.from_json(best["plan"]), done
 
 
+def search_template(cells: DataFrame, spec: GridSpec, plan: Plan, mode: str = "rel", amount: float = 1e-3, rate: float = 0.01) -> tuple[Plan, DataFrame]:
+    """(plan with the best layout, fitting and classes of its template, trials): the template is tuned apart from the residual.
+
+    The first trial is the plan itself, whose template shares the residual's settings; it wins ties.
+    A plan without period is returned as it is, with that one trial.
+    """
+    of = [Plan(p, f, fit, 0, cls, plan.use_mask) for cls in (False, True) for p, f in layouts(spec.n) for fit in ("linear", "cubic")] if plan.period else []
+    plans = [plan.with_(template=None), *(plan.with_(template=t) for t in of)]
+    samples = {plan.period > 0: sampled(cells, spec, rate, plan.period > 0)}
+    done = trials(cells.sparkSession, samples, plans, bound_of(cells, mode, amount), spec)
+    best = done.orderBy("est_bits", "plan_no").limit(1).first()
+    return Plan.from_json(best["plan"]), done
+
+
 def greedy(cells: DataFrame, spec: GridSpec, mode: str = "rel", amount: float = 1e-3, rate: float = 0.01, period: int | None = None) -> tuple[Plan, int]:
     """(plan, plans tried): one decision at a time, starting from the roughest-first order."""
     steps = [r["mean_abs_step"] for r in grid.variation(cells, spec.n).orderBy("axis").collect()]

@@ -24,31 +24,33 @@ def default_plan(name: str) -> Plan:
     return Plan(order, (1,) * spec.n, "linear", period, name == "topo_qdt")
 
 
-def codec_tiles(cells: DataFrame, spec: GridSpec, plan: Plan, codecs: Sequence[str], amounts: Sequence[float], mode: str = "rel") -> DataFrame:
-    """Each tile once per codec and bound, with columns codec, plan, eb and amount; the small side of the product is broadcast."""
-    spark = cells.sparkSession
-    tiles = codec.tile_cells(cells, spec)
+def spanned(cells: DataFrame, spec: GridSpec) -> DataFrame:
+    """Tiles with the value range of their field as column span: one row a field, joined back."""
     span = bins.resolve_bound(cells, "abs", 1.0).select("field_id", (F.col("hi") - F.col("lo")).alias("span"))
-    ways = spark.createDataFrame([(c, plan.to_json(), a) for c in codecs for a in amounts], "codec string, plan string, amount double")
-    both = tiles.join(F.broadcast(span), "field_id").crossJoin(F.broadcast(ways))
-    return both.withColumn("eb", F.col("amount") * (F.col("span") if mode == "rel" else F.lit(1.0))).drop("span").repartition(16, "codec", "amount")
+    return codec.tile_cells(cells, spec).join(span, "field_id")
+
+
+def bounded(cells: DataFrame, spec: GridSpec, plan: Plan, name: str, amount: float) -> DataFrame:
+    """Blocks of one codec at a relative bound."""
+    return codec.compress(spanned(cells, spec).withColumn("eb", F.col("span") * amount), spec, plan, codec=name)
 
 
 def measured(cells: DataFrame, spec: GridSpec, plan: Plan, codecs: Sequence[str], amounts: Sequence[float]) -> DataFrame:
-    tiles = codec_tiles(cells, spec, plan, codecs, amounts)
-    blocks = codec.compress(tiles, spec, None)
-    return codec.report(blocks, tiles, spec)
+    """totals() of every codec at every relative bound: a tile is read once and stays where it is."""
+    return codec.totals(codec.assess(spanned(cells, spec), spec, [("", c, plan, a) for c in codecs for a in amounts]))
 
 
 def measured_with_ssim(cells: DataFrame, spec: GridSpec, plan: Plan, codecs: Sequence[str], amounts: Sequence[float]) -> DataFrame:
-    tiles = codec_tiles(cells, spec, plan, codecs, amounts)
-    blocks = codec.compress(tiles, spec, None)
+    tiles = spanned(cells, spec)
+    ways = cells.sparkSession.createDataFrame([(c, plan.to_json(), float(a)) for c in codecs for a in amounts], "codec string, plan string, amount double")
+    each = tiles.crossJoin(F.broadcast(ways)).withColumn("eb", F.col("amount") * F.col("span"))  # ways is a list of the caller's
+    blocks = codec.compress(each, spec, None)
     key = F.concat_ws("|", "field_id", "codec", F.col("eb").cast("string"))
-    names = tiles.select("field_id", "codec", "eb", key.alias("key")).distinct()
+    names = each.select("field_id", "codec", "eb", key.alias("key")).distinct()
     back = codec.untile(codec.decompress(blocks, spec, ["codec", "eb"]).withColumn("field_id", key), spec.n)
     source = cells.join(F.broadcast(names.select("field_id", "key")), "field_id").withColumn("field_id", F.col("key"))
     alike = quality.ssim(quality.pair(source, back), spec.shape[:2], F.max("a") - F.min("a")).select(F.col("field_id").alias("key"), "ssim")
-    return codec.report(blocks, tiles, spec).withColumn("key", key).join(alike, "key", "left").drop("key")
+    return measured(cells, spec, plan, codecs, amounts).withColumn("key", key).join(alike, "key", "left").drop("key")
 
 
 def rate_distortion(spark: SparkSession, sf_dir: str, fields: Sequence[str] = FIELDS, codecs: Sequence[str] = CODECS, amounts: Sequence[float] = BOUNDS, ssim: bool = False) -> DataFrame:
@@ -78,18 +80,16 @@ def toggles(plan: Plan) -> dict[str, Plan]:
         "layout off": plan.with_(perm=tuple(range(n)), fuse=(1,) * n),
         "classes off" if plan.classify else "classes on": plan.with_(classify=not plan.classify),
         "period off": plan.with_(period=0),
-        "random layout": plan.with_(perm=(0, 2, 1, *range(3, n)), fuse=(2, *(1,) * (n - 2))),
+        "random layout": plan.with_(perm=(0, 2, 1, *range(3, n)), fuse=(2, *(1,) * (n - 2))) if n > 2 else plan.with_(perm=tuple(range(n))[::-1]),
     }
 
 
-def ablation(spark: SparkSession, sf_dir: str, name: str, amount: float = 1e-3, plan: Plan | None = None) -> DataFrame:
-    """Each strategy switched by itself: bytes, ratio, gain of the optimum and time increment."""
-    cells, spec = grid.fixture(spark, sf_dir, name), grid.SPECS[name]
+def ablation(spark: SparkSession, sf_dir: str, name: str, amount: float = 1e-3, plan: Plan | None = None, field: tuple[DataFrame, GridSpec] | None = None) -> DataFrame:
+    """Each strategy switched by itself: bytes, ratio, gain of the optimum and time increment. field: (cells, spec) in place of a fixture."""
+    cells, spec = (grid.fixture(spark, sf_dir, name), grid.SPECS[name]) if field is None else field
     plan = plan or default_plan(name)
-    ways = spark.createDataFrame([(k, p.to_json()) for k, p in toggles(plan).items()], "strategy string, plan string")
-    tiles = codec.bounds(cells, codec.tile_cells(cells, spec), "rel", amount).crossJoin(F.broadcast(ways.select("plan").distinct())).repartition(6, "plan")
-    blocks = codec.compress(tiles.withColumn("codec", F.lit("gridsqueeze")), spec, None)
-    g = blocks.join(F.broadcast(ways), "plan").groupBy("strategy").agg(F.sum("n_cells").alias("n"), F.sum("n_valid").alias("n_valid"), F.sum("bytes_payload").alias("bytes_out"), F.sum("secs").alias("secs"))
+    tried = codec.assess(codec.bounds(cells, codec.tile_cells(cells, spec), "rel", amount), spec, [(k, "gridsqueeze", p, None) for k, p in toggles(plan).items()])
+    g = tried.groupBy(F.col("way").alias("strategy")).agg(F.sum("n_cells").alias("n"), F.sum("n_valid").alias("n_valid"), F.sum("bytes_payload").alias("bytes_out"), F.sum("csecs").alias("secs"), F.sum("violations").alias("violations"))
     g = g.withColumn("ratio", 4 * F.col("n") / F.col("bytes_out"))
     best = lambda c: F.max(F.when(F.col("strategy") == "optimum", F.col(c))).over(Window.partitionBy(F.lit(0)))
     return g.withColumns({"gain": best("ratio") / F.col("ratio") - 1, "time_gain": best("secs") / F.col("secs") - 1})
@@ -99,10 +99,9 @@ def layout_surface(spark: SparkSession, sf_dir: str, name: str = "qdt_atm", amou
     """Bits per cell of every axis order and fusion."""
     cells, spec = grid.fixture(spark, sf_dir, name), grid.SPECS[name]
     plans = [Plan(p, f, "cubic") for p, f in tune.layouts(spec.n)]
-    ways = spark.createDataFrame([(p.sequence, p.fusion, p.to_json()) for p in plans], "perm string, fusion string, plan string")
-    tiles = codec.bounds(cells, codec.tile_cells(cells, spec), "rel", amount).crossJoin(F.broadcast(ways)).withColumn("codec", F.lit("gridsqueeze")).repartition(16, "plan")
-    blocks = codec.compress(tiles, spec, None, size_only=True)
-    return blocks.join(F.broadcast(ways), "plan").groupBy("perm", "fusion").agg((F.sum("bits") / F.sum("n_cells")).alias("bit_rate"), F.sum("n_valid").alias("n_valid"))
+    tried = codec.assess(codec.bounds(cells, codec.tile_cells(cells, spec), "rel", amount), spec, [(f"{p.sequence}|{p.fusion}", "gridsqueeze", p, None) for p in plans], decode=False)
+    label = F.split("way", r"\|")
+    return tried.groupBy(label[0].alias("perm"), label[1].alias("fusion")).agg((F.sum("bits") / F.sum("n_cells")).alias("bit_rate"), F.sum("n_valid").alias("n_valid"))
 
 
 def rate_sweep(spark: SparkSession, sf_dir: str, name: str, rates: Sequence[float] = (1.0, 0.3, 0.1, 0.03, 0.01), amount: float = 1e-3) -> DataFrame:
@@ -138,8 +137,8 @@ def rank_agreement(spark: SparkSession, sf_dir: str, name: str, rates: Sequence[
 def transfer_run(spark: SparkSession, sf_dir: str, cores: Sequence[int] = (256, 512, 1024), bandwidth: float = 1e8, amount: float = 2.4e-6, name: str = "trade_ssh") -> DataFrame:
     """The field once per core, three codecs: slowest compression, transfer of all bytes, total, saving."""
     cells, spec = grid.fixture(spark, sf_dir, name), grid.SPECS[name]
-    tiles = codec_tiles(cells, spec, default_plan(name), ("gridsqueeze", "interp_base", "block_transform"), (amount,))
-    one = codec.compress(tiles, spec, None).groupBy("codec").agg(F.sum("secs").alias("secs"), F.sum("bytes_payload").alias("bytes"))
+    tried = codec.assess(spanned(cells, spec), spec, [("", c, default_plan(name), amount) for c in ("gridsqueeze", "interp_base", "block_transform")])
+    one = tried.groupBy("codec").agg(F.sum("csecs").alias("secs"), F.sum("bytes_payload").alias("bytes"))
     n = spark.createDataFrame([(c,) for c in cores], "cores int").withColumn("core", F.explode(F.sequence(F.lit(1), F.col("cores"))))
     return transfer.simulate(n.crossJoin(F.broadcast(one)), bandwidth)
 
@@ -151,7 +150,7 @@ def at_ratio(cells: DataFrame, spec: GridSpec, plan: Plan, name: str, want: floa
     lo, hi = -6.0, 0.0
     for _ in range(steps):
         mid = (lo + hi) / 2
-        row = codec.compress(codec_tiles(cells, spec, plan, (name,), (10**mid,)), spec, None).agg((4 * F.sum("n_cells") / F.sum("bytes_payload")).alias("r")).first()
+        row = bounded(cells, spec, plan, name, 10**mid).agg((4 * F.sum("n_cells") / F.sum("bytes_payload")).alias("r")).first()
         lo, hi = (mid, hi) if row["r"] < want else (lo, mid)
     return 10.0 ** (hi if math.isfinite(hi) else 0)
 
@@ -162,8 +161,7 @@ def slice_errors(spark: SparkSession, sf_dir: str, want: float = 25.0, at: int =
     out = None
     for c in codecs:
         amount = at_ratio(cells, spec, default_plan(name), c, want)
-        tiles = codec_tiles(cells, spec, default_plan(name), (c,), (amount,))
-        back = codec.untile(codec.decompress(codec.compress(tiles, spec, None), spec), spec.n)
+        back = codec.untile(codec.decompress(bounded(cells, spec, default_plan(name), c, amount), spec), spec.n)
         one = quality.pair(cells, back).where(F.col("i2") == at).select(F.lit(c).alias("codec"), "i0", "i1", "a", "b", F.abs(F.col("a") - F.col("b")).alias("err"))
         out = one if out is None else out.unionByName(one)
     return out
@@ -190,6 +188,29 @@ def mask_gain(spark: SparkSession, sf_dir: str, fields: Sequence[str] = ("trade_
     return out.withColumn("invalid_share", 1 - F.col("n_valid") / F.col("n"))
 
 
+def extreme_mask(spark: SparkSession, sf_dir: str, amount: float = 1e-3) -> DataFrame:
+    """What the mask gains on user_hour, where nine in ten cells are missing."""
+    cells, spec = grid.user_hour(spark, sf_dir)
+    a = ablation(spark, sf_dir, "user_hour", amount, Plan.natural(2), (cells, spec))
+    g = a.agg(F.max("n").alias("n"), F.max("n_valid").alias("n_valid"), F.max(F.when(F.col("strategy") == "mask off", F.col("gain"))).alias("gain"), F.sum("violations").alias("violations"))
+    return g.select(F.lit("user_hour").alias("field_id"), "n", "n_valid", "gain", "violations", (1 - F.col("n_valid") / F.col("n")).alias("invalid_share"))
+
+
+def equal_quality(curves: DataFrame, by: str, field: str, share: float = 0.5) -> DataFrame:
+    """Per codec the bit rate at one quality (by: psnr or ssim) that the curves of all codecs span, and the method's ratio gain there.
+
+    The quality lies `share` of the way between the greatest least and the least greatest of the curves.
+    """
+    one = curves.where((F.col("field_id") == field) & F.col(by).isNotNull())
+    ends = one.groupBy("codec").agg(F.min(by).alias("lo"), F.max(by).alias("hi")).agg(F.max("lo").alias("lo"), F.min("hi").alias("hi")).first()
+    if ends["lo"] is None or ends["lo"] >= ends["hi"]:
+        return one.sparkSession.createDataFrame([], "codec string, quality double, bit_rate double, gain double")
+    want = ends["lo"] + share * (ends["hi"] - ends["lo"])
+    got = quality.at_quality(one, want, by)
+    own = F.max(F.when(F.col("codec") == "gridsqueeze", F.col("bit_rate"))).over(Window.partitionBy(F.lit(0)))
+    return got.select("codec", F.lit(float(want)).alias("quality"), "bit_rate", (F.col("bit_rate") / own - 1).alias("gain"))
+
+
 def class_sweep(spark: SparkSession, sf_dir: str, lams: Sequence[float] = (0.2, 0.3, 0.38, 0.4, 0.5, 0.6), jk: Sequence[tuple[int, int]] = ((0, 0), (0, 1), (1, 0), (1, 1), (2, 1), (1, 2), (2, 2), (3, 3))) -> DataFrame:
     """Entropy bits with marks for every (j, k) at lambda 0.4 and every lambda at j = k = 1."""
     b = bins.lag_bins(grid.fixture(spark, sf_dir, "topo_qdt"), "i2", 0.01).select("i0", "i1", "bin").cache()

@@ -783,6 +783,36 @@ def w16_mask_gain(s, d):
     return workloads.mask_gain(s, d).withColumn("pays", F.col("gain") > 0)
 
 
+@query("field_id:s n:l n_valid:l invalid_share:d violations:l pays:b", "SELECT 'user_hour' AS field_id, u*h AS n, v AS n_valid, 1-v/(u*h) AS invalid_share, 0 AS violations, true AS pays FROM (SELECT count(DISTINCT user_id) AS u, greatest(720, max((epoch_us(ts)-1704067200000000)//3600000000)+1) AS h, count(DISTINCT (user_id, (epoch_us(ts)-1704067200000000)//3600000000)) AS v FROM events)")
+def w16_user_hour(s, d):
+    return workloads.extreme_mask(s, d).withColumn("pays", F.col("gain") > 0)
+
+
+@query("axis:l n:l total:d", "WITH c AS (SELECT vec_id AS i0, unnest(range(len(embedding))) AS i1, unnest(embedding)::DOUBLE AS value FROM embeddings) SELECT 0 AS axis, count(*) AS n, sum(round(abs(b.value-a.value)*1e6))/1e6 AS total FROM c a JOIN c b ON a.i1=b.i1 AND b.i0=a.i0+1 UNION ALL SELECT 1, count(*), sum(round(abs(b.value-a.value)*1e6))/1e6 FROM c a JOIN c b ON a.i0=b.i0 AND b.i1=a.i1+1")
+def vec_grid_variation(s, d):
+    """Steps between neighbours along either axis of numbers without structure: number and sum."""
+    c = grid.vec_grid(s, d)
+    step = lambda a, b: F.abs(F.lead("value").over(Window.partitionBy(b).orderBy(a)) - F.col("value"))
+    near = lambda a, b: F.lead(a).over(Window.partitionBy(b).orderBy(a)) == F.col(a) + 1
+    one = lambda k, a, b: c.select(F.when(near(a, b), step(a, b)).alias("d")).where("d IS NOT NULL").agg(F.lit(k).alias("axis"), F.count(F.lit(1)).alias("n"), (F.sum(F.round(F.col("d") * 1e6)) / 1e6).alias("total"))
+    return one(0, "i0", "i1").unionByName(one(1, "i1", "i0"))
+
+
+@query("i0:l i1:l value:d", "SELECT date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) AS i0, c_nationkey AS i1, sum(CAST(round(o_totalprice*100) AS BIGINT))/1e7 AS value FROM orders JOIN customer ON o_custkey=c_custkey GROUP BY 1, 2")
+def day_nation(s, d):
+    return grid.day_nation(s, d)
+
+
+@query("plans:l no_worse:b", "SELECT 97 AS plans, true AS no_worse")
+def tune_template(s, d):
+    """The template of a periodic plan tuned apart: every layout, fitting and class setting, beside the shared one."""
+    c = fixture(s, d, "trade_ssh").cache()
+    best, done = tune.search_template(c, SPECS["trade_ssh"], workloads.default_plan("trade_ssh"), rate=0.1)
+    own = F.min(F.when(F.col("plan_no") == 0, F.col("bits")))
+    took = F.min(F.when(F.col("plan") == best.to_json(), F.col("bits")))
+    return done.agg(F.count(F.lit(1)).alias("plans"), (took <= own).alias("no_worse"))
+
+
 # ---- the experiments with all of their fields, bounds and rates; too slow for SQL ----
 
 RATES = (1.0, 0.3, 0.1, 0.03, 0.01)
@@ -810,3 +840,11 @@ def w04_rank_full(s, d):
 @query("rate:d label:s ratio:d loss:d")
 def w05_loss_full(s, d):
     return workloads.rate_sweep(s, d, "trade_ssh", (*RATES, 0.003))
+
+
+@query("field_id:s measure:s codec:s quality:d bit_rate:d gain:d")
+def w01_equal_quality(s, d):
+    """Bit rates at equal psnr and at equal ssim, interpolated on measured curves of two fields."""
+    fields = ("trade_ssh", "qdt_atm")
+    curves = workloads.rate_distortion(s, d, fields, ssim=True).cache()
+    return reduce(lambda a, b: a.unionByName(b), [workloads.equal_quality(curves, by, n).withColumns({"field_id": F.lit(n), "measure": F.lit(by)}) for n in fields for by in ("psnr", "ssim")])

@@ -307,21 +307,27 @@ def stream_snapshots(s, d):
     return _replay(s, d, online.snapshots).withColumn("start", F.unix_timestamp("window.start"))
 
 
-@query("blocks:l damaged:l positive:b", "SELECT 1 AS blocks, 0 AS damaged, true AS positive")
+_CLOSED = "SELECT (epoch_us(date_trunc('hour', ts))//3600000000)%720 AS i0, event_type, count(*) AS n FROM events WHERE date_trunc('hour', ts) + INTERVAL 1 HOUR <= (SELECT max(ts) - INTERVAL 2 HOUR FROM events) GROUP BY 1, 2"
+
+
+@query("i0:l event_type:s n:l near:b", f"SELECT i0, event_type, sum(n) AS n, true AS near FROM ({_CLOSED}) GROUP BY i0, event_type")
 def stream_encode(s, d):
-    """Snapshots compressed as they close; the blocks of the last replayed batch decode."""
+    """Every closed window's cell out of the blocks that the stream wrote: which there are, their counts, and whether the mean is within the bound."""
     import uuid
 
-    from gridsqueeze.functions import tilecodec
     from gridsqueeze.model import GridSpec, Plan
     from gridsqueeze.sources import container
 
-    base = f"{_shared(s)}/online-{uuid.uuid4().hex}"
+    base, eb = f"{_shared(s)}/online-{uuid.uuid4().hex}", 0.01
     spec = GridSpec(("hour", "type"), (720, 5), ("time", "lat"))
-    online.batch_events(s, d).withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.parquet(f"{base}/in")
-    q = online.snapshots(online.read_events(s, f"{base}/in")).writeStream.outputMode("complete").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(online.encode_batch(spec, Plan.natural(2), 0.01, f"{base}/out")).start()
+    events = online.batch_events(s, d)
+    types = [r[0] for r in events.select("event_type").distinct().orderBy("event_type").collect()]  # a dimension of as many rows as the grid has columns
+    events.withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.parquet(f"{base}/in")
+    q = online.snapshots(online.read_events(s, f"{base}/in")).writeStream.outputMode("append").option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(online.encode_batch(spec, Plan.natural(2), eb, f"{base}/out", types)).start()
     q.awaitTermination()
-    b = container.read(s, f"{base}/out/batch=0")
-    back = codec.decompress(b, spec)
-    del tilecodec
-    return b.agg(F.count(F.lit(1)).alias("blocks"), (F.min("n_valid") > 0).alias("positive")).crossJoin(back.agg(F.count_if(F.size("vals") != 3600).alias("damaged")))
+    blocks = container.read(s, f"{base}/out/batch=*")
+    got = codec.untile(codec.decompress(blocks, spec), 2).where(F.col("value") < 1e30)
+    got = got.select("i0", F.element_at(F.lit(types), F.col("i1") + 1).alias("event_type"), "value")
+    hour = F.pmod(F.floor(F.unix_timestamp("window.start") / 3600), F.lit(720)).cast("int")
+    true = online.snapshots(events).groupBy(hour.alias("i0"), "event_type").agg(F.sum("n").alias("n"), (F.sum("total") / F.sum("n") / 1e6).alias("mean"))
+    return got.join(true, ["i0", "event_type"], "left").select("i0", "event_type", "n", (F.abs(F.col("value") - F.col("mean")) <= eb + 1e-4).alias("near"))

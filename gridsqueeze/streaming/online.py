@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -65,26 +67,26 @@ def template(df: DataFrame, period_hours: int = 24) -> DataFrame:
     return df.groupBy("event_type", phase.cast("int").alias("phase")).agg(F.count(F.lit(1)).alias("n"), F.sum(micros(F.col("value"))).alias("total"))
 
 
-def encode_batch(spec: GridSpec, plan: Plan, eb: float, path: str):
-    """A foreachBatch function: closed windows become a slice of cells, the slice a block in the container.
+def encode_batch(spec: GridSpec, plan: Plan, eb: float, path: str, types: Sequence[str]):
+    """A foreachBatch function for snapshots in append mode: the windows that a batch closes become a slice of cells, the slice a block in the container.
 
-    A batch id that was written already is not written again, so a replayed batch changes nothing.
+    Rows of the slice are hours (modulo the first axis), columns the event types in the order of `types`;
+    another type fails the batch. A batch id that was written already is not written again, so a
+    replayed batch changes nothing.
     """
     from gridsqueeze.operators.cells import densify
     from gridsqueeze.plans import codec
     from gridsqueeze.sources import container
 
     def write(batch: DataFrame, batch_id: int) -> None:
-        spark = batch.sparkSession
-        target = f"{path.rstrip('/')}/batch={batch_id}"
         hour = F.pmod(F.floor(F.unix_timestamp(F.col("window.start")) / 3600), F.lit(spec.shape[0])).cast("int")
-        rank = F.pmod(F.crc32(F.col("event_type").cast("binary")), F.lit(spec.shape[1])).cast("int")
+        place = F.array_position(F.lit(list(types)), F.col("event_type")).cast("int") - 1
+        rank = F.when(place >= 0, place).otherwise(F.raise_error(F.concat(F.lit("unknown event type "), F.coalesce(F.col("event_type"), F.lit("null")))).cast("int"))
         rows = batch.groupBy(hour.alias("i0"), rank.alias("i1")).agg((F.sum("total") / F.sum("n") / 1e6).alias("value"), F.count(F.lit(1)).alias("k"))
-        if rows.limit(1).count() == 0:
+        if rows.isEmpty():
             return
         cells = densify(rows, spec.shape, ["value", "k"]).select(F.lit(f"batch{batch_id}").alias("field_id"), "i0", "i1", "i2", "i3", "value", F.when(F.col("k").isNull(), 0).otherwise(1).alias("mask"))
-        container.write(codec.compress(codec.tile_cells(cells, spec), spec, plan, eb), target, mode="overwrite")
-        del spark
+        container.write(codec.compress(codec.tile_cells(cells, spec), spec, plan, eb), f"{path.rstrip('/')}/batch={batch_id}", mode="ignore")
 
     return write
 

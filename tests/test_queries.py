@@ -118,7 +118,7 @@ def test_distances_of_names():
 
 
 def test_lambda_property():
-    """A symbol with more than 0.4 of the weight gets a one-bit code."""
+    """The one most frequent symbol gets a one-bit code if it has more than 0.4 of the weight (of two that tie only one can)."""
     import numpy as np
 
     from gridsqueeze.functions.entropy import code_lengths
@@ -127,7 +127,7 @@ def test_lambda_property():
     for _ in range(400):
         n = rng.integers(1, 1000, rng.integers(3, 10))
         n[0] = int(n[1:].sum() * 0.4 / 0.6) + 2
-        if n[0] == n.max():
+        if n[0] > n[1:].max():
             assert code_lengths(n)[0] == 1
 
 
