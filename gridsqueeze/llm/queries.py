@@ -70,5 +70,28 @@ FROM d LEFT JOIN f ON d.payload_digest = f.payload_digest AND d.payload_bytes >=
 """
 
 
+OP9_SQL = r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents
+), s AS (
+  SELECT DISTINCT doc_id, sh FROM (
+    SELECT doc_id, unnest(CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) < 4 THEN [ws] ELSE [ws[i:i + 3] FOR i IN range(1, len(ws) - 2)] END) AS sh FROM w)
+), n AS (
+  SELECT w.doc_id, count(s.doc_id) AS c FROM w LEFT JOIN s USING (doc_id) GROUP BY w.doc_id
+), p AS (
+  SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS shared FROM s a JOIN s b ON a.sh = b.sh AND a.doc_id < b.doc_id GROUP BY a.doc_id, b.doc_id
+), e AS (
+  SELECT p.x, p.y FROM p JOIN n nx ON nx.doc_id = p.x JOIN n ny ON ny.doc_id = p.y WHERE 100 * shared >= 80 * (nx.c + ny.c - shared)
+), both_ways AS (
+  SELECT x, y FROM e UNION ALL SELECT y, x FROM e
+), r(node, reached) AS (
+  SELECT doc_id, doc_id FROM documents UNION SELECT r.node, b.y FROM r JOIN both_ways b ON b.x = r.reached
+), c AS (
+  SELECT node, min(reached) AS component_id FROM r GROUP BY node
+)
+SELECT n.doc_id, CAST(n.c AS BIGINT) AS n_shingles, c.component_id, n.doc_id = c.component_id AS kept FROM n JOIN c ON c.node = n.doc_id
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op8_warc": OP8_SQL}
+    return {"op8_warc": OP8_SQL, "op9_near_dedup": OP9_SQL}

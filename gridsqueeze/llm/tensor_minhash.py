@@ -20,6 +20,8 @@ from gridsqueeze.llm.common import BROADCAST_ROWS, clear_names, discard, hash_st
 
 #: 14 collections of 2 minhashes: a pair of similarity 0.8 shares two collections but for 2 in 100,000 cases.
 COLLECTIONS, PER_COLLECTION = 14, 2
+#: Sets that must hold a shingle for it to be joined apart from the others.
+HOT = 200
 _P = np.uint64(0x9E3779B97F4A7C15)
 _SHORT = np.uint64(0xC2B2AE3D27D4EB4F)
 
@@ -145,8 +147,14 @@ def across(placed: DataFrame, sets: DataFrame, threshold: int) -> DataFrame:
     mixed = placed.groupBy("table").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo <> hi").select("table")
     inside = placed.join(mixed, "table", "left_semi").select("rep", "n", "comp").distinct()
     rows = written(inside.join(sets, "rep").select("rep", "n", "comp", F.explode("shingles").alias("shingle")), "dup-shingles")
-    often = rows.groupBy("shingle").agg(F.count(F.lit(1)).alias("often"), F.min("comp").alias("lo"), F.max("comp").alias("hi"))
-    ranked = rows.join(often, "shingle").groupBy("rep", "n", "comp").agg(F.array_sort(F.collect_list(F.struct("often", "shingle", "lo", "hi"))).alias("s"))
+    often = written(rows.groupBy("shingle").agg(F.count(F.lit(1)).alias("often"), F.min("comp").alias("lo"), F.max("comp").alias("hi")), "dup-often")
+    # frequent shingles, at most one in HOT rows, meet their rows where these are; no task gets all rows of one
+    hot = often.where(F.col("often") > HOT)
+    if 0 < hot.count() <= BROADCAST_ROWS:
+        known = rows.join(F.broadcast(hot), "shingle").unionByName(rows.join(F.broadcast(hot.select("shingle")), "shingle", "left_anti").join(often, "shingle"))
+    else:
+        known = rows.join(often, "shingle")
+    ranked = known.groupBy("rep", "n", "comp").agg(F.array_sort(F.collect_list(F.struct("often", "shingle", "lo", "hi"))).alias("s"))
     head = F.slice("s", 1, (F.col("n") - F.ceil(F.col("n") * threshold / 100) + 1).cast("int"))
     prefix = ranked.select("rep", "n", "comp", F.posexplode(head).alias("at", "x")).where("x.lo <> x.hi").select("rep", "n", "comp", F.col("x.shingle").alias("shingle"), (F.col("n") - F.col("at")).alias("rest"))
     prefix = written(prefix, "dup-prefixes")

@@ -535,7 +535,14 @@ def test_near_duplicates_match_brute_force(spark, sf_dir, docs):
     assert got == by_force(list(zip(docs.doc_id, docs.text)), 4)
 
 
-def test_chains_and_shared_passages(spark):
+def test_near_duplicates_match_sql(spark, sf_dir, duck):
+    rows = duck.execute(queries.oracle_sql()["op9_near_dedup"]).fetchall()
+    assert sorted(rows) == sorted(tuple(r) for r in queries.op9_near_dedup(spark, sf_dir).select("doc_id", "n_shingles", "component_id", "kept").collect())
+
+
+@pytest.mark.parametrize("hot", [200, 3])
+def test_chains_and_shared_passages(spark, monkeypatch, hot):
+    monkeypatch.setattr(tensor_minhash, "HOT", hot)
     rng = np.random.default_rng(8)
     words = lambda n: [f"w{x}" for x in rng.integers(0, 100_000, n)]
     base, rows = words(200), []
