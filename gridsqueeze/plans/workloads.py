@@ -196,19 +196,19 @@ def extreme_mask(spark: SparkSession, sf_dir: str, amount: float = 1e-3) -> Data
     return g.select(F.lit("user_hour").alias("field_id"), "n", "n_valid", "gain", "violations", (1 - F.col("n_valid") / F.col("n")).alias("invalid_share"))
 
 
-def equal_quality(curves: DataFrame, by: str, field: str, share: float = 0.5) -> DataFrame:
-    """Per codec the bit rate at one quality (by: psnr or ssim) that the curves of all codecs span, and the method's ratio gain there.
+def equal_quality(curves: DataFrame, by: str, field: str) -> DataFrame:
+    """Per quality (by: psnr or ssim) that the method reached: the bit rate of each codec whose curve spans it, and the method's gain.
 
-    The quality lies `share` of the way between the greatest least and the least greatest of the curves.
+    Between two points of a curve the bit rate is interpolated; a curve that doesn't reach a quality has no row for it.
     """
-    one = curves.where((F.col("field_id") == field) & F.col(by).isNotNull())
-    ends = one.groupBy("codec").agg(F.min(by).alias("lo"), F.max(by).alias("hi")).agg(F.max("lo").alias("lo"), F.min("hi").alias("hi")).first()
-    if ends["lo"] is None or ends["lo"] >= ends["hi"]:
-        return one.sparkSession.createDataFrame([], "codec string, quality double, bit_rate double, gain double")
-    want = ends["lo"] + share * (ends["hi"] - ends["lo"])
-    got = quality.at_quality(one, want, by)
-    own = F.max(F.when(F.col("codec") == "gridsqueeze", F.col("bit_rate"))).over(Window.partitionBy(F.lit(0)))
-    return got.select("codec", F.lit(float(want)).alias("quality"), "bit_rate", (F.col("bit_rate") / own - 1).alias("gain"))
+    one = curves.where((F.col("field_id") == field) & F.col(by).isNotNull()).select("codec", F.col(by).alias("x"), F.col("bit_rate").alias("y"))
+    w = Window.partitionBy("codec").orderBy("x")
+    parts = one.withColumns({"x1": F.lead("x").over(w), "y1": F.lead("y").over(w)}).where("x1 > x")
+    own = one.where(F.col("codec") == "gridsqueeze").select(F.col("x").alias("quality"), F.col("y").alias("own"))  # a row per bound
+    at = F.col("y") + (F.col("quality") - F.col("x")) * (F.col("y1") - F.col("y")) / (F.col("x1") - F.col("x"))
+    met = parts.join(F.broadcast(own), (F.col("x") <= F.col("quality")) & (F.col("quality") < F.col("x1")))
+    return met.select("codec", "quality", at.alias("bit_rate"), (at / F.col("own") - 1).alias("gain"))
+
 
 
 def class_sweep(spark: SparkSession, sf_dir: str, lams: Sequence[float] = (0.2, 0.3, 0.38, 0.4, 0.5, 0.6), jk: Sequence[tuple[int, int]] = ((0, 0), (0, 1), (1, 0), (1, 1), (2, 1), (1, 2), (2, 2), (3, 3))) -> DataFrame:
