@@ -14,6 +14,7 @@ from gridsqueeze.functions.kernel import ESCAPE
 from gridsqueeze.model import Plan
 
 SENTINEL = float(2.0**122)
+Marks = tuple[np.ndarray, np.ndarray]  # shift and dispersion class by position
 
 
 @dataclass
@@ -22,6 +23,21 @@ class Encoded:
     bits: int  # of all parts before the byte-wise post-pass, tables and marks included
     n_escape: int
     recon: np.ndarray
+    marks: Marks | None = None  # of the data or residual, where positions have classes
+
+
+@dataclass(frozen=True)
+class ClassMap:
+    """Marks of every horizontal position of a grid, kept once for all the tiles and fields that are coded with them."""
+
+    shape: tuple[int, ...]  # of the horizontal axes
+    shift: np.ndarray
+    disp: np.ndarray
+
+    def at(self, origin: tuple[int, ...], extent: tuple[int, ...], horizontal: tuple[int, ...]) -> Marks:
+        """The marks of one tile's positions."""
+        cut = tuple(slice(origin[a], origin[a] + extent[a]) for a in horizontal)
+        return self.shift.reshape(self.shape)[cut].ravel(), self.disp.reshape(self.shape)[cut].ravel()
 
 
 def position_ids(shape: tuple[int, ...], horizontal: tuple[int, ...]) -> np.ndarray:
@@ -92,30 +108,30 @@ def _split(data: bytes) -> list[bytes]:
     return out
 
 
-def encode_part(x: np.ndarray, valid: np.ndarray | None, eb: float, plan: Plan, horizontal: tuple[int, ...], size_only: bool = False, alpha: float = 1.0, beta: float = 1.0) -> Encoded:
-    """One field part (the data, a template or a residual) under a plan."""
+def encode_part(x: np.ndarray, valid: np.ndarray | None, eb: float, plan: Plan, horizontal: tuple[int, ...], size_only: bool = False, alpha: float = 1.0, beta: float = 1.0, shared: Marks | None = None) -> Encoded:
+    """One field part (the data, a template or a residual) under a plan. Shared marks aren't stored with it."""
     pos = position_ids(x.shape, horizontal) if plan.classify else None
     c = kernel.encode(x, valid, eb, plan.perm, plan.fuse, plan.fitting, pos, alpha, beta)
-    marks, bits = b"", 32 * len(c.literals)
+    marks, bits, used = b"", 32 * len(c.literals), None
     groups = [c.bins]
     if plan.classify:
         n_pos = int(np.prod([x.shape[a] for a in horizontal]))
-        shift, disp = classes(c.pos, c.bins, n_pos, plan.lam, plan.j, plan.k)
+        shift, disp = used = shared or classes(c.pos, c.bins, n_pos, plan.lam, plan.j, plan.k)
         moved = np.where(c.bins == ESCAPE, ESCAPE, c.bins - shift[c.pos]).astype(np.int32)
         cls = disp[c.pos]
         groups = [moved[cls == i] for i in range(plan.k + 1)]
-        bits += int(np.ceil(marking_bits(n_pos, plan.j, plan.k)))
-        marks = b"" if size_only else _pack_marks(shift, disp, plan.j, plan.k)
+        bits += 0 if shared else int(np.ceil(marking_bits(n_pos, plan.j, plan.k)))
+        marks = b"" if size_only or shared else _pack_marks(shift, disp, plan.j, plan.k)
     for g in groups:
         n = np.unique(g, return_counts=True)[1]
         bits += entropy.huffman_bits(n) + 24 * len(n)
     if size_only:
-        return Encoded(b"", bits, len(c.literals), c.recon)
+        return Encoded(b"", bits, len(c.literals), c.recon, used)
     head = json.dumps({"alpha": alpha, "beta": beta, "fits": c.fits}).encode()
-    return Encoded(_join([head, marks, entropy.squeeze(c.literals.tobytes()), *map(entropy.pack, groups)]), bits, len(c.literals), c.recon)
+    return Encoded(_join([head, marks, entropy.squeeze(c.literals.tobytes()), *map(entropy.pack, groups)]), bits, len(c.literals), c.recon, used)
 
 
-def decode_part(data: bytes, shape: tuple[int, ...], valid: np.ndarray | None, eb: float, plan: Plan, horizontal: tuple[int, ...]) -> np.ndarray:
+def decode_part(data: bytes, shape: tuple[int, ...], valid: np.ndarray | None, eb: float, plan: Plan, horizontal: tuple[int, ...], shared: Marks | None = None) -> np.ndarray:
     head, marks, literals, *streams = _split(data)
     info = json.loads(head)
     groups = [entropy.unpack(s) for s in streams]
@@ -123,7 +139,9 @@ def decode_part(data: bytes, shape: tuple[int, ...], valid: np.ndarray | None, e
     pos = None
     if plan.classify:
         pos = position_ids(shape, horizontal)
-        shift, disp = _unpack_marks(marks, int(np.prod([shape[a] for a in horizontal])), plan.j, plan.k)
+        if not marks and shared is None:
+            raise ValueError("coded with a shared class map, which wasn't given")
+        shift, disp = shared if not marks else _unpack_marks(marks, int(np.prod([shape[a] for a in horizontal])), plan.j, plan.k)
 
     def take(n: int, place: np.ndarray | None) -> np.ndarray:
         if place is None:
@@ -155,26 +173,27 @@ def tiled_template(t: np.ndarray, axis: int, length: int) -> np.ndarray:
     return np.take(t, np.arange(length) % t.shape[axis], axis=axis)
 
 
-def encode_tile(x: np.ndarray, valid: np.ndarray | None, eb: float, plan: Plan, horizontal: tuple[int, ...], time_axis: int | None = None, size_only: bool = False) -> Encoded:
+def encode_tile(x: np.ndarray, valid: np.ndarray | None, eb: float, plan: Plan, horizontal: tuple[int, ...], time_axis: int | None = None, size_only: bool = False, shared: Marks | None = None) -> Encoded:
     """A whole tile. Without use_mask masked cells are filled with the sentinel and coded as data.
 
     With a period the template is coded first; the residual is taken from the decoded template,
     and the bound is checked on their float32 sum: cells that miss it are stored as patches.
+    Shared marks serve the data or the residual; a template has its own.
     """
     if not plan.use_mask and valid is not None:
         x, valid = np.where(valid, x, np.float32(SENTINEL)), None
     if valid is not None and valid.all():
         valid = None
     if not plan.period or time_axis is None or plan.period >= x.shape[time_axis]:
-        e = encode_part(x, valid, eb, plan.with_(period=0, template=None), horizontal, size_only)
-        return Encoded(_join([b"plain", e.payload]) if not size_only else b"", e.bits, e.n_escape, e.recon)
+        e = encode_part(x, valid, eb, plan.with_(period=0, template=None), horizontal, size_only, shared=shared)
+        return Encoded(_join([b"plain", e.payload]) if not size_only else b"", e.bits, e.n_escape, e.recon, e.marks)
     t, tv = template_of(x, valid, time_axis, plan.period)
     tv = None if tv.all() else tv
     first = encode_part(t, tv, eb, plan.template or plan.with_(period=0), horizontal, size_only)
     base = tiled_template(first.recon, time_axis, x.shape[time_axis])
     with np.errstate(over="ignore", invalid="ignore"):
         rest = (x.astype(np.float64) - base).astype(np.float32)
-    second = encode_part(np.where(True if valid is None else valid, rest, 0).astype(np.float32), valid, eb, plan.with_(period=0, template=None), horizontal, size_only)
+    second = encode_part(np.where(True if valid is None else valid, rest, 0).astype(np.float32), valid, eb, plan.with_(period=0, template=None), horizontal, size_only, shared=shared)
     out = (base.astype(np.float64) + second.recon).astype(np.float32)
     with np.errstate(over="ignore", invalid="ignore"):
         miss = ~(np.abs(out.astype(np.float64) - x) <= eb)
@@ -183,10 +202,10 @@ def encode_tile(x: np.ndarray, valid: np.ndarray | None, eb: float, plan: Plan,
     out.ravel()[at] = x.ravel()[at]
     patch = entropy.squeeze(at.astype(np.int64).tobytes()) + b"" if size_only else _join([entropy.squeeze(at.astype(np.int64).tobytes()), entropy.squeeze(x.ravel()[at].astype(np.float32).tobytes())])
     payload = b"" if size_only else _join([b"period", first.payload, second.payload, patch])
-    return Encoded(payload, first.bits + second.bits + 96 * len(at), first.n_escape + second.n_escape + len(at), out)
+    return Encoded(payload, first.bits + second.bits + 96 * len(at), first.n_escape + second.n_escape + len(at), out, second.marks)
 
 
-def decode_tile(data: bytes, shape: tuple[int, ...], valid: np.ndarray | None, eb: float, plan: Plan, horizontal: tuple[int, ...], time_axis: int | None = None) -> np.ndarray:
+def decode_tile(data: bytes, shape: tuple[int, ...], valid: np.ndarray | None, eb: float, plan: Plan, horizontal: tuple[int, ...], time_axis: int | None = None, shared: Marks | None = None) -> np.ndarray:
     """The decoded tile; masked cells hold the sentinel."""
     given = valid
     if not plan.use_mask:
@@ -195,7 +214,7 @@ def decode_tile(data: bytes, shape: tuple[int, ...], valid: np.ndarray | None, e
         valid = None
     kind, *parts = _split(data)
     if kind == b"plain":
-        out = decode_part(parts[0], shape, valid, eb, plan.with_(period=0, template=None), horizontal)
+        out = decode_part(parts[0], shape, valid, eb, plan.with_(period=0, template=None), horizontal, shared)
     else:
         small = tuple(plan.period if i == time_axis else n for i, n in enumerate(shape))
         tv = None
@@ -203,7 +222,7 @@ def decode_tile(data: bytes, shape: tuple[int, ...], valid: np.ndarray | None, e
             tv = template_of(np.zeros(shape, np.float32), valid, time_axis, plan.period)[1]
             tv = None if tv.all() else tv
         t = decode_part(parts[0], small, tv, eb, plan.template or plan.with_(period=0), horizontal)
-        rest = decode_part(parts[1], shape, valid, eb, plan.with_(period=0, template=None), horizontal)
+        rest = decode_part(parts[1], shape, valid, eb, plan.with_(period=0, template=None), horizontal, shared)
         out = (tiled_template(t, time_axis, shape[time_axis]).astype(np.float64) + rest).astype(np.float32)
         at, literal = _split(parts[2])
         out.ravel()[np.frombuffer(entropy.expand(at), np.int64)] = np.frombuffer(entropy.expand(literal), np.float32)

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Sequence
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -48,6 +49,15 @@ def modes(bins: DataFrame, pos: Sequence[str] = ("i0", "i1")) -> DataFrame:
     return n.withColumns({"rank": F.row_number().over(first), "total": total}).where("rank = 1").select(*pos, F.col("bin").alias("mode"), "n", "total", (F.col("n") / F.col("total")).alias("share"))
 
 
+def modes_lateral(bins: DataFrame, pos: Sequence[str] = ("i0", "i1")) -> DataFrame:
+    """modes() as a lateral join: for each position the first of its bins."""
+    h = histogram(bins, *pos)
+    totals = h.groupBy(*pos).agg(F.sum("n").alias("total"))
+    own = reduce(lambda a, b: a & b, [F.col(f"h.{c}") == F.col(f"t.{c}").outer() for c in pos])
+    top = h.alias("h").where(own).orderBy(F.desc("h.n"), F.abs("h.bin"), "h.bin").limit(1).select(F.col("h.bin").alias("mode"), F.col("h.n").alias("n"))
+    return totals.alias("t").lateralJoin(top).select(*[F.col(f"t.{c}") for c in pos], "mode", "n", "total", (F.col("n") / F.col("total")).alias("share"))
+
+
 def marks(mode_rows: DataFrame, lam: float = 0.4, j: int = 1, k: int = 1) -> DataFrame:
     """Shift and dispersion class of each position."""
     disp = F.lit(k)

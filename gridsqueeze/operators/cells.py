@@ -134,6 +134,14 @@ def fixture(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return df.select(F.lit(name).alias("field_id"), *AXES, F.when(mask != 0, r6(value)).alias("value"), mask.cast("int").alias("mask"))
 
 
+def trade_units(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A second field on the grid of trade_ssh: the mean quantity of a line, under the same mask."""
+    g = trade(spark, sf_dir, [F.col("c_nationkey").alias("i0"), F.col("s_nationkey").alias("i1"), month_index(F.col("l_shipdate")).alias("i2")])
+    i0, i1, n = F.col("i0"), F.col("i1"), F.col("n")
+    mask = F.when((i0 % 5 == i1 % 5) | n.isNull(), 0).when(F.abs(i0 - i1) == 1, -1).otherwise(i0 % 5 + 1)
+    return densify(g, (25, 25, 72), ["n", "units"]).select(F.lit("trade_units").alias("field_id"), *AXES, F.when(mask != 0, r6(F.col("units") / n)).alias("value"), mask.cast("int").alias("mask"))
+
+
 def hour_type(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Mean event value by hour since 2024-01-01 and event type, as a sparse series per type."""
     e = table(spark, sf_dir, "events", "ts", "event_type", "value")

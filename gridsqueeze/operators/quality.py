@@ -24,12 +24,19 @@ def errors(pairs: DataFrame, eb: float | Column, *by: str) -> DataFrame:
     )
 
 
-def ssim(pairs: DataFrame, shape: tuple[int, int], span: Column, win: int = 8, step: int = 4) -> DataFrame:
+def ssim(pairs: DataFrame, shape: tuple[int, int], span: Column, win: int = 8, step: int = 4, normalised: bool = False) -> DataFrame:
     """Mean structural similarity over windows of the first two axes, per remaining axes' slice.
 
     Each cell is sent to the windows that hold it, at most (win / step) squared of them.
-    Windows with fewer than two valid cells are left out.
+    Windows with fewer than two valid cells are left out. normalised: both sides are first scaled
+    by the least valid value and the span of the original, so an offset of the field doesn't raise the measure.
     """
+    if normalised:
+        lo, size = F.min("a").alias("lo"), span.alias("size")
+        scaled = pairs.join(F.broadcast(pairs.groupBy("field_id").agg(lo, size)), "field_id")  # a row per field
+        one = lambda c: F.try_divide(F.col(c) - F.col("lo"), F.col("size")).alias(c)
+        return ssim(scaled.select(*KEY, one("a"), one("b")), shape, F.lit(1.0), win, step)
+
     def starts(i: str, n: int) -> Column:
         last = max(0, (n - win) // step)
         lo = F.greatest(F.lit(0), F.ceil((F.col(i) - (win - 1)) / step))

@@ -8,7 +8,7 @@ positions' classes and the Huffman trees are per tile, so no step waits for the
 from __future__ import annotations
 
 import time
-from collections.abc import Iterator, Sequence
+from collections.abc import Iterator, Mapping, Sequence
 
 import numpy as np
 import pyarrow as pa
@@ -16,7 +16,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from gridsqueeze.functions import entropy, tilecodec
-from gridsqueeze.functions.tilecodec import SENTINEL
+from gridsqueeze.functions.tilecodec import SENTINEL, ClassMap
 from gridsqueeze.model import AXES, BLOCK, GridSpec, Plan
 
 #: Cells of the largest tile: a worker holds a few copies of it.
@@ -84,7 +84,7 @@ def resolve(mode: str, amount: float, x: np.ndarray, valid: np.ndarray | None) -
     return float(amount * (ok.max() - ok.min())) if ok.size else 0.0
 
 
-def encode_block(row: dict, bound: float, how: Plan | None, name: str, horizontal: tuple[int, ...], time_axis: int | None, size_only: bool = False) -> dict:
+def encode_block(row: dict, bound: float, how: Plan | None, name: str, horizontal: tuple[int, ...], time_axis: int | None, size_only: bool = False, shared: ClassMap | None = None) -> dict:
     """The block of one tile (a row of tile_cells as a dict)."""
     began = time.perf_counter()
     shape = tuple(row["shape"])
@@ -93,7 +93,8 @@ def encode_block(row: dict, bound: float, how: Plan | None, name: str, horizonta
     ok = x[valid]
     mask = b"" if valid.all() else entropy.squeeze(np.packbits(valid.ravel()).tobytes())
     if name == "gridsqueeze":
-        e = tilecodec.encode_tile(np.where(valid, x, 0), valid, bound, how, horizontal, time_axis, size_only)
+        marks = shared.at(row["origin"], shape, horizontal) if shared else None
+        e = tilecodec.encode_tile(np.where(valid, x, 0), valid, bound, how, horizontal, time_axis, size_only, marks)
         payload, bits, escapes = e.payload, e.bits, e.n_escape
     else:
         base, _, filled = name.partition("+")
@@ -107,12 +108,13 @@ def encode_block(row: dict, bound: float, how: Plan | None, name: str, horizonta
     }
 
 
-def compress(tiles: DataFrame, spec: GridSpec, plan: Plan | None, eb: float | None = None, codec: str = "gridsqueeze", size_only: bool = False) -> DataFrame:
+def compress(tiles: DataFrame, spec: GridSpec, plan: Plan | None, eb: float | None = None, codec: str = "gridsqueeze", size_only: bool = False, shared: ClassMap | None = None) -> DataFrame:
     """Blocks of tiles. The bound is `eb`, or the tiles' own column eb; the plan is `plan`, or their own column plan (JSON).
 
     codec may name a comparison codec, which sees masked cells as the sentinel, or with "+fill" as the mean.
     NaN and infinite cells are treated as missing. Empty tables give no blocks; a tile without
-    a valid cell is a block of its mask alone. Narrow: no shuffle.
+    a valid cell is a block of its mask alone. With a shared class map (see `learn_map`) blocks hold no
+    marks, and decompress needs the same map. Narrow: no shuffle.
     """
     horizontal, time_axis = spec.horizontal, spec.time_axis
     has_eb, has_plan, has_codec = (c in tiles.columns for c in ("eb", "plan", "codec"))
@@ -121,7 +123,7 @@ def compress(tiles: DataFrame, spec: GridSpec, plan: Plan | None, eb: float | No
         for row in _each(batches):
             bound = float(row["eb"]) if has_eb else float(eb)
             how = Plan.from_json(row["plan"]) if has_plan else plan
-            block = encode_block(row, bound, how, row["codec"] if has_codec else codec, horizontal, time_axis, size_only)
+            block = encode_block(row, bound, how, row["codec"] if has_codec else codec, horizontal, time_axis, size_only, shared)
             yield pa.RecordBatch.from_arrays([pa.array([block[n]], t) for n, t in zip(_BLOCK_NAMES, _BLOCK_TYPES, strict=True)], _BLOCK_NAMES)
 
     return tiles.mapInArrow(run, BLOCK_SCHEMA)
@@ -134,7 +136,7 @@ _BLOCK_TYPES = [
 ]
 
 
-def decode_block(row: dict, horizontal: tuple[int, ...], time_axis: int | None) -> tuple[np.ndarray, np.ndarray]:
+def decode_block(row: dict, horizontal: tuple[int, ...], time_axis: int | None, shared: ClassMap | None = None) -> tuple[np.ndarray, np.ndarray]:
     """(values, validity) of a block. A payload that doesn't match its checksum raises."""
     if tilecodec.checksum(row["payload"]) != row["crc"]:
         raise ValueError(f"block {row['field_id']}/{row['tile']} is damaged")
@@ -143,13 +145,13 @@ def decode_block(row: dict, horizontal: tuple[int, ...], time_axis: int | None)
     valid = np.ones(n, bool) if not row["mask"] else np.unpackbits(np.frombuffer(entropy.expand(row["mask"]), np.uint8), count=n).astype(bool)
     valid = valid.reshape(shape)
     if row["codec"] == "gridsqueeze":
-        x = tilecodec.decode_tile(row["payload"], shape, valid, row["eb"], Plan.from_json(row["plan"]), horizontal, time_axis)
+        x = tilecodec.decode_tile(row["payload"], shape, valid, row["eb"], Plan.from_json(row["plan"]), horizontal, time_axis, shared.at(row["origin"], shape, horizontal) if shared else None)
     else:
         x = tilecodec.decode_baseline(row["codec"].partition("+")[0], row["payload"], shape, row["eb"])
     return np.where(valid, x, np.float32(SENTINEL)).astype(np.float32), valid
 
 
-def decompress(blocks: DataFrame, spec: GridSpec, keep: Sequence[str] = ()) -> DataFrame:
+def decompress(blocks: DataFrame, spec: GridSpec, keep: Sequence[str] = (), shared: ClassMap | None = None) -> DataFrame:
     """Tiles (field_id, tile, origin, shape, vals, valid, secs and the columns to keep) of blocks; masked cells hold the sentinel. Narrow."""
     horizontal, time_axis = spec.horizontal, spec.time_axis
     kinds = dict(blocks.dtypes)
@@ -161,7 +163,7 @@ def decompress(blocks: DataFrame, spec: GridSpec, keep: Sequence[str] = ()) -> D
             kinds_of = {n: b.schema.field(n).type for n in b.schema.names}
             for row in b.to_pylist():
                 began = time.perf_counter()
-                x, valid = decode_block(row, horizontal, time_axis)
+                x, valid = decode_block(row, horizontal, time_axis, shared)
                 cols = [pa.array([row["field_id"]], pa.string()), pa.array([row["tile"]], pa.int32()), pa.array([row["origin"]], pa.list_(pa.int32())), pa.array([row["shape"]], pa.list_(pa.int32())), pa.array([x.ravel()], pa.list_(pa.float32())), pa.array([valid.ravel()], pa.list_(pa.bool_())), pa.array([time.perf_counter() - began], pa.float64())]
                 cols += [pa.array([row[c]], kinds_of[c]) for c in keep]
                 yield pa.RecordBatch.from_arrays(cols, ["field_id", "tile", "origin", "shape", "vals", "valid", "secs", *keep])
@@ -182,10 +184,10 @@ _KINDS = {"string": pa.string(), "int": pa.int32(), "double": pa.float64(), "lon
 _MEASURE_TYPES = [_KINDS[f.split()[1]] for f in MEASURES.split(", ")]
 
 
-def measure(row: dict, block: dict, horizontal: tuple[int, ...], time_axis: int | None) -> dict:
+def measure(row: dict, block: dict, horizontal: tuple[int, ...], time_axis: int | None, shared: ClassMap | None = None) -> dict:
     """The figures of one block against its tile, from the decoded block."""
     began = time.perf_counter()
-    y, kept = decode_block(block, horizontal, time_axis)
+    y, kept = decode_block(block, horizontal, time_axis, shared)
     took = time.perf_counter() - began
     x = np.asarray(row["vals"], np.float32).reshape(y.shape).astype(np.float64)
     ok = np.asarray(row["valid"], bool).reshape(y.shape) & np.isfinite(x)
@@ -196,27 +198,73 @@ def measure(row: dict, block: dict, horizontal: tuple[int, ...], time_axis: int
     }
 
 
-def assess(tiles: DataFrame, spec: GridSpec, ways: Sequence[tuple[str, str, Plan, float | None]], decode: bool = True) -> DataFrame:
+def assess(tiles: DataFrame, spec: GridSpec, ways: Sequence[tuple[str, str, Plan, float | None]], decode: bool = True, maps: Mapping[str, ClassMap] | None = None) -> DataFrame:
     """Rows (MEASURES) of each tile under each way (label, codec, plan, amount): encoded, decoded and measured in one narrow pass.
 
     The bound is the amount times the tile's column span, or without an amount its column eb. A tile is
     read once whatever the number of ways, and only numbers leave the task. Without decode the errors are null.
+    maps gives ways (by label) a shared class map.
     """
-    horizontal, time_axis = spec.horizontal, spec.time_axis
+    horizontal, time_axis, maps = spec.horizontal, spec.time_axis, dict(maps or {})
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for row in _each(batches):
             out = []
             for way, codec, plan, amount in ways:
                 bound = float(row["eb"]) if amount is None else float(amount) * float(row["span"] or 0.0)
-                block = encode_block(row, bound, plan, codec, horizontal, time_axis, size_only=not decode and codec == "gridsqueeze")
-                figures = measure(row, block, horizontal, time_axis) if decode else {"csecs": block["secs"]}
+                block = encode_block(row, bound, plan, codec, horizontal, time_axis, size_only=not decode and codec == "gridsqueeze", shared=maps.get(way))
+                figures = measure(row, block, horizontal, time_axis, maps.get(way)) if decode else {"csecs": block["secs"]}
                 out.append({**block, **figures, "way": way})
             yield pa.RecordBatch.from_arrays([pa.array([r.get(n) for r in out], t) for n, t in zip(_MEASURE_NAMES, _MEASURE_TYPES, strict=True)], _MEASURE_NAMES)
 
     return tiles.mapInArrow(run, MEASURES)
 
 
+MARK_ROW = "pos long, shift int, disp int"
+
+
+def learn_map(tiles: DataFrame, spec: GridSpec, plan: Plan) -> DataFrame:
+    """A class map (MARK_ROW) of the grid's horizontal positions, learnt from tiles with a column eb; read one with `class_map`.
+
+    Each tile marks its positions by its own bins. Where tiles share a position (they differ in time
+    or height), the mark that most of them gave it holds; ties: the smaller shift, then the smaller class.
+    """
+    horizontal, time_axis, size = spec.horizontal, spec.time_axis, spec.shape
+    how = plan.with_(classify=True)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for row in _each(batches):
+            shape = tuple(row["shape"])
+            x = np.asarray(row["vals"], np.float32).reshape(shape)
+            valid = np.asarray(row["valid"], bool).reshape(shape) & np.isfinite(x)
+            shift, disp = tilecodec.encode_tile(np.where(valid, x, 0), valid, float(row["eb"]), how, horizontal, time_axis, size_only=True).marks
+            at = np.zeros((), np.int64)
+            for a in horizontal:
+                at = at[..., None] * size[a] + row["origin"][a] + np.arange(shape[a])
+            yield pa.RecordBatch.from_arrays([pa.array(at.ravel()), pa.array(shift.astype(np.int32)), pa.array(disp.astype(np.int32))], ["pos", "shift", "disp"])
+
+    votes = tiles.mapInArrow(run, MARK_ROW).groupBy("pos", "shift", "disp").agg(F.count(F.lit(1)).alias("n"))
+    first = F.struct(F.col("n"), -F.abs("shift"), -F.col("shift"), -F.col("disp"))
+    return votes.groupBy("pos").agg(F.max_by(F.struct("shift", "disp"), first).alias("m")).select("pos", "m.shift", "m.disp")
+
+
+def class_map(rows: DataFrame, spec: GridSpec) -> ClassMap:
+    """The map of MARK_ROW rows, at most MAX_TILE positions; positions without a row have no shift and class 0."""
+    shape = tuple(spec.shape[a] for a in spec.horizontal)
+    n = int(np.prod(shape))
+    if n > MAX_TILE:
+        raise ValueError(f"a class map of {n} positions is larger than {MAX_TILE}")
+    got = rows.toArrow()
+    shift, disp, pos = np.zeros(n, np.int64), np.zeros(n, np.int64), got["pos"].to_numpy()
+    shift[pos], disp[pos] = got["shift"].to_numpy(), got["disp"].to_numpy()
+    return ClassMap(shape, shift, disp)
+
+
+def drop_empty(blocks: DataFrame) -> DataFrame:
+    """Blocks or tiles without those that hold no valid cell: a filter, so a scan of a container prunes by n_valid."""
+    return blocks.where("n_valid > 0") if "n_valid" in blocks.columns else blocks.where(F.exists("valid", lambda v: v))
+
+
 def totals(m: DataFrame) -> DataFrame:
     """Per field, codec and bound: sizes, ratio (without and with the mask), bit rate, rmse, psnr, greatest error, violations, seconds."""
     g = m.groupBy("field_id", "codec", "eb").agg(

@@ -27,6 +27,16 @@ def enumerate_plans(n: int, period: int = 0, mask: bool = True) -> list[Plan]:
     return [Plan(p, f, fit, per, cls, mask) for per in ([0, period] if period else [0]) for cls in (False, True) for p, f in layouts(n) for fit in ("linear", "cubic")]
 
 
+def hints(amount: float, spec: GridSpec) -> tuple[bool, tuple[int, ...]]:
+    """Rules of thumb that spare trials: (whether classes are worth trying at this relative bound, the axes whose slices should make a position's series).
+
+    Below a relative bound of 1e-3 bins spread too far for classes to pay. Series over time are
+    steadier than series over height, so time comes first where there is one.
+    """
+    series = [a for a in range(spec.n) if a not in spec.horizontal]
+    return amount >= 1e-3, tuple(sorted(series, key=lambda a: (a != spec.time_axis, a)))
+
+
 def by_variation(steps: list[float]) -> tuple[int, ...]:
     """The axis order with the roughest first: the last axis predicts most cells."""
     return tuple(int(i) for i in np.argsort(-np.asarray(steps), kind="stable"))

@@ -143,26 +143,89 @@ def transfer_run(spark: SparkSession, sf_dir: str, cores: Sequence[int] = (256,
     return transfer.simulate(n.crossJoin(F.broadcast(one)), bandwidth)
 
 
-def at_ratio(cells: DataFrame, spec: GridSpec, plan: Plan, name: str, want: float, steps: int = 12) -> float:
-    """The relative bound at which a codec reaches a ratio, by bisection on the logarithm."""
-    import math
+def bound_at(cells: DataFrame, spec: GridSpec, plan: Plan, codecs: Sequence[str], want: float, by: str = "psnr", low: float = -7.0, high: float = 0.0, points: int = 8, rounds: int = 4) -> dict[str, tuple[float, float | None]]:
+    """Per codec the greatest relative bound that still gives the psnr (or at most the ratio) asked for, and what it gives.
 
-    lo, hi = -6.0, 0.0
-    for _ in range(steps):
-        mid = (lo + hi) / 2
-        row = bounded(cells, spec, plan, name, 10**mid).agg((4 * F.sum("n_cells") / F.sum("bytes_payload")).alias("r")).first()
-        lo, hi = (mid, hi) if row["r"] < want else (lo, mid)
-    return 10.0 ** (hi if math.isfinite(hi) else 0)
+    Each round tries a few bounds between 10**low and 10**high for all codecs in one pass over the
+    tiles, and the next round looks between the best one and its larger neighbour. A codec that
+    misses the aim at every bound keeps 10**low. A psnr without any error is None.
+    """
+    span = {c: (low, high) for c in codecs}
+    best: dict[str, tuple[float, float]] = {}
+    for _ in range(rounds):
+        tries = {c: [lo + (hi - lo) * i / (points + 1) for i in range(points + 2)] for c, (lo, hi) in span.items()}
+        ways = [(f"{c}|{i}", c, plan, 10.0**x) for c, xs in tries.items() for i, x in enumerate(xs)]
+        m = codec.assess(spanned(cells, spec), spec, ways).groupBy("way").agg(
+            F.sum("sse").alias("sse"), F.sum("n_valid").alias("n"), (F.max("hi") - F.min("lo")).alias("span"), (4 * F.sum("n_cells") / F.sum("bytes_payload")).alias("ratio")
+        )
+        psnr = F.when(F.col("sse") > 0, 20 * F.log10(F.col("span") / F.sqrt(F.col("sse") / F.col("n")))).otherwise(F.lit(float("inf")))
+        got = {r["way"]: r[by] for r in m.withColumn("psnr", psnr).collect()}  # a row per trial
+        for c, xs in tries.items():
+            held = [i for i in range(len(xs)) if (got[f"{c}|{i}"] >= want if by == "psnr" else got[f"{c}|{i}"] <= want)]
+            at = max(held, default=0)
+            reached = got[f"{c}|{at}"]
+            best[c] = (10.0 ** xs[at], None if reached == float("inf") else reached)
+            span[c] = (xs[at], xs[min(at + 1, len(xs) - 1)])
+    return best
+
+
+def slice_errors(spark: SparkSession, sf_dir: str, want: float = 25.0, at: int = 36, name: str = "trade_ssh", codecs: Sequence[str] = ("gridsqueeze", "interp_base+fill")) -> DataFrame:
+    """One time slice per codec at equal ratio (codecs that see the sentinel can't reach it on a masked field at any bound): the ratio reached, source, decoded and absolute error of each valid cell."""
+    cells, spec = grid.fixture(spark, sf_dir, name).cache(), grid.SPECS[name]
+    out = None
+    for c, (amount, ratio) in bound_at(cells, spec, default_plan(name), codecs, want, "ratio").items():
+        back = codec.untile(codec.decompress(bounded(cells, spec, default_plan(name), c, amount), spec), spec.n)
+        one = quality.pair(cells, back).where(F.col("i2") == at).select(F.lit(c).alias("codec"), F.lit(ratio).alias("ratio"), "i0", "i1", "a", "b", F.abs(F.col("a") - F.col("b")).alias("err"))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
-def slice_errors(spark: SparkSession, sf_dir: str, want: float = 25.0, at: int = 36, name: str = "trade_ssh", codecs: Sequence[str] = ("gridsqueeze", "interp_base")) -> DataFrame:
-    """One time slice per codec at equal ratio: source, decoded and absolute error of each valid cell."""
+def transfer_measured(spark: SparkSession, sf_dir: str, cores: Sequence[int] = (256, 512, 1024), bandwidth: float = 1e8, want: float = 117.0, name: str = "trade_ssh", codecs: Sequence[str] = ("gridsqueeze", "interp_base", "block_transform")) -> DataFrame:
+    """As transfer_run, but at the bound that gives each codec the psnr asked for, every core's encoding timed by itself, and plan and class map shared."""
     cells, spec = grid.fixture(spark, sf_dir, name).cache(), grid.SPECS[name]
+    plan = default_plan(name).with_(classify=True)
+    found = bound_at(cells, spec, plan, codecs, want)
+    tiles = spanned(cells, spec)  # one tile, of at most MAX_TILE cells
+    shared = codec.class_map(codec.learn_map(tiles.withColumn("eb", F.col("span") * found["gridsqueeze"][0]), spec, plan), spec)
+    ways = spark.createDataFrame([(c, plan.to_json(), a, q) for c, (a, q) in found.items()], "codec string, plan string, amount double, psnr double")  # psnr null: no error at all
+    work = tiles.drop("tile").crossJoin(F.broadcast(ways.drop("psnr"))).withColumn("eb", F.col("span") * F.col("amount"))
+    copies = spark.range(0, max(cores), 1, spark.sparkContext.defaultParallelism * 4).select(F.col("id").cast("int").alias("tile")).crossJoin(F.broadcast(work))
+    # kept, so that the times of one run serve every number of cores
+    runs = codec.compress(copies, spec, None, shared=shared).select("tile", "codec", "secs", F.col("bytes_payload").alias("bytes")).persist()
+    n = spark.createDataFrame([(c,) for c in cores], "cores int")
+    return transfer.simulate(runs.join(F.broadcast(n), F.col("tile") < F.col("cores")), bandwidth).join(F.broadcast(ways.select("codec", "psnr")), "codec")
+
+
+def tile_study(spark: SparkSession, sf_dir: str, name: str = "trade_ssh", sides: Sequence[tuple[int, ...] | None] = (None, (25, 25, 24), (13, 13, 72), (9, 9, 24), (5, 5, 12)), amount: float = 1e-3) -> DataFrame:
+    """What cutting a field into tiles costs: tiles, ratio and loss against the field as one tile (side None)."""
+    cells, spec = grid.fixture(spark, sf_dir, name), grid.SPECS[name]
     out = None
-    for c in codecs:
-        amount = at_ratio(cells, spec, default_plan(name), c, want)
-        back = codec.untile(codec.decompress(bounded(cells, spec, default_plan(name), c, amount), spec), spec.n)
-        one = quality.pair(cells, back).where(F.col("i2") == at).select(F.lit(c).alias("codec"), "i0", "i1", "a", "b", F.abs(F.col("a") - F.col("b")).alias("err"))
+    for side in sides:
+        tiles = codec.bounds(cells, codec.tile_cells(cells, spec, side), "rel", amount)
+        label = "x".join(map(str, side)) if side else "whole"
+        one = codec.assess(tiles, spec, [(label, "gridsqueeze", default_plan(name), None)])
+        out = one if out is None else out.unionByName(one)
+    g = out.groupBy(F.col("way").alias("side")).agg(F.count(F.lit(1)).alias("tiles"), F.sum("n_valid").alias("n_valid"), F.sum("violations").alias("violations"), (4 * F.sum("n_cells") / F.sum("bytes_payload")).alias("ratio"))
+    whole = F.max(F.when(F.col("side") == "whole", F.col("ratio"))).over(Window.partitionBy(F.lit(0)))  # a row per side
+    return g.withColumn("loss", 1 - F.col("ratio") / whole)
+
+
+def reuse_all(spark: SparkSession, sf_dir: str, amount: float = 1e-3, months: int = 24) -> DataFrame:
+    """Plan and class map from the first months, used on the later ones and on a second field: each way's ratio."""
+    names, roles = grid.SPECS["trade_ssh"].names, grid.SPECS["trade_ssh"].roles
+    cells = grid.fixture(spark, sf_dir, "trade_ssh").cache()
+    early, first = cells.where(F.col("i2") < months), GridSpec(names, (25, 25, months), roles)
+    plan = tune.search(early, first, "rel", amount, 0.3, 12)[0]
+    marked = plan.with_(classify=True)
+    shared = codec.class_map(codec.learn_map(codec.bounds(early, codec.tile_cells(early, first), "rel", amount), first, marked), first)
+    later = GridSpec(names, (25, 25, 72 - months), roles)
+    out = None
+    for field in (cells, grid.trade_units(spark, sf_dir)):
+        late = field.where(F.col("i2") >= months).withColumn("i2", F.col("i2") - months).cache()
+        own = tune.search(late, later, "rel", amount, 0.3, 12)[0]
+        ways = [("own plan", own), ("reused plan", plan), ("reused plan, own classes", marked), ("reused plan and classes", marked)]
+        m = codec.assess(codec.bounds(late, codec.tile_cells(late, later), "rel", amount), later, [(w, "gridsqueeze", p, None) for w, p in ways], maps={ways[-1][0]: shared})
+        one = m.groupBy("field_id", "way").agg(F.sum("n_valid").alias("n_valid"), F.sum("violations").alias("violations"), (4 * F.sum("n_cells") / F.sum("bytes_payload")).alias("ratio"))
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -211,16 +274,16 @@ def equal_quality(curves: DataFrame, by: str, field: str) -> DataFrame:
 
 
 
-def class_sweep(spark: SparkSession, sf_dir: str, lams: Sequence[float] = (0.2, 0.3, 0.38, 0.4, 0.5, 0.6), jk: Sequence[tuple[int, int]] = ((0, 0), (0, 1), (1, 0), (1, 1), (2, 1), (1, 2), (2, 2), (3, 3))) -> DataFrame:
+def class_sweep(spark: SparkSession, sf_dir: str, lams: Sequence[float] = (0.2, 0.3, 0.38, 0.4, 0.5, 0.6), jk: Sequence[tuple[int, int]] = tuple((j, k) for j in range(4) for k in range(4))) -> DataFrame:
     """Entropy bits with marks for every (j, k) at lambda 0.4 and every lambda at j = k = 1."""
     b = bins.lag_bins(grid.fixture(spark, sf_dir, "topo_qdt"), "i2", 0.01).select("i0", "i1", "bin").cache()
     m = bins.modes(b).cache()
-    out = None
+    positions, out = m.count(), None
     for j, k, lam in [(j, k, 0.4) for j, k in jk] + [(1, 1, x) for x in lams if x != 0.4]:
         import math
 
         h = bins.histogram(bins.shifted(b, bins.marks(m, lam, j, k)), "disp")
-        one = bins.entropy_bits(h, "disp").agg(F.sum("bits").alias("bits"), F.sum("n").alias("n")).select(F.lit(j).alias("j"), F.lit(k).alias("k"), F.lit(lam).alias("lam"), (F.col("bits") + 99 * math.log2((2 * j + 1) * (k + 1))).alias("bits"), "n")
+        one = bins.entropy_bits(h, "disp").agg(F.sum("bits").alias("bits"), F.sum("n").alias("n")).select(F.lit(j).alias("j"), F.lit(k).alias("k"), F.lit(lam).alias("lam"), (F.col("bits") + positions * math.log2((2 * j + 1) * (k + 1))).alias("bits"), "n")
         out = one if out is None else out.unionByName(one)
     return out
 

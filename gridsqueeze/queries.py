@@ -380,6 +380,11 @@ def pos_mode(s, d):
     return bins.modes(_bins(s, d))
 
 
+@query("i0:l i1:l mode:l n:l total:l", _T + f", {_LAGB}, {_MODE} SELECT * FROM md")
+def pos_mode_lateral(s, d):
+    return bins.modes_lateral(_bins(s, d))
+
+
 @query("i0:l i1:l i2:l bin:l", _T + f", {_LAGB}, {_MODE}, {_MARK}, {_SHIFT} SELECT * FROM sh")
 def bin_shift(s, d):
     b = _bins(s, d)
@@ -396,24 +401,31 @@ def marking_cost(s, d):
     return s.createDataFrame([(j, k, tilecodec.marking_bits(99, j, k)) for j in range(4) for k in range(4)], "j int, k int, bits double")
 
 
-_SWEEP = [(0, 0, 0.4), (0, 1, 0.4), (1, 0, 0.4), (1, 1, 0.4), (2, 1, 0.4), (1, 2, 0.4), (2, 2, 0.4), (3, 3, 0.4), *((1, 1, x) for x in (0.2, 0.3, 0.38, 0.5, 0.6))]
+_PAIRS = [(j, k, 0.4) for j in range(4) for k in range(4)]
+_LAMS = [(1, 1, x) for x in (0.2, 0.3, 0.38, 0.5, 0.6)]
 
 
-def _sweep_sql() -> str:
+def _sweep_sql(points) -> str:
     out = []
-    for j, k, lam in _SWEEP:
+    for j, k, lam in points:
         disp = "CASE " + " ".join(f"WHEN share>{lam / 2**i!r} THEN {i}" for i in range(k)) + f" ELSE {k} END" if k else "0"
-        out.append(f"SELECT {j} AS j, {k} AS k, {lam} AS lam, sum(-n*log2(n/t))+99*log2({(2 * j + 1) * (k + 1)}) AS bits, sum(n) AS n FROM (SELECT n, sum(n) OVER (PARTITION BY disp) AS t FROM (SELECT m.disp, b.bin-m.shift AS bin, count(*) AS n FROM bins b JOIN (SELECT i0, i1, CASE WHEN abs(mode)<={j} THEN mode ELSE 0 END AS shift, {disp} AS disp FROM md) m USING (i0, i1) GROUP BY m.disp, b.bin-m.shift))")
+        out.append(f"SELECT {j} AS j, {k} AS k, {lam} AS lam, sum(-n*log2(n/t))+(SELECT count(*) FROM md)*log2({(2 * j + 1) * (k + 1)}) AS bits, sum(n) AS n FROM (SELECT n, sum(n) OVER (PARTITION BY disp) AS t FROM (SELECT m.disp, b.bin-m.shift AS bin, count(*) AS n FROM bins b JOIN (SELECT i0, i1, CASE WHEN abs(mode)<={j} THEN mode ELSE 0 END AS shift, {disp} AS disp FROM md) m USING (i0, i1) GROUP BY m.disp, b.bin-m.shift))")
     return _T + f", {_LAGB}, {_MODE} " + " UNION ALL ".join(out)
 
 
-@query("j:l k:l lam:d bits:d n:l", _sweep_sql())
+@query("j:l k:l lam:d bits:d n:l", _sweep_sql(_PAIRS + _LAMS))
 def w17_classes(s, d):
     return workloads.class_sweep(s, d)
 
 
-for _alias in ("jk_sweep", "lambda_sweep"):
-    QUERIES[_alias], ORACLES[_alias] = QUERIES["w17_classes"], ORACLES["w17_classes"]
+@query("j:l k:l lam:d bits:d n:l", _sweep_sql(_PAIRS))
+def jk_sweep(s, d):
+    return workloads.class_sweep(s, d, lams=())
+
+
+@query("lam:d bits:d n:l", _sweep_sql([(1, 1, 0.4), *_LAMS]))
+def lambda_sweep(s, d):
+    return workloads.class_sweep(s, d, jk=((1, 1),))
 
 
 @query("case1_violated_at:l case1_violations:l", "SELECT max(a) AS case1_violated_at, count(*) AS case1_violations FROM (SELECT a.range AS a, b.range AS b, 1000-a.range-b.range AS c FROM range(1,1000) a, range(1,1000) b WHERE a.range+b.range<1000) WHERE b<2*c AND c<2*b AND (a<=b OR a<=c)")
@@ -768,9 +780,10 @@ def w13_transfer(s, d):
     return workloads.transfer_run(s, d).withColumn("positive", (F.col("transfer_s") > 0) & (F.col("total_s") > F.col("transfer_s")) & (F.col("saving") >= 0))
 
 
-@query("codec:s cells:l has_error:b", cte("trade_ssh") + "SELECT codec, count(value) AS cells, true AS has_error FROM cells, (VALUES ('gridsqueeze'),('interp_base')) t(codec) WHERE i2=36 GROUP BY codec")
+@query("codec:s cells:l ratio_near:b", cte("trade_ssh") + "SELECT codec, count(value) AS cells, true AS ratio_near FROM cells, (VALUES ('gridsqueeze'),('interp_base+fill')) t(codec) WHERE i2=36 GROUP BY codec")
 def w14_slice(s, d):
-    return workloads.slice_errors(s, d).groupBy("codec").agg(F.count(F.lit(1)).alias("cells"), (F.max("err") >= 0).alias("has_error"))
+    """The ratio that each codec reached is within 2 % of the 25 asked for."""
+    return workloads.slice_errors(s, d).groupBy("codec").agg(F.count(F.lit(1)).alias("cells"), (F.abs(F.max("ratio") / 25 - 1) <= 0.02).alias("ratio_near"))
 
 
 @query("origin_of_plan:s n_valid:l positive:b", cte("trade_ssh") + "SELECT o AS origin_of_plan, count(value) AS n_valid, true AS positive FROM cells, (VALUES ('own'),('reused')) t(o) WHERE i2>=36 GROUP BY o")
@@ -848,3 +861,123 @@ def w01_equal_quality(s, d):
     fields = ("trade_ssh", "qdt_atm")
     curves = workloads.rate_distortion(s, d, fields, ssim=True).cache()
     return reduce(lambda a, b: a.unionByName(b), [workloads.equal_quality(curves, by, n).withColumns({"field_id": F.lit(n), "measure": F.lit(by)}) for n in fields for by in ("psnr", "ssim")])
+
+
+# ---- shared class maps, tile sides, equal psnr, ablations with classes on ----
+
+
+@query("way:s tiles:l n_valid:l violations:l mask_mismatch:l no_marks:b", cte("topo_qdt") + "SELECT w AS way, 8 AS tiles, count(value) AS n_valid, 0 AS violations, 0 AS mask_mismatch, true AS no_marks FROM cells, (VALUES ('own'),('shared')) t(w) GROUP BY w")
+def classmap_codec(s, d):
+    """Tiles coded with one class map of the whole field, which is written, read again and given to both sides; their bits hold no marks."""
+    import uuid
+
+    spec, plan, c = SPECS["topo_qdt"], workloads.default_plan("topo_qdt"), fixture(s, d, "topo_qdt")
+    side = [-(-n // 2) for n in spec.shape]
+    field = codec.bounds(c, codec.tile_cells(c, spec), "rel", 1e-3)
+    path = f"{_shared(s)}/classmap-{uuid.uuid4().hex}"
+    codec.learn_map(field, spec, plan).write.parquet(path)
+    shared = codec.class_map(s.read.parquet(path), spec)
+    tiles = codec.bounds(c, codec.tile_cells(c, spec, side), "rel", 1e-3)
+    m = codec.assess(tiles, spec, [("own", "gridsqueeze", plan, None), ("shared", "gridsqueeze", plan, None)], maps={"shared": shared})
+    sums = ("n_valid", "violations", "mask_mismatch", "bits")
+    g = m.groupBy("way").agg(F.count(F.lit(1)).alias("tiles"), *[F.sum(x).alias(x) for x in sums])
+    own = F.max(F.when(F.col("way") == "own", F.col("bits"))).over(Window.partitionBy(F.lit(0)))  # two rows
+    return g.withColumn("no_marks", (F.col("way") == "own") | (F.col("bits") != own))
+
+
+@query("side:s tiles:l n_valid:l violations:l", cte("trade_ssh") + "SELECT side, tiles, count(value) AS n_valid, 0 AS violations FROM cells, (VALUES ('whole',1),('25x25x24',3),('13x13x72',4),('9x9x24',27),('5x5x12',150)) t(side,tiles) GROUP BY side, tiles")
+def tile_sides(s, d):
+    return workloads.tile_study(s, d)
+
+
+@query("side:s tiles:l ratio:d loss:d")
+def x05_tile_study(s, d):
+    return workloads.tile_study(s, d)
+
+
+@query("field_id:s way:s n_valid:l violations:l ratio:d")
+def w15_reuse_full(s, d):
+    return workloads.reuse_all(s, d)
+
+
+@query("cores:l codec:s psnr:d bytes:l compress_s:d transfer_s:d total_s:d saving:d")
+def w13_transfer_full(s, d):
+    return workloads.transfer_measured(s, d)
+
+
+@query("codec:s ratio:d cells:l max_err:d mean_err:d")
+def w14_slice_full(s, d):
+    g = workloads.slice_errors(s, d, codecs=("gridsqueeze", *(f"{c}+fill" for c in workloads.CODECS[1:]))).groupBy("codec")
+    return g.agg(F.max("ratio").alias("ratio"), F.count(F.lit(1)).alias("cells"), F.max("err").alias("max_err"), F.avg("err").alias("mean_err"))
+
+
+_ARMS = {"trade_ssh": ("optimum", "mask off", "layout off", "classes off", "period off", "random layout"), "qdt_price": ("optimum", "mask off", "layout off", "classes off", "period off", "random layout")}
+
+
+def _classes_on(s, d, n):
+    return workloads.ablation(s, d, n, plan=workloads.default_plan(n).with_(classify=True))
+
+
+@query("field_id:s strategy:s n:l n_valid:l violations:l", " UNION ALL ".join(f"SELECT '{n}' AS field_id, t.strategy, count(*) AS n, count(value) AS n_valid, 0 AS violations FROM ({c_sql(n)}), (VALUES " + ",".join(f"('{a}')" for a in arms) + ") t(strategy) GROUP BY t.strategy" for n, arms in _ARMS.items()))
+def ablation_classes_on(s, d):
+    """The ablation of a plan that has classes, so that there is an arm without them."""
+    return _each(lambda n: _classes_on(s, d, n), tuple(_ARMS))
+
+
+@query("field_id:s strategy:s ratio:d gain:d time_gain:d")
+def w06_w07_ablation_full(s, d):
+    return _each(lambda n: _classes_on(s, d, n), tuple(_ARMS))
+
+
+# ---- further measures, sources and SQL functions ----
+
+
+@query("windows:l ssim:d", cte("trade_ssh") + f", {_PAIR.replace('pairs AS', 'raw AS')}, sc AS (SELECT min(a) AS lo, max(a)-min(a) AS size FROM raw), pairs AS (SELECT i0, i1, i2, (a-lo)/size AS a, (b-lo)/size AS b FROM raw, sc), {_SSIM} SELECT count(*) AS windows, avg((2*ma*mb+c1)*(2*cab+c2)/((ma*ma+mb*mb+c1)*(va+vb+c2))) AS ssim FROM m, sp")
+def ssim_normalised(s, d):
+    return quality.ssim(_pairs(s, d), (25, 25), F.max("a") - F.min("a"), normalised=True)
+
+
+@query("n:l psnr:d", cte("trade_ssh") + f", {_PAIR} SELECT count(*) AS n, 20*log10((max(a)-min(a))/sqrt(avg((a-b)*(a-b)))) AS psnr FROM pairs")
+def fn_sql_psnr(s, d):
+    sqlfns.register(s)
+    return _pairs(s, d).selectExpr("count(1) AS n", "gs_psnr(min(a), max(a), avg((a - b) * (a - b))) AS psnr")
+
+
+@query("n:l n_valid:l far:l", cte("trade_ssh") + "SELECT count(*) AS n, count(value) AS n_valid, 0 AS far FROM cells")
+def fn_sql_decode(s, d):
+    """Cells by the table function of SQL: all there, masked ones null, none farther off than the bound."""
+    sqlfns.register(s)
+    path, spec, c, container = _container(s, d)
+    container.read(s, path).createOrReplaceTempView("gs_decode_blocks")
+    axes = ", ".join(map(str, spec.horizontal))
+    got = s.sql(f"SELECT c.* FROM (SELECT struct(*) AS block FROM gs_decode_blocks) b, LATERAL gs_decode(b.block, array({axes}), {spec.time_axis}) c")
+    both = c.select(*AXES, "value").join(got.select(*AXES, F.col("value").alias("got")), list(AXES))
+    off = F.col("value").isNull() != F.col("got").isNull()
+    return both.agg(F.count(F.lit(1)).alias("n"), F.count("got").alias("n_valid"), F.count_if(off | (F.abs(F.col("got") - F.col("value")) > 0.01 + 2e-6)).alias("far"))
+
+
+@query("fmt:s n:l n_valid:l total:d", cte("qdt_atm") + "SELECT fmt, count(*) AS n, count(value) AS n_valid, sum(CAST(round(value*1e6) AS BIGINT))/1e6 AS total FROM cells, (VALUES ('parquet'),('orc'),('csv'),('json')) t(fmt) GROUP BY fmt")
+def file_formats(s, d):
+    """Cells written and read in each of the file formats."""
+    import uuid
+
+    from gridsqueeze.sources import tables
+
+    def one(fmt):
+        path = f"{_shared(s)}/cells-{fmt}-{uuid.uuid4().hex}"
+        tables.write_cells(fixture(s, d, "qdt_atm"), path, fmt)
+        return tables.read_cells(s, path, fmt).agg(F.lit(fmt).alias("fmt"), F.count(F.lit(1)).alias("n"), F.count("value").alias("n_valid"), (F.sum(F.round(F.col("value") * 1e6).cast("long")) / 1e6).alias("total"))
+
+    return reduce(lambda a, b: a.unionByName(b), map(one, tables.FORMATS))
+
+
+@query("tile:l", cte("trade_ssh") + "SELECT (i0//5)*15+(i1//5)*3+(i2//24) AS tile FROM cells GROUP BY 1 HAVING count(value)>0")
+def drop_empty(s, d):
+    return codec.drop_empty(codec.tile_cells(fixture(s, d, "trade_ssh"), SPECS["trade_ssh"], (5, 5, 24))).select("tile")
+
+
+@query("n:l near:b", "SELECT count(DISTINCT l_partkey) AS n, true AS near FROM lineitem")
+def agg_approx_distinct(s, d):
+    """The approximate count lies within four of its standard errors of 1 % of the exact one."""
+    g = table(s, d, "lineitem", "l_partkey").agg(F.countDistinct("l_partkey").alias("n"), F.approx_count_distinct("l_partkey", 0.01).alias("about"))
+    return g.select("n", (F.abs(F.col("about") / F.col("n") - 1) <= 0.04).alias("near"))

@@ -8,7 +8,8 @@ from gridsqueeze.entry import ORACLES, QUERIES
 SAMPLE = """mask_attach mask_stats masked_cubic boundary_predict weights_product traversal_plan axis_share open_loop_error closed_loop_small axis_variation
 fuse_cells layout_inverse spectrum spectrum_native template residual quantize pos_mode bin_shift multi_huffman_bits class_entropy block_sample plan_enum plan_asof
 ablation_math transfer_model codec_roundtrip container_roundtrip slab value_skip tile_stats psnr ssim wasserstein equal_quality join_interval join_anti agg_rollup
-win_session set_except fn_math fn_json fn_sql_predict stream_template stream_snapshots""".split()
+win_session set_except fn_math fn_json fn_sql_predict stream_template stream_snapshots
+classmap_codec pos_mode_lateral lambda_sweep tile_sides ssim_normalised fn_sql_psnr fn_sql_decode file_formats drop_empty ablation_classes_on""".split()
 
 
 def rows(frame):
@@ -140,3 +141,53 @@ def test_tuning_directions(spark, sf_dir):
     assert done.count() == 96 and plan in tune.enumerate_plans(3)
     assert tune.by_variation([1.0, 0.3, 2.0]) == (2, 0, 1)
     assert len(tune.enumerate_plans(4, 12)) == 1536 and round(tune.loss(27.458, 28.394), 3) == 0.033
+
+
+def test_bound_at_meets_psnr_and_ratio(spark, sf_dir):
+    from gridsqueeze.operators.cells import SPECS, fixture
+    from gridsqueeze.plans import workloads
+
+    c, spec, plan = fixture(spark, sf_dir, "qdt_atm").cache(), SPECS["qdt_atm"], workloads.default_plan("qdt_atm")
+    for amount, psnr in workloads.bound_at(c, spec, plan, ("gridsqueeze", "interp_base+fill"), 60.0).values():
+        assert 60 <= psnr < 60.5 and 1e-4 < amount < 1e-1
+    for amount, ratio in workloads.bound_at(c, spec, plan, ("gridsqueeze", "interp_base+fill"), 8.0, "ratio").values():
+        assert 7.8 < ratio <= 8
+
+
+def test_blocks_with_a_shared_map_need_it(spark, sf_dir):
+    from gridsqueeze.operators.cells import SPECS, fixture
+    from gridsqueeze.plans import codec, workloads
+
+    spec, plan = SPECS["topo_qdt"], workloads.default_plan("topo_qdt")
+    tiles = codec.bounds(fixture(spark, sf_dir, "topo_qdt"), codec.tile_cells(fixture(spark, sf_dir, "topo_qdt"), spec, (5, 4, 50)), "rel", 1e-3)
+    rows = codec.learn_map(tiles, spec, plan)
+    assert rows.count() == rows.select("pos").distinct().count() == spec.shape[0] * spec.shape[1]
+    shared = codec.class_map(rows, spec)
+    blocks = codec.compress(tiles, spec, plan, shared=shared).cache()
+    cell = lambda t: {(r["tile"], i): v for r in t.select("tile", "vals").collect() for i, v in enumerate(r["vals"])}
+    assert cell(codec.decompress(blocks, spec, shared=shared)) == cell(codec.decompress(codec.compress(tiles, spec, plan), spec))
+    with pytest.raises(Exception, match="shared class map"):
+        codec.decompress(blocks, spec).collect()
+    assert codec.class_map(rows.limit(0), spec).shift.sum() == 0
+
+
+def test_hints():
+    from gridsqueeze.model import GridSpec
+    from gridsqueeze.plans.tune import hints
+
+    spec = GridSpec(("height", "time", "lat", "lon"), (4, 5, 6, 7), ("height", "time", "lat", "lon"))
+    assert hints(1e-4, spec) == (False, (1, 0)) and hints(1e-2, spec) == (True, (1, 0))
+
+
+def test_small_blocks_look_rougher(spark, sf_dir):
+    """The same cells predicted as one block and as small ones: more of a small block lies at an edge, and errors grow."""
+    import numpy as np
+
+    from gridsqueeze.functions import tilecodec
+    from gridsqueeze.model import Plan
+
+    a, b = np.meshgrid(np.arange(64), np.arange(64), indexing="ij")
+    x = (10 * np.sin(a / 9) * np.cos(b / 7)).astype(np.float32)
+    bits = lambda parts: sum(tilecodec.encode_tile(p, None, 1e-3, Plan.natural(2), (0,), size_only=True).bits for p in parts)
+    small = [x[i : i + 8, j : j + 8].copy() for i in range(0, 64, 8) for j in range(0, 64, 8)]
+    assert bits(small) > 1.2 * bits([x])
