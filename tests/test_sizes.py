@@ -32,3 +32,22 @@ def test_user_hour_beyond_one_tile(spark, tmp_path):
     con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
     got, want = QUERIES["w16_user_hour"](spark, str(tmp_path)).toPandas(), con.execute(ORACLES["w16_user_hour"]).df()
     assert got.n[0] > 1 << 21 and got[sorted(got)].values.tolist() == want[sorted(want)].values.tolist()
+
+
+def test_bound_for_a_ratio_that_jumps(spark):
+    """Little noise on a smooth field: the search by brackets alone ended below a jump, at a ratio of 23.65 where 25 was asked for."""
+    from gridsqueeze.operators.cells import SPECS
+    from gridsqueeze.plans import workloads
+
+    n = F.col("id")
+    grid = spark.range(45000).select(F.lit("f").alias("field_id"), F.floor(n / 1800).cast("int").alias("i0"), (F.floor(n / 72) % 25).cast("int").alias("i1"), (n % 72).cast("int").alias("i2"), F.lit(0).alias("i3"), F.lit(1).alias("mask"), (F.pmod(F.xxhash64("id"), F.lit(2001)) / 1000 - 1).alias("noise"))
+    cells = grid.withColumn("value", 10 * F.sin(2 * F.pi() * F.col("i2") / 12 + 0.2 * F.col("i0")) + 3 * F.cos(0.25 * F.col("i1")) + 0.02 * F.col("noise")).drop("noise").cache()
+    for amount, ratio in workloads.bound_at(cells, SPECS["trade_ssh"], workloads.default_plan("trade_ssh"), ("gridsqueeze",), 25.0, "ratio").values():
+        assert 24.5 <= ratio <= 25 and 1e-3 < amount < 1e-2
+
+
+def test_gaps_near_the_aim_are_tried_first():
+    from gridsqueeze.plans.workloads import around
+
+    assert around({0.0: 10.0, 1.0: 24.0, 2.0: 26.0, 3.0: 60.0}, 25.0, 2) == [0.5, 1.5]
+    assert around({0.0: 24.5}, 25.0, 3) == []
