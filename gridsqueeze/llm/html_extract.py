@@ -2,8 +2,8 @@
 
 A page is cut into blocks. Blocks inside an article (or main) element are content, blocks
 in menus, footers, adverts and the like are not. What neither rule reaches is settled by
-the host: the word streams of those blocks, over all pages of the host, are the texts of a
-suffix array. A substring of RUN words or more that occurs on another page too is boilerplate,
+the host: the word streams of those blocks, over all pages of the host, with or without an article, are
+the texts of a suffix array. Article text isn't among them: a copy of an article is no boilerplate. A substring of RUN words or more that occurs on another page too is boilerplate,
 and the words that no such substring covers are kept. Every repeated substring of RUN words or more
 is made of repeated ones of just RUN words, so that sorting the suffixes to that depth covers
 the same words; and that is grouping them by their first RUN words, so the array is never in one
@@ -150,8 +150,8 @@ def host_of(url: str | None) -> str:
 
 
 def open_words(found: list[tuple[int, str]]) -> list[str]:
-    """The words of the blocks that no container rule settles; where an article exists nothing outside it is one of its blocks."""
-    return [] if any(k == CONTENT for k, _ in found) else [w for k, t in found if k == OPEN for w in t.split(" ")]
+    """The words of the blocks that no container rule settles, on pages with an article too: what these repeat is boilerplate of the host."""
+    return [w for k, t in found if k == OPEN for w in t.split(" ")]
 
 
 def run_codes(words: list[str], run: int) -> np.ndarray:
@@ -225,7 +225,7 @@ def main_text(pages: DataFrame, run: int = RUN) -> DataFrame:
             for page, codes in zip(b.column("html").to_pylist(), b.column("codes").to_pylist(), strict=True):
                 found = blocks(page) if page else []
                 covered = None
-                if codes and (words := open_words(found)):
+                if codes and all(k != CONTENT for k, _ in found) and (words := open_words(found)):
                     at = np.flatnonzero(np.isin(run_codes(words, run), np.array(codes, np.int64)))
                     covered = np.zeros(len(words), bool)
                     for k in range(min(run, len(words))):

@@ -188,6 +188,16 @@ def test_pages_without_articles_lose_what_their_host_repeats(spark):
     assert html_extract.blocks("<article>x<section class='comments'>c</section>y</article>z") == [(2, "x"), (2, "y"), (1, "z")]
 
 
+def test_pages_with_articles_count_for_what_their_host_repeats(spark):
+    """One page without an article: its footer is known from pages with one, its text is a copy of an article and stays."""
+    foot = "subscribe to our weekly letter and follow us on every network today"
+    body = "ten words that an article and its copy both have in them"
+    rows = [(i, "http://h/x", f"<article>{body}</article><div>{foot}</div>") for i in range(3)]
+    rows += [(3, "http://h/y", f"<div>{body}</div><div>{foot}</div>"), (4, "http://other/y", f"<div>{foot}</div>")]
+    got = {r["page_id"]: r["text"] for r in html_extract.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got == {0: body, 1: body, 2: body, 3: body, 4: foot}
+
+
 @pytest.mark.parametrize(
     "page, want",
     [
